@@ -11,7 +11,9 @@ Query = Callable[[SparkSession, str], DataFrame]
 
 #: Query name -> module of this subpackage that defines ``query`` (and ``ORACLE``).
 MODULES = {
+    "op6_language_id": "q_langid",
     "op8_bpe_codec": "q_bpe",
+    "op10_decontamination": "q_decontam",
 }
 
 
