@@ -8,3 +8,8 @@ from comove.llm.common import table
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_documents(table(spark, sf_dir, "documents"))
+
+
+def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Every document with its ids, one row each."""
+    return encode_documents(docs, with_ids=True).drop("decoded")
