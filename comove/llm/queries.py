@@ -11,6 +11,7 @@ Query = Callable[[SparkSession, str], DataFrame]
 
 #: Query name -> module of this subpackage that defines ``query`` (and ``ORACLE``).
 MODULES = {
+    "op1_lm_scoring": "q_lm",
     "op2_ngram_jaccard": "q_jaccard",
     "op6_language_id": "q_langid",
     "op8_bpe_codec": "q_bpe",
