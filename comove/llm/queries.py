@@ -13,6 +13,8 @@ Query = Callable[[SparkSession, str], DataFrame]
 MODULES = {
     "op1_lm_scoring": "q_lm",
     "op2_ngram_jaccard": "q_jaccard",
+    "op3_chunk_fingerprints": "q_chunks",
+    "op4_url_filters": "q_urls",
     "op6_language_id": "q_langid",
     "op8_bpe_codec": "q_bpe",
     "op10_decontamination": "q_decontam",
