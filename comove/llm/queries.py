@@ -16,6 +16,7 @@ MODULES = {
     "op3_chunk_fingerprints": "q_chunks",
     "op4_url_filters": "q_urls",
     "op6_language_id": "q_langid",
+    "op7_warc_writer": "q_warc",
     "op8_bpe_codec": "q_bpe",
     "op10_decontamination": "q_decontam",
 }
