@@ -18,6 +18,7 @@ MODULES = {
     "op6_language_id": "q_langid",
     "op7_warc_writer": "q_warc",
     "op8_bpe_codec": "q_bpe",
+    "op9_training_order": "q_shards",
     "op10_decontamination": "q_decontam",
 }
 
