@@ -15,6 +15,7 @@ MODULES = {
     "op2_ngram_jaccard": "q_jaccard",
     "op3_chunk_fingerprints": "q_chunks",
     "op4_url_filters": "q_urls",
+    "op5_tool_calls": "q_toolcalls",
     "op6_language_id": "q_langid",
     "op7_warc_writer": "q_warc",
     "op8_bpe_codec": "q_bpe",
