@@ -14,7 +14,7 @@ links, a good one keeps the lists short.
 Lists are not expanded into pairs.  Each is first compared with one leader, the
 class with the most copies; what links to it is one component, and only members
 of a list that are still in different components are compared further.  Pairs
-are sieved by sizes, then by an upper bound of the intersection from small
+are sieved by sizes and by how many elements stand before the shared one, then by an upper bound of the intersection from small
 histograms, and what remains is decided on the whole sets.
 
 Cases: null or wordless text has an empty set and no link; repeated ids keep a
@@ -36,12 +36,14 @@ from comove.llm.common import cut
 from comove.llm.components import components
 
 #: Frequent elements: least count, and most that are kept in the broadcast table (16 bytes each).
-FREQUENT, FREQUENT_ROWS = 64, 1_000_000
+FREQUENT, FREQUENT_ROWS = 8, 1_000_000
 #: Most ids that are broadcast to pick texts.
 BROADCAST_IDS = 2_000_000
 #: No set larger than this is taken as small.
 MOST_SMALL = 40
 BINS = 256
+#: Lists with at most so many pairs a row are compared pair by pair.
+FEW_PAIRS = 8
 CHARS_AT_ONCE = 1 << 20
 
 _M1, _M2, _M3 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
@@ -163,15 +165,21 @@ def boundary(rule: Rule, sizes: dict[int, int], scanned: float) -> int:
     return at
 
 
-def frequent_elements(docs: DataFrame, k: int) -> tuple[np.ndarray, np.ndarray, float]:
-    """Elements in at least ``FREQUENT`` texts, with counts, as far as they show in
-    some batch; and the mean number of texts that share an element in a batch."""
+def frequent_elements(docs: DataFrame, k: int, rule: Rule) -> tuple[np.ndarray, np.ndarray, float]:
+    """Elements in at least ``FREQUENT`` texts, with counts; and the mean number of
+    texts that share an element in a batch.
+
+    Prefixes take elements in hash order, so the lowest hashes are counted exactly;
+    of the others, which stand in prefixes only behind many frequent ones, those that
+    repeat within a batch are.
+    """
+    low = np.uint64(int((1.5 * (1 - rule.num / rule.den) + 0.05) * 2**64))
 
     def count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
             sets = shingle_sets(list(pdf["text"]), k)
             ids, n = np.unique(np.concatenate(sets), return_counts=True) if sets else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
-            often = n >= 3
+            often = (n >= 3) | (mix(ids) < low)
             yield pd.DataFrame({"element": np.append(ids[often].view(np.int64), 0), "n": np.append(n[often], len(ids)), "kind": np.append(np.zeros(int(often.sum()), np.int32), 1).astype(np.int32)})
             yield pd.DataFrame({"element": [0], "n": [int(n.sum())], "kind": np.array([2], np.int32)})
 
@@ -187,10 +195,11 @@ def frequent_elements(docs: DataFrame, k: int) -> tuple[np.ndarray, np.ndarray,
     return ids[order], rows["n"].to_numpy(np.int64)[order], totals.get(2, 0) / max(1, totals.get(1, 0))
 
 
-def keys_of(elements: np.ndarray, rule: Rule, small: int, common: np.ndarray, counts: np.ndarray) -> np.ndarray:
-    """What one set is listed under."""
+def keys_of(elements: np.ndarray, rule: Rule, small: int, common: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """What one set is listed under, and how many of its elements stand before that
+    in the order of all elements (0 for subsets)."""
     n = len(elements)
-    out = []
+    out, before = [], []
     if n <= small:
         mixed = mix(elements + np.uint64(5))
         total = mixed.sum(dtype=np.uint64)
@@ -202,6 +211,7 @@ def keys_of(elements: np.ndarray, rule: Rule, small: int, common: np.ndarray, co
                 rows, cols = np.nonzero(where[None, :] > picked[:, None])
                 left, picked = left[rows] - mixed[cols], cols
             out.append(mix(left + np.uint64(c << 1)))
+            before.append(np.zeros(len(left), np.int32))
     if rule.most(n) > small:
         p = rule.prefix(n)
         if len(common):
@@ -212,7 +222,8 @@ def keys_of(elements: np.ndarray, rule: Rule, small: int, common: np.ndarray, co
         else:
             chosen = elements[np.argsort(mix(elements))[:p]]
         out.append(mix(chosen ^ np.uint64(0xABCDEF)))
-    return np.unique(np.concatenate(out)) if out else np.zeros(0, np.uint64)
+        before.append(np.arange(len(chosen), dtype=np.int32))
+    return (np.concatenate(out), np.concatenate(before)) if out else (np.zeros(0, np.uint64), np.zeros(0, np.int32))
 
 
 def histogram(elements: np.ndarray) -> bytes:
@@ -220,7 +231,7 @@ def histogram(elements: np.ndarray) -> bytes:
 
 
 def described(docs: DataFrame, k: int, rule: Rule, small: int, common: np.ndarray, counts: np.ndarray) -> DataFrame:
-    """doc_id, n, digest (128 bits of the set), keys, bins."""
+    """doc_id, n, digest (128 bits of the set), keys, before, bins."""
     held = docs.sparkSession.sparkContext.broadcast((common, counts))
     kind = dict(docs.dtypes)["doc_id"]
 
@@ -230,15 +241,17 @@ def described(docs: DataFrame, k: int, rule: Rule, small: int, common: np.ndarra
             for at in range(0, len(pdf), 1000):
                 part = pdf.iloc[at : at + 1000]
                 sets = shingle_sets(list(part["text"]), k)
+                listed = [keys_of(s, rule, small, common, counts) for s in sets]
                 yield pd.DataFrame({
                     "doc_id": part["doc_id"].to_numpy(),
                     "n": [len(s) for s in sets],
                     "digest": [hashlib.blake2b(s.tobytes(), digest_size=16).digest() for s in sets],
-                    "keys": [keys_of(s, rule, small, common, counts).view(np.int64) for s in sets],
+                    "keys": [x.view(np.int64) for x, _ in listed],
+                    "before": [x for _, x in listed],
                     "bins": [histogram(s) for s in sets],
                 })
 
-    return docs.select("doc_id", "text").mapInPandas(run, f"doc_id {kind}, n long, digest binary, keys array<long>, bins binary")
+    return docs.select("doc_id", "text").mapInPandas(run, f"doc_id {kind}, n long, digest binary, keys array<long>, before array<int>, bins binary")
 
 
 def sieve(pairs: DataFrame, rule: Rule) -> DataFrame:
@@ -293,24 +306,31 @@ def join_classes(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100) ->
     """
     rule = Rule(num, den)
     docs = docs.select("doc_id", "text")
-    common, counts, shared = frequent_elements(docs, k)
+    common, counts, shared = frequent_elements(docs, k, rule)
     small = boundary(rule, size_histogram(docs, k), shared)
     found = cut(described(docs, k, rule, small, common, counts), "described")
     classes = cut(
-        found.where("n > 0 and doc_id is not null").groupBy("digest").agg(F.min_by(F.struct("n", "keys", "bins"), "doc_id").alias("s"), F.min("doc_id").alias("id"), F.count(F.lit(1)).alias("copies"))
-        .select("digest", "id", "copies", "s.n", "s.keys", "s.bins"),
+        found.where("n > 0 and doc_id is not null").groupBy("digest").agg(F.min_by(F.struct("n", "keys", "before", "bins"), "doc_id").alias("s"), F.min("doc_id").alias("id"), F.count(F.lit(1)).alias("copies"))
+        .select("digest", "id", "copies", "s.n", "s.keys", "s.before", "s.bins"),
         "classes",
     )
-    entries = classes.select("id", "n", "copies", F.explode("keys").alias("key"))
-    lists = entries.groupBy("key").agg(F.count(F.lit(1)).alias("size"), F.max(F.struct("copies", (-F.col("id")).alias("id"), "n")).alias("lead")).where("size > 1")
-    listed = cut(entries.join(lists, "key").select("key", "id", "n", "copies", (-F.col("lead.id")).alias("lead"), F.col("lead.n").alias("lead_n")), "lists")
+    entries = classes.select("id", "n", "copies", F.inline(F.arrays_zip(F.col("keys").alias("key"), F.col("before").alias("before"))))
+    best = F.max(F.struct("copies", (-F.col("id")).alias("id"), "n", "before"))
+    lists = entries.groupBy("key").agg(F.count(F.lit(1)).alias("size"), best.alias("lead")).where("size > 1")
+    listed = cut(entries.join(lists, "key").select("key", "id", "n", "before", "copies", (-F.col("lead.id")).alias("lead"), F.col("lead.n").alias("lead_n"), F.col("lead.before").alias("lead_before")), "lists")
     bins = classes.select("id", "bins")
 
     def tried(pairs: DataFrame) -> DataFrame:
-        near = pairs.where(F.least("na", "nb") * den >= F.greatest("na", "nb") * num).distinct()
-        near = near.join(bins.select(F.col("id").alias("a"), F.col("bins").alias("bins_a")), "a").join(bins.select(F.col("id").alias("b"), F.col("bins").alias("bins_b")), "b")
+        near = pairs.distinct().join(bins.select(F.col("id").alias("a"), F.col("bins").alias("bins_a")), "a").join(bins.select(F.col("id").alias("b"), F.col("bins").alias("bins_b")), "b")
         return cut(decide(docs, cut(sieve(near, rule), "pairs"), k, rule), "decided")
 
+    def may(n: str, before: str, m: str, m_before: str):
+        """Whether the first element that two sets share can be the one of this list:
+        what stands before it is not shared, and the rest must suffice.  A similar
+        pair passes in the list of its first shared element."""
+        need = num * (F.col(n) + F.col(m))
+        return (F.least(n, m) * den >= F.greatest(n, m) * num) & ((F.col(n) - F.col(before)) * (num + den) >= need) & ((F.col(m) - F.col(m_before)) * (num + den) >= need)
+
     def ordered(a: str, na: str, b: str, nb: str) -> list:
         return [F.least(a, b).alias("a"), F.greatest(a, b).alias("b"), F.when(F.col(a) < F.col(b), F.col(na)).otherwise(F.col(nb)).alias("na"), F.when(F.col(a) < F.col(b), F.col(nb)).otherwise(F.col(na)).alias("nb")]
 
@@ -318,27 +338,34 @@ def join_classes(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100) ->
         comp = components(links).withColumnRenamed("node", "id")
         return rows.join(comp, "id", "left").withColumn("component", F.coalesce("component", "id"))
 
-    # one leader a list, then one for what the first did not reach
-    links = tried(listed.where("id <> lead").select(*ordered("lead", "lead_n", "id", "n")))
-    for _ in range(2):
-        open_rows = cut(labelled(links, listed.select("key", "id", "n", "copies", "lead")), "open")
-        apart = open_rows.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("key")
-        open_rows = open_rows.join(apart, "key")
-        led = open_rows.where("id = lead").select("key", F.col("component").alias("led"))
-        beyond = open_rows.join(led, "key").where("component <> led")
-        second = beyond.groupBy("key").agg(F.max(F.struct("copies", (-F.col("id")).alias("id"), "n", "component")).alias("next"))
-        pairs = cut(beyond.join(second, "key").select("key", "id", "n", "component", (-F.col("next.id")).alias("next"), F.col("next.n").alias("next_n"), F.col("next.component").alias("next_component")).where("component <> next_component"), "next")
-        if pairs.isEmpty():
+    def still_apart() -> DataFrame:
+        """Rows of the lists whose members are in several components."""
+        rows = labelled(links, listed.select("key", "id", "n", "before", "copies"))
+        keys = rows.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("key")
+        return cut(rows.join(keys, "key"), "apart")
+
+    links = tried(listed.where("id <> lead").where(may("n", "before", "lead_n", "lead_before")).select(*ordered("lead", "lead_n", "id", "n")))
+    apart = still_apart()
+    while True:
+        many = apart.groupBy("key").agg(F.count(F.lit(1)).alias("m")).agg(F.coalesce(F.sum("m"), F.lit(0)).alias("rows"), F.coalesce(F.sum(F.col("m") * (F.col("m") - 1) / 2), F.lit(0)).alias("pairs")).first()
+        if many.pairs <= FEW_PAIRS * many.rows:
+            break
+        # long lists get another leader, the best of what is outside the largest component
+        main = apart.groupBy("key", "component").agg(F.count(F.lit(1)).alias("m")).groupBy("key").agg(F.max_by("component", F.struct("m", "component")).alias("main"))
+        beyond = apart.join(main, "key").where("component <> main")
+        second = beyond.groupBy("key").agg(F.max(F.struct("copies", (-F.col("id")).alias("id"), "n", "before", "component")).alias("next"))
+        pairs = apart.join(second, "key").where("component <> next.component").select((-F.col("next.id")).alias("next"), F.col("next.n").alias("next_n"), F.col("next.before").alias("next_before"), "id", "n", "before").where(may("n", "before", "next_n", "next_before"))
+        more = tried(pairs.select(*ordered("next", "next_n", "id", "n")).join(links.select("a", "b"), ["a", "b"], "left_anti"))
+        grown = more.count()
+        if grown:
+            links = cut(links.unionByName(more).distinct(), "links")
+            apart = still_apart()
+        if grown * 50 < many.rows:  # leaders reach little more: the rest is compared as it stands
             break
-        links = cut(links.unionByName(tried(pairs.select(*ordered("next", "next_n", "id", "n")))).distinct(), "links")
     # whatever shares a list and is still apart
-    open_rows = cut(labelled(links, listed.select("key", "id", "n")), "open")
-    apart = open_rows.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("key")
-    open_rows = cut(open_rows.join(apart, "key"), "apart")
-    other = open_rows.select("key", F.col("id").alias("id2"), F.col("n").alias("n2"), F.col("component").alias("component2"))
-    rest = open_rows.join(other, "key").where(f"component < component2 and least(n, n2) * {den} >= greatest(n, n2) * {num}").select(*ordered("id", "n", "id2", "n2")).distinct()
-    rest = cut(rest, "rest")
-    if not rest.isEmpty():
+    if many.rows:
+        other = apart.select("key", F.col("id").alias("id2"), F.col("n").alias("n2"), F.col("before").alias("before2"), F.col("component").alias("component2"))
+        rest = apart.join(other, "key").where("component < component2").where(may("n", "before", "n2", "before2")).select(*ordered("id", "n", "id2", "n2"))
         links = cut(links.unionByName(tried(rest)).distinct(), "links")
 
     ends = links.select(F.col("a").alias("id")).unionByName(links.select(F.col("b").alias("id"))).groupBy("id").agg(F.count(F.lit(1)).alias("n_links"))
