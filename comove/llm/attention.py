@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 
-WIDTH, HEADS, HIDDEN, WINDOW, OVERLAP = 32, 2, 64, 64, 16
+WIDTH, HEADS, HIDDEN, WINDOW, OVERLAP = 32, 2, 64, 64, 10
 
 
 class Attention:
@@ -35,25 +35,34 @@ class Attention:
     def forward(self, ids: np.ndarray) -> tuple[np.ndarray, tuple]:
         """Logits (batch, place, class) for input ids (batch, place)."""
         p, (b, t), d = self.p, ids.shape, WIDTH
+        flat = lambda m: m.reshape(b * t, -1)
         x = p["emb"][ids] + p["pos"][:t]
-        split = lambda y: y.reshape(b, t, HEADS, d // HEADS).transpose(0, 2, 1, 3)
-        q, k, v = split(x @ p["q"]), split(x @ p["k"]), split(x @ p["v"])
-        s = q @ k.transpose(0, 1, 3, 2) * np.float32((d // HEADS) ** -0.5) + self.mask[:t, :t]
-        s -= s.max(-1, keepdims=True)
-        a = np.exp(s)
+        split = lambda y: np.ascontiguousarray(y.reshape(b, t, HEADS, d // HEADS).transpose(0, 2, 1, 3))
+        q, k, v = (split(flat(x) @ p[n]) for n in "qkv")
+        q *= np.float32((d // HEADS) ** -0.5)
+        a = q @ k.transpose(0, 1, 3, 2)
+        a += self.mask[:t, :t]
+        a -= a.max(-1, keepdims=True)
+        np.exp(a, out=a)
         a /= a.sum(-1, keepdims=True)
         o = (a @ v).transpose(0, 2, 1, 3).reshape(b, t, d)
-        y = x + o @ p["o"]
-        r = np.maximum(y @ p["w1"] + p["b1"], 0)
-        z = y + r @ p["w2"]
-        return z @ p["u"] + p["b"], (ids, x, q, k, v, a, o, y, r, z)
+        y = x + (flat(o) @ p["o"]).reshape(b, t, d)
+        r = flat(y) @ p["w1"]
+        r += p["b1"]
+        np.maximum(r, 0, out=r)
+        z = y + (r @ p["w2"]).reshape(b, t, d)
+        logits = flat(z) @ p["u"]
+        logits += p["b"]
+        return logits.reshape(b, t, -1), (ids, x, q, k, v, a, o, y, r.reshape(b, t, -1), z)
 
     def log10(self, ids: np.ndarray, targets: np.ndarray) -> np.ndarray:
         """log10 probability of each target."""
         logits, _ = self.forward(ids)
-        top = logits.max(-1)
-        total = np.log(np.exp(logits - top[..., None]).sum(-1)) + top
         own = np.take_along_axis(logits, targets[..., None].astype(np.int64), -1)[..., 0]
+        top = logits.max(-1)
+        logits -= top[..., None]
+        np.exp(logits, out=logits)
+        total = np.log(logits.sum(-1)) + top
         return (own - total).astype(np.float64) / np.log(10)
 
     def gradient(self, ids: np.ndarray, targets: np.ndarray, valid: np.ndarray) -> tuple[float, np.ndarray]:
@@ -71,23 +80,24 @@ class Attention:
         dl = prob * (valid[..., None] / np.float32(n)).astype(np.float32)
         flat2 = lambda m: m.reshape(b * t, -1)
         g: dict[str, np.ndarray] = {"u": flat2(z).T @ flat2(dl), "b": flat2(dl).sum(0)}
-        dz = dl @ p["u"].T
+        back = lambda m, w: (flat2(m) @ w.T).reshape(b, t, -1)
+        dz = back(dl, p["u"])
         g["w2"] = flat2(r).T @ flat2(dz)
-        dr = (dz @ p["w2"].T) * (r > 0)
+        dr = back(dz, p["w2"]) * (r > 0)
         g["w1"], g["b1"] = flat2(y).T @ flat2(dr), flat2(dr).sum(0)
-        dy = dz + dr @ p["w1"].T
+        dy = dz + back(dr, p["w1"])
         g["o"] = flat2(o).T @ flat2(dy)
         split = lambda m: m.reshape(b, t, HEADS, d // HEADS).transpose(0, 2, 1, 3)
         merge = lambda m: m.transpose(0, 2, 1, 3).reshape(b, t, d)
-        do = split(dy @ p["o"].T)
+        do = split(back(dy, p["o"]))
         dv = a.transpose(0, 1, 3, 2) @ do
         da = do @ v.transpose(0, 1, 3, 2)
-        ds = a * (da - (da * a).sum(-1, keepdims=True)) * np.float32((d // HEADS) ** -0.5)
-        dq, dk = merge(ds @ k), merge(ds.transpose(0, 1, 3, 2) @ q)
+        ds = a * (da - (da * a).sum(-1, keepdims=True))
+        dq, dk = merge(ds @ k) * np.float32((d // HEADS) ** -0.5), merge(ds.transpose(0, 1, 3, 2) @ q)  # q is scaled already
         dv = merge(dv)
         for name, dm in (("q", dq), ("k", dk), ("v", dv)):
             g[name] = flat2(x).T @ flat2(dm)
-        dx = dy + dq @ p["q"].T + dk @ p["k"].T + dv @ p["v"].T
+        dx = dy + back(dq, p["q"]) + back(dk, p["k"]) + back(dv, p["v"])
         g["pos"] = np.zeros(self.shapes["pos"], np.float32)
         g["pos"][:t] = dx.sum(0)
         order = np.argsort(ids.ravel(), kind="stable")

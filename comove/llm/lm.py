@@ -1,7 +1,7 @@
 """Language-model scores: corpus counts, and self-attention over subword ids.
 
 Texts are words and one end token.  Every word enters the model by its leading
-subword id (public vocabulary); the frequent ids have a class each, the others
+subword id (its longest prefix in a public vocabulary); the frequent ids have a class each, the others
 share one.  The attention model predicts the next class from the window before
 it; within a class, a word has its share of the class's smoothed corpus count.
 So the log10 probability of a token is
@@ -22,6 +22,7 @@ all counts are 0; repeated rows each get their result.
 
 from __future__ import annotations
 
+import base64
 import zlib
 from collections import Counter
 from collections.abc import Iterator
@@ -32,13 +33,13 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from comove.llm.attention import OVERLAP, WINDOW, Adam, Attention, windows
+from comove.llm.attention import WINDOW, Adam, Attention, windows
 from comove.llm.bpe import vocabulary_path
 from comove.llm.common import cut
 
-CLASSES = 256
+CLASSES = 128
 HEAD_WORDS = 200_000
-ROUNDS, BATCH, STEPS = 3, 32, 120
+ROUNDS, BATCH, STEPS = 3, 32, 40
 FLUSH = 400_000
 MEMO_WORDS = 400_000
 TOKENS_AT_ONCE = 60_000
@@ -68,22 +69,31 @@ def count_words(docs: DataFrame) -> DataFrame:
 
 
 class Leads:
-    """Leading subword ids of words."""
+    """Leading subword id of a word: that of its longest prefix in the vocabulary, as it
+    stands behind a space."""
 
     def __init__(self, path: str):
-        from tokenizers import Tokenizer
-
-        self.tokenizer = Tokenizer.from_file(path)
-
-    def __call__(self, words: list[str]) -> list[int]:
-        return [e.ids[0] for e in self.tokenizer.encode_batch([" " + w for w in words], add_special_tokens=False)]
+        with open(path, "rb") as f:
+            known = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
+        self.ids = {w[1:]: i for w, i in known.items() if w[:1] == b" " and len(w) > 1}
+        self.longest = max(map(len, self.ids))
+        self.other = known[b" "]
+
+    def __call__(self, words: list[bytes]) -> list[int]:
+        get, longest, out = self.ids.get, self.longest, []
+        for w in words:
+            n = min(len(w), longest)
+            while n and (i := get(w[:n])) is None:
+                n -= 1
+            out.append(i if n else self.other)
+        return out
 
 
 def with_leads(counts: DataFrame, path: str) -> DataFrame:
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         lead = Leads(path)
         for pdf in batches:
-            yield pdf.assign(lead=np.array(lead(list(pdf["word"])), np.int32)) if len(pdf) else pdf.assign(lead=np.zeros(0, np.int32))
+            yield pdf.assign(lead=np.array(lead([w.encode() for w in pdf["word"]]), np.int32))
 
     return counts.mapInPandas(run, "word string, n long, lead int")
 
@@ -144,7 +154,7 @@ class Reader:
         if new:
             at = len(self.number)
             self.number.update(zip(new, range(at, at + len(new))))
-            self.array = np.concatenate([self.array, self.held.class_of[np.array(self.lead([w.decode() for w in new]), np.int64)]])
+            self.array = np.concatenate([self.array, self.held.class_of[np.array(self.lead(new), np.int64)]])
         get = self.number.__getitem__
         flat = np.fromiter((get(w) for ws in words for w in ws), np.int64, sum(map(len, words)))
         return words, flat, self.array[flat] if len(flat) else np.zeros(0, np.int16)
@@ -238,7 +248,7 @@ def score(docs: DataFrame, held_out, path: str | None = None) -> DataFrame:
 
     ``held_out``: a column that is true where a text must not be learned from.
     """
-    path = path or vocabulary_path()
+    path = path or vocabulary_path("byte_bpe_50k.tiktoken")
     spark = docs.sparkSession
     docs = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"), F.coalesce(held_out, F.lit(False)).alias("held_out"))
     learned = docs.where(~F.col("held_out"))
@@ -262,8 +272,8 @@ def score(docs: DataFrame, held_out, path: str | None = None) -> DataFrame:
                 rows, begin = class_rows(sizes, classes)
                 context = np.zeros(len(words))
                 text, start, skip = windows(sizes + 1)
-                for at in range(0, len(text), 256):
-                    tx, st, sk = text[at : at + 256], start[at : at + 256], skip[at : at + 256]
+                for at in range(0, len(text), 64):
+                    tx, st, sk = text[at : at + 64], start[at : at + 64], skip[at : at + 64]
                     where = (begin[tx] + st)[:, None] + np.arange(WINDOW + 1)[None]
                     ok = (where[:, 1:] < (begin + sizes + 2)[tx][:, None]) & (np.arange(WINDOW)[None] >= sk[:, None])
                     got = rows[np.minimum(where, len(rows) - 1)].astype(np.int64)
