@@ -143,15 +143,15 @@ def in_turn(docs: DataFrame, rows_each: int | None = None) -> DataFrame:
     runs = max(1, parts(spark)) if rows_each is None else max(1, -(-ids.count() // rows_each))
     at = ids.agg(F.percentile_approx("doc_id", [i / runs for i in range(1, runs)] or [0.5], 100_000)).first()[0] or []
     bounds = sorted(set(at)) if runs > 1 else []
-    bounds_col = F.array(*[F.lit(int(b)) for b in bounds]).cast("array<bigint>")
-    # a run's number is the count of bounds below the id, found by halving
-    run, high = F.lit(0), F.lit(len(bounds))
-    step = 1 << max(0, len(bounds).bit_length())
-    while step:
-        probe = run + step
-        run = F.when((probe <= high) & (F.get(bounds_col, probe - 1) < F.col("doc_id")), probe).otherwise(run)
-        step //= 2
-    return docs.withColumn("run", F.coalesce(run, F.lit(0)))
+    # a run's number is the count of bounds below the id
+    held = np.array(bounds, np.int64)
+
+    @F.pandas_udf("int")
+    def run_of(ids: pd.Series) -> pd.Series:
+        known = ids.notna()
+        return pd.Series(np.where(known, np.searchsorted(held, ids.fillna(0).astype("int64")), 0).astype(np.int32))
+
+    return docs.withColumn("run", run_of("doc_id"))
 
 
 def successors(docs: DataFrame) -> DataFrame:
