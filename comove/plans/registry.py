@@ -2,11 +2,11 @@
 
 from __future__ import annotations
 
-from comove.plans import buddy, planar
+from comove.plans import buddy, planar, road
 from comove.plans.catalogue import ORACLES, QUERIES, Query
 from comove.plans.planar import flagship
 
-__all__ = ["buddy", "flagship", "oracles", "planar", "queries"]
+__all__ = ["buddy", "flagship", "oracles", "planar", "queries", "road"]
 
 
 def queries() -> dict[str, Query]:
