@@ -30,7 +30,7 @@ def trace(hist: DataFrame, clu: DataFrame) -> DataFrame:
 
 def long_members(comp: DataFrame) -> DataFrame:
     """comp columns with one row for each member (obj)."""
-    return comp.withColumn("obj", F.explode(F.split("members", ",")).cast("long"))
+    return comp.withColumn("obj", F.explode(F.split("members", ",").cast("array<bigint>")))
 
 
 def is_companion(comp: DataFrame, clu: DataFrame, min_size: int, min_dur: int) -> DataFrame:
