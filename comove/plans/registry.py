@@ -2,11 +2,11 @@
 
 from __future__ import annotations
 
-from comove.plans import buddy, loose, planar, road
+from comove.plans import buddy, loose, planar, road, surface, workloads
 from comove.plans.catalogue import ORACLES, QUERIES, Query
 from comove.plans.planar import flagship
 
-__all__ = ["buddy", "flagship", "loose", "oracles", "planar", "queries", "road"]
+__all__ = ["buddy", "flagship", "loose", "oracles", "planar", "queries", "road", "surface", "workloads"]
 
 
 def queries() -> dict[str, Query]:
