@@ -8,9 +8,10 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, IntegerType, LongType, StructField, StructType
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def jaccard(a: pd.Series, b: pd.Series) -> pd.Series:
     """Likeness of two member strings."""
     out = []
@@ -20,13 +21,13 @@ def jaccard(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series(out)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def enclosing_radius(x: pd.Series, y: pd.Series) -> float:
     """Aggregate: distance of the farthest point from the centroid."""
     return float(np.sqrt(((x - x.mean()) ** 2 + (y - y.mean()) ** 2).max()))
 
 
-@F.udtf(returnType="member: long, position: int")
+@F.udtf(returnType=StructType([StructField("member", LongType()), StructField("position", IntegerType())]))
 class MembersOf:
     """Table function: the members of a group, one row each."""
 
