@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 LEXICON_WORDS = 200_000
 LEXICON_DOCS = 20_000
 #: Words that a worker remembers before it starts anew.
-MEMO_WORDS = 1_200_000
+MEMO_WORDS = 500_000
 
 #: The byte-level pre-tokenizer's pattern; its white space is
 #: Unicode's White_Space, which differs from Python's at U+001C to U+001F.

@@ -176,14 +176,14 @@ def frequent_elements(docs: DataFrame, k: int, rule: Rule) -> tuple[np.ndarray,
     low = np.uint64(int((1.5 * (1 - rule.num / rule.den) + 0.05) * 2**64))
 
     def count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            sets = shingle_sets(list(pdf["text"]), k)
+        for part in (pdf.iloc[at : at + 2500] for pdf in batches for at in range(0, len(pdf), 2500)):
+            sets = shingle_sets(list(part["text"]), k)
             ids, n = np.unique(np.concatenate(sets), return_counts=True) if sets else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
             often = (n >= 3) | (mix(ids) < low)
             yield pd.DataFrame({"element": np.append(ids[often].view(np.int64), 0), "n": np.append(n[often], len(ids)), "kind": np.append(np.zeros(int(often.sum()), np.int32), 1).astype(np.int32)})
             yield pd.DataFrame({"element": [0], "n": [int(n.sum())], "kind": np.array([2], np.int32)})
 
-    counted = cut(docs.select("text").mapInPandas(count, "element long, n long, kind int").groupBy("kind", "element").agg(F.sum("n").alias("n")), "element-counts")
+    counted = cut(docs.select("text").mapInPandas(count, "element long, n long, kind int").groupBy("kind", "element").agg(F.sum("n").alias("n")).where(f"kind > 0 or n >= {FREQUENT}"), "element-counts")
     totals = {r.kind: r.n for r in counted.where("kind > 0").collect()}
     common = counted.where(f"kind = 0 and n >= {FREQUENT}")
     least = FREQUENT
