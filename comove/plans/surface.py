@@ -195,7 +195,7 @@ def _(spark, d):
 
 @query("embedding_density_clusters")
 def _(spark, d):
-    return density.cluster_vectors(views.table(spark, d, "embeddings").select("vec_id", "embedding"), 0.5, 4)
+    return density.cluster_vectors(views.table(spark, d, "embeddings").select("vec_id", "embedding"), 1.5, 4)
 
 
 @query("stream_snapshot_counts", "SELECT CAST(date_trunc('day', ts) AS TIMESTAMP) AS window_start, count(*) AS events FROM events WHERE ts < (SELECT date_trunc('day', max(ts)) FROM events) GROUP BY 1")
