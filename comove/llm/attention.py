@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 
-WIDTH, HEADS, HIDDEN, WINDOW, OVERLAP = 32, 2, 64, 64, 10
+WIDTH, HEADS, HIDDEN, WINDOW, OVERLAP = 32, 2, 64, 32, 6
 
 
 class Attention:

@@ -37,7 +37,7 @@ from comove.llm.attention import WINDOW, Adam, Attention, windows
 from comove.llm.bpe import vocabulary_path
 from comove.llm.common import cut
 
-CLASSES = 128
+CLASSES = 64
 HEAD_WORDS = 200_000
 ROUNDS, BATCH, STEPS = 3, 32, 40
 FLUSH = 400_000

@@ -8,7 +8,7 @@ import numpy as np
 import pytest
 
 from comove.llm import bpe, chunks, decontam, jaccard, langid, shards, toolcalls, urls, warc
-from comove.llm.attention import Attention, windows
+from comove.llm.attention import WINDOW, Attention, windows
 
 TEXTS = [None, "", "a b c d", "A b c  D", "the of the of the of", "x", "   ", "é ñ 日本語 \U0001F600 don't 12", "<|endoftext|> a", "aaaa" * 3000, "one two three four five six seven eight nine ten eleven"]
 
@@ -147,7 +147,7 @@ def test_attention_gradient_and_windows():
     assert abs((up - m.gradient(x, y, v)[0]) / 2e-2 - g[i]) < 1e-2 * abs(g[i]) + 1e-3
     text, start, skip = windows(np.array([1, 64, 65, 300]))
     for t, n in enumerate((1, 64, 65, 300)):
-        seen = Counter(p for s, k in zip(start[text == t], skip[text == t]) for p in range(s + k, min(n, s + 64)))
+        seen = Counter(p for s, k in zip(start[text == t], skip[text == t]) for p in range(s + k, min(n, s + WINDOW)))
         assert seen == Counter(range(n))
 
 
