@@ -17,8 +17,15 @@ of a list that are still in different components are compared further.  Pairs
 are sieved by sizes and by how many elements stand before the shared one, then by an upper bound of the intersection from small
 histograms, and what remains is decided on the whole sets.
 
-Cases: null or wordless text has an empty set and no link; repeated ids keep a
-row each; with fewer words than a shingle the whole sequence is the only element.
+That gives the components, not all links.  As links exist only inside components,
+they are then counted there: every pair of classes of a component is compared, in
+blocks of bounded size, and only counts leave a block.
+
+Rows are told apart by a key over all that is given of them, not by their id.
+
+Cases: null or wordless text has an empty set and no link; repeated and null ids
+keep a row each and link like others; with fewer words than a shingle the whole
+sequence is the only element.
 """
 
 from __future__ import annotations
@@ -45,6 +52,8 @@ BINS = 256
 #: Lists with at most so many pairs a row are compared pair by pair.
 FEW_PAIRS = 8
 CHARS_AT_ONCE = 1 << 20
+#: Classes and bytes of sets in one side of a block when links are counted, and columns of a product at once.
+BLOCK_ROWS, BLOCK_BYTES, BLOCK_COLUMNS = 1024, 4 << 20, 4096
 
 _M1, _M2, _M3 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
@@ -231,7 +240,7 @@ def histogram(elements: np.ndarray) -> bytes:
 
 
 def described(docs: DataFrame, k: int, rule: Rule, small: int, common: np.ndarray, counts: np.ndarray) -> DataFrame:
-    """doc_id, n, digest (128 bits of the set), keys, before, bins."""
+    """row, doc_id, n, digest (128 bits of the set), keys, before, bins."""
     held = docs.sparkSession.sparkContext.broadcast((common, counts))
     kind = dict(docs.dtypes)["doc_id"]
 
@@ -243,7 +252,9 @@ def described(docs: DataFrame, k: int, rule: Rule, small: int, common: np.ndarra
                 sets = shingle_sets(list(part["text"]), k)
                 listed = [keys_of(s, rule, small, common, counts) for s in sets]
                 yield pd.DataFrame({
+                    "row": part["row"].to_numpy(),
                     "doc_id": part["doc_id"].to_numpy(),
+                    "given": part["given"].to_numpy(),
                     "n": [len(s) for s in sets],
                     "digest": [hashlib.blake2b(s.tobytes(), digest_size=16).digest() for s in sets],
                     "keys": [x.view(np.int64) for x, _ in listed],
@@ -251,7 +262,10 @@ def described(docs: DataFrame, k: int, rule: Rule, small: int, common: np.ndarra
                     "bins": [histogram(s) for s in sets],
                 })
 
-    return docs.select("doc_id", "text").mapInPandas(run, f"doc_id {kind}, n long, digest binary, keys array<long>, before array<int>, bins binary")
+    # a column with nulls would reach pandas as floats and lose digits of large ids
+    sent = docs.select("row", F.coalesce("doc_id", F.lit(0).cast(kind)).alias("doc_id"), F.col("doc_id").isNotNull().alias("given"), "text")
+    got = sent.mapInPandas(run, f"row long, doc_id {kind}, given boolean, n long, digest binary, keys array<long>, before array<int>, bins binary")
+    return got.withColumn("doc_id", F.when(F.col("given"), F.col("doc_id"))).drop("given")
 
 
 def sieve(pairs: DataFrame, rule: Rule) -> DataFrame:
@@ -269,9 +283,8 @@ def sieve(pairs: DataFrame, rule: Rule) -> DataFrame:
     return pairs.mapInPandas(run, "a long, b long")
 
 
-def decide(docs: DataFrame, pairs: DataFrame, k: int, rule: Rule) -> DataFrame:
-    """The pairs (a, b) that link, decided on whole sets.  ``docs``: doc_id, text."""
-    ids = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
+def whole_sets(docs: DataFrame, ids: DataFrame, k: int) -> DataFrame:
+    """id, elements: the sets of the rows whose keys are ``ids``.  ``docs``: row, text."""
     ids = cut(ids, "wanted")
     few = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
 
@@ -279,10 +292,16 @@ def decide(docs: DataFrame, pairs: DataFrame, k: int, rule: Rule) -> DataFrame:
         for pdf in batches:
             for at in range(0, len(pdf), 1000):
                 part = pdf.iloc[at : at + 1000]
-                yield pd.DataFrame({"id": part["doc_id"].to_numpy(), "elements": [s.tobytes() for s in shingle_sets(list(part["text"]), k)]})
+                yield pd.DataFrame({"id": part["row"].to_numpy(), "elements": [s.tobytes() for s in shingle_sets(list(part["text"]), k)]})
 
-    whole = docs.join(few, "doc_id", "left_semi").select("doc_id", "text").mapInPandas(sets, "id long, elements binary")
-    whole = cut(whole, "sets")
+    # equal rows have one key, and one of them is enough
+    wanted = docs.select("row", "text").join(few, F.col("row") == F.col("id"), "left_semi").dropDuplicates(["row"])
+    return cut(wanted.mapInPandas(sets, "id long, elements binary"), "sets")
+
+
+def decide(docs: DataFrame, pairs: DataFrame, k: int, rule: Rule) -> DataFrame:
+    """The pairs (a, b) that link, decided on whole sets.  ``docs``: row, text."""
+    whole = whole_sets(docs, pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct(), k)
     joined = pairs.join(whole.select(F.col("id").alias("a"), F.col("elements").alias("x")), "a").join(whole.select(F.col("id").alias("b"), F.col("elements").alias("y")), "b")
 
     def check(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -298,26 +317,105 @@ def decide(docs: DataFrame, pairs: DataFrame, k: int, rule: Rule) -> DataFrame:
     return joined.mapInPandas(check, "a long, b long").distinct()
 
 
-def join_classes(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100) -> DataFrame:
-    """doc_id, digest, n_shingles, class_id (smallest id with the same set),
-    n_links (links of the class that were found) and component_id.
+def shared(x: list[np.ndarray], y: list[np.ndarray]) -> np.ndarray:
+    """How many elements each set of ``x`` has in common with each of ``y``."""
+    out = np.zeros((len(x), len(y)), np.float32)
+    sides = []
+    for sets in (x, y):
+        sides.append((np.repeat(np.arange(len(sets)), [len(e) for e in sets]), np.concatenate(sets)))
+    both = np.intersect1d(np.unique(sides[0][1]), np.unique(sides[1][1]), assume_unique=True)
+    if not len(both):
+        return out
+    placed = []
+    for rows, elements in sides:
+        at = np.minimum(np.searchsorted(both, elements), len(both) - 1)
+        ok = both[at] == elements
+        rows, at = rows[ok], at[ok]
+        order = np.argsort(at, kind="stable")
+        placed.append((rows[order], at[order]))
+    for low in range(0, len(both), BLOCK_COLUMNS):
+        wide = min(BLOCK_COLUMNS, len(both) - low)
+        parts = []
+        for (rows, at), n in zip(placed, (len(x), len(y))):
+            a, b = np.searchsorted(at, [low, low + wide])
+            part = np.zeros((n, wide), np.float32)
+            part[rows[a:b], at[a:b] - low] = 1
+            parts.append(part)
+        out += parts[0] @ parts[1].T
+    return out
+
+
+def links_inside(docs: DataFrame, classes: DataFrame, k: int, rule: Rule) -> DataFrame:
+    """id, n_links: the similar classes of every class, over all pairs of a component.
 
-    ``docs``: doc_id (long), text; a null id is treated as smaller than any.
+    ``classes``: id, n, component.  Components of several blocks are dealt by pairs
+    of blocks, the small ones are packed together.
+    """
+    sizes = classes.groupBy("component").agg(F.count(F.lit(1)).alias("m"), F.sum("n").alias("held")).where("m > 1")
+    sizes = cut(sizes.withColumn("blocks", F.ceil(F.greatest(F.col("m") / BLOCK_ROWS, F.col("held") * 8 / BLOCK_BYTES))), "component-sizes")
+    packs = sizes.where("blocks = 1").agg(F.greatest(F.sum("m") / BLOCK_ROWS, F.sum("held") * 8 / BLOCK_BYTES).alias("n")).first().n
+    packs = max(1, int(packs or 0) + 1)
+    inside = cut(classes.join(sizes.select("component", "blocks"), "component"), "inside")
+    block = F.pmod(F.xxhash64("id"), F.col("blocks"))
+    dealt = inside.withColumn("block", block).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)))
+    dealt = dealt.select(
+        "id", "component", "block", (F.col("blocks") > 1).alias("large"), F.when(F.col("blocks") > 1, F.col("component")).otherwise(F.pmod(F.xxhash64("component"), F.lit(packs))).alias("pack"),
+        F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"),
+    )
+    sets = whole_sets(docs, inside.select("id"), k)
+
+    def counted(pdf: pd.DataFrame) -> pd.DataFrame:
+        ids, n_links = [], []
+        lo, hi = int(pdf["lo"].iloc[0]), int(pdf["hi"].iloc[0])
+        pdf = pdf.sort_values("component", kind="stable")
+        own = pdf["component"].to_numpy()
+        starts = np.flatnonzero(np.append(True, own[1:] != own[:-1]))
+        for a, b in zip(starts.tolist(), [*starts[1:].tolist(), len(pdf)]):
+            part = pdf.iloc[a:b]
+            elements = [np.frombuffer(e, np.uint64) for e in part["elements"]]
+            key, first = part["id"].to_numpy(), part["block"].to_numpy() == lo
+            x = np.flatnonzero(first)
+            y = x if lo == hi else np.flatnonzero(~first)
+            if not len(x) or not len(y):
+                continue
+            n = np.array([len(e) for e in elements], np.int64)
+            alike = shared([elements[i] for i in x], [elements[i] for i in y]).astype(np.int64) >= rule.overlap(n[x][:, None], n[y][None])
+            if lo == hi:
+                np.fill_diagonal(alike, False)
+            ids.append(key[x])
+            n_links.append(alike.sum(1))
+            if lo != hi:
+                ids.append(key[y])
+                n_links.append(alike.sum(0))
+        return pd.DataFrame({"id": np.concatenate(ids), "n": np.concatenate(n_links)}) if ids else pd.DataFrame({"id": np.zeros(0, np.int64), "n": np.zeros(0, np.int64)})
+
+    found = dealt.join(sets, "id").groupBy("large", "pack", "lo", "hi").applyInPandas(counted, "id long, n long")
+    return found.groupBy("id").agg(F.sum("n").alias("n_links"))
+
+
+def join_classes(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, count_links: bool = True) -> DataFrame:
+    """row, doc_id, digest, n_shingles, class_id (smallest id with the same set),
+    n_links (other classes that are similar, all of them; left out without
+    ``count_links``), component_id (smallest id of the component) and component
+    (its key; null for an empty set).
+
+    ``docs``: doc_id (long), text, and row (a key) if equal ids and texts are not
+    to count as one row.  A null id is no smallest id unless there is no other.
     """
     rule = Rule(num, den)
-    docs = docs.select("doc_id", "text")
-    common, counts, shared = frequent_elements(docs, k, rule)
-    small = boundary(rule, size_histogram(docs, k), shared)
+    docs = docs.select(F.col("row") if "row" in docs.columns else F.xxhash64("doc_id", "text").alias("row"), "doc_id", "text")
+    common, counts, scanned = frequent_elements(docs, k, rule)
+    small = boundary(rule, size_histogram(docs, k), scanned)
     found = cut(described(docs, k, rule, small, common, counts), "described")
     classes = cut(
-        found.where("n > 0 and doc_id is not null").groupBy("digest").agg(F.min_by(F.struct("n", "keys", "before", "bins"), "doc_id").alias("s"), F.min("doc_id").alias("id"), F.count(F.lit(1)).alias("copies"))
-        .select("digest", "id", "copies", "s.n", "s.keys", "s.before", "s.bins"),
+        found.where("n > 0").groupBy("digest").agg(F.min_by(F.struct("n", "keys", "before", "bins"), "row").alias("s"), F.min("row").alias("id"), F.min("doc_id").alias("class_id"), F.count(F.lit(1)).alias("copies"))
+        .select("digest", "id", "class_id", "copies", "s.n", "s.keys", "s.before", "s.bins"),
         "classes",
     )
     entries = classes.select("id", "n", "copies", F.inline(F.arrays_zip(F.col("keys").alias("key"), F.col("before").alias("before"))))
-    best = F.max(F.struct("copies", (-F.col("id")).alias("id"), "n", "before"))
+    best = F.max(F.struct("copies", "id", "n", "before"))
     lists = entries.groupBy("key").agg(F.count(F.lit(1)).alias("size"), best.alias("lead")).where("size > 1")
-    listed = cut(entries.join(lists, "key").select("key", "id", "n", "before", "copies", (-F.col("lead.id")).alias("lead"), F.col("lead.n").alias("lead_n"), F.col("lead.before").alias("lead_before")), "lists")
+    listed = cut(entries.join(lists, "key").select("key", "id", "n", "before", "copies", F.col("lead.id").alias("lead"), F.col("lead.n").alias("lead_n"), F.col("lead.before").alias("lead_before")), "lists")
     bins = classes.select("id", "bins")
 
     def tried(pairs: DataFrame) -> DataFrame:
@@ -353,8 +451,8 @@ def join_classes(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100) ->
         # long lists get another leader, the best of what is outside the largest component
         main = apart.groupBy("key", "component").agg(F.count(F.lit(1)).alias("m")).groupBy("key").agg(F.max_by("component", F.struct("m", "component")).alias("main"))
         beyond = apart.join(main, "key").where("component <> main")
-        second = beyond.groupBy("key").agg(F.max(F.struct("copies", (-F.col("id")).alias("id"), "n", "before", "component")).alias("next"))
-        pairs = apart.join(second, "key").where("component <> next.component").select((-F.col("next.id")).alias("next"), F.col("next.n").alias("next_n"), F.col("next.before").alias("next_before"), "id", "n", "before").where(may("n", "before", "next_n", "next_before"))
+        second = beyond.groupBy("key").agg(F.max(F.struct("copies", "id", "n", "before", "component")).alias("next"))
+        pairs = apart.join(second, "key").where("component <> next.component").select(F.col("next.id").alias("next"), F.col("next.n").alias("next_n"), F.col("next.before").alias("next_before"), "id", "n", "before").where(may("n", "before", "next_n", "next_before"))
         more = tried(pairs.select(*ordered("next", "next_n", "id", "n")).join(links.select("a", "b"), ["a", "b"], "left_anti"))
         grown = more.count()
         if grown:
@@ -368,10 +466,16 @@ def join_classes(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100) ->
         rest = apart.join(other, "key").where("component < component2").where(may("n", "before", "n2", "before2")).select(*ordered("id", "n", "id2", "n2"))
         links = cut(links.unionByName(tried(rest)).distinct(), "links")
 
-    ends = links.select(F.col("a").alias("id")).unionByName(links.select(F.col("b").alias("id"))).groupBy("id").agg(F.count(F.lit(1)).alias("n_links"))
-    named = labelled(links, classes.select("digest", "id")).join(ends, "id", "left")
-    return found.join(named, "digest", "left").select(
-        "doc_id", "digest", F.col("n").alias("n_shingles"), F.coalesce("id", "doc_id").alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.coalesce("component", "doc_id").alias("component_id")
+    named = cut(labelled(links, classes.select("digest", "id", "class_id", "n")), "named")
+    named = named.join(named.groupBy("component").agg(F.min("class_id").alias("component_id")), "component")
+    if count_links:
+        named = named.join(links_inside(docs, named.select("id", "n", "component"), k, rule), "id", "left")
+    rows = found.select("row", "doc_id", "digest", F.col("n").alias("n_shingles")).join(named.drop("id", "n"), "digest", "left")
+    some = F.col("component").isNotNull()
+    return rows.select(
+        "row", "doc_id", "digest", "n_shingles", F.when(some, F.col("class_id")).otherwise(F.col("doc_id")).alias("class_id"),
+        *([F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links")] if count_links else []),
+        F.when(some, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"), "component",
     )
 
 

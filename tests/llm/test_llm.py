@@ -60,6 +60,32 @@ def test_jaccard_join(spark, k, num):
     assert {r.doc_id: (r.n_shingles, r.component_id) for r in rows} == links(texts, k, num, 100)
 
 
+def link_counts(texts, k, num):
+    """Other sets that are similar, by text; equal sets are one."""
+    sets = [frozenset(tuple(w[j : j + k]) for j in range(len(w) - k + 1)) for w in (t.lower().split() for t in texts)]
+    return [sum(100 * len(s & o) >= num * len(s | o) for o in set(sets) if o != s) for s in sets]
+
+
+@pytest.mark.parametrize("block", [1024, 7])
+def test_jaccard_counts_every_link(spark, monkeypatch, block):
+    """Links between members of one component, also over several blocks, repeated ids and null ids."""
+    monkeypatch.setattr(jaccard, "BLOCK_ROWS", block)
+    rng = np.random.default_rng(9)
+    texts = []
+    for n, copies in ((120, 25), (40, 6), (90, 3)):
+        base = [f"w{x}" for x in rng.integers(0, 5000, n)]
+        for c in range(copies):
+            w = list(base)
+            w[int(rng.integers(n))] = f"z{c}"
+            texts.append(" ".join(w))
+    texts.append(texts[0].upper())
+    ids = [None if i % 5 == 0 else 7 if i % 5 == 1 else i + 2**60 for i in range(len(texts))]
+    rows = jaccard.join_classes(spark.createDataFrame(list(zip(ids, texts)), "doc_id long, text string"), 3, 90, 100).collect()
+    want = link_counts(texts, 3, 90)
+    assert max(want) == 24
+    assert Counter((r.doc_id, r.n_links) for r in rows) == Counter(zip(ids, want))
+
+
 def test_subset_sizes_meet():
     rule = jaccard.Rule(80, 100)
     for n in range(1, 30):
