@@ -14,7 +14,12 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near copies (five words, 0.8): the one with
-    the smallest id.  Documents without words are no copies of each other."""
-    keep = join_classes(docs, k=5, num=80, den=100).where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("kept_id")).distinct()
-    kept = docs.join(keep, F.col("doc_id").eqNullSafe(F.col("kept_id")), "left_semi")
-    return kept.dropDuplicates(["doc_id"])
+    the smallest id, a null id last, then the smallest set digest and row key.
+    Ids may repeat or be null: only the texts decide what is a copy.  Documents
+    without words are no copies of each other; rows equal in every column are one
+    document."""
+    docs = docs.withColumn("row", F.xxhash64(*docs.columns))
+    rows = join_classes(docs, k=5, num=80, den=100, count_links=False)
+    first = rows.where("component is not null").groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "digest", "row")).alias("first"))
+    keep = first.select("first.row").unionByName(rows.where("component is null").select("row").distinct())
+    return docs.join(keep, "row", "left_semi").dropDuplicates(["row"]).drop("row")

@@ -86,6 +86,17 @@ def test_jaccard_counts_every_link(spark, monkeypatch, block):
     assert Counter((r.doc_id, r.n_links) for r in rows) == Counter(zip(ids, want))
 
 
+def test_near_copy_stage_keeps_different_texts(spark):
+    from comove.llm import q_jaccard
+
+    one, two, three = (" ".join(f"{p}{i}" for i in range(30)) for p in "abc")
+    near = one + " more"
+    rows = [(1, one, "x"), (1, two, "x"), (None, three, "x"), (None, "quite another text of some words", "x"), (None, near, "x"), (5, near, "x"), (5, three, "x"), (8, None, "x"), (8, "", "x"), (None, None, "x"), (9, "one more plain text here", "x"), (9, "one more plain text here", "x")]
+    kept = q_jaccard.stage(spark, spark.createDataFrame(rows, "doc_id long, text string, lang string"), "").collect()
+    want = [(1, one), (1, two), (5, three), (None, "quite another text of some words"), (8, None), (8, ""), (None, None), (9, "one more plain text here")]
+    assert Counter((r.doc_id, r.text) for r in kept) == Counter(want)
+
+
 def test_subset_sizes_meet():
     rule = jaccard.Rule(80, 100)
     for n in range(1, 30):
