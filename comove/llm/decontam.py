@@ -107,22 +107,28 @@ def proximity_matches(docs: DataFrame, queries: DataFrame, span: int) -> DataFra
     """query_id, doc_id, first, last: places where all terms of a query (array
     ``terms``) stand within ``span`` words, the tightest from each rarest term.
 
-    Lists are met from the rarest term on: every other term's nearest posting to
-    it within the span must exist.
+    Lists are met from the rarest term on.  Every place where a span that holds its
+    posting can begin is tried, with the first posting of each other term from
+    there on, so no span with all terms is missed.
     """
     want = queries.select("query_id", F.array_distinct("terms").alias("terms")).select("query_id", F.size("terms").alias("k"), F.explode("terms").alias("term"))
     counts = term_counts(docs, want.select("term").distinct())
     every = words(F.col("text"))
-    rows = docs.select("doc_id", F.xxhash64("text").alias("version"), F.posexplode(every).alias("pos", "term"))
+    rows = docs.select("doc_id", F.xxhash64("doc_id", "text").alias("row"), F.posexplode(every).alias("pos", "term"))
     ranked = want.join(counts, "term").withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy("n", "term")))
-    listed = rows.join(_small(ranked), "term").select("query_id", "k", "rank", "doc_id", "version", "pos")
-    near = listed.where("rank > 1").select("query_id", "doc_id", "version", "rank", F.col("pos").alias("other"), F.explode(F.array(*[(F.col("pos") / span).cast("int") + d for d in (-1, 0, 1)])).alias("cell"))
+    listed = rows.join(_small(ranked), "term").select("query_id", "k", "rank", "doc_id", "row", "pos").distinct()
+    near = listed.where("rank > 1").select("query_id", "row", "rank", F.col("pos").alias("other"), F.explode(F.array(*[(F.col("pos") / span).cast("int") + d for d in (-1, 0, 1)])).alias("cell"))
     lead = listed.where("rank = 1").withColumn("cell", (F.col("pos") / span).cast("int"))
-    keys = ["query_id", "doc_id", "version", "cell"]
-    met = lead.drop("rank").join(near, keys, "left").where(F.col("other").isNull() | (F.abs(F.col("other") - F.col("pos")) < span))
-    best = met.groupBy("query_id", "k", "doc_id", "version", "pos", "rank").agg(F.min_by("other", F.struct(F.abs(F.col("other") - F.col("pos")), F.col("other"))).alias("other"))
-    whole = best.groupBy("query_id", "k", "doc_id", "version", "pos").agg(F.count("rank").alias("n"), F.least(F.min("other"), F.min("pos")).alias("first"), F.greatest(F.max("other"), F.max("pos")).alias("last"))
-    return whole.where((F.col("n") == F.col("k") - 1) & (F.col("last") - F.col("first") < span)).select("query_id", "doc_id", "first", "last")
+    met = lead.drop("rank").join(near, ["query_id", "row", "cell"], "left").where(F.col("other").isNull() | (F.abs(F.col("other") - F.col("pos")) < span))
+    # a place holds one term, so a posting meets fewer than 2 * span others
+    met = met.groupBy("query_id", "k", "doc_id", "row", "pos").agg(F.collect_list(F.when(F.col("other").isNotNull(), F.struct("rank", "other"))).alias("near"))
+    begins = F.array_distinct(F.concat(F.array("pos"), F.transform(F.filter("near", lambda x: x["other"] < F.col("pos")), lambda x: x["other"])))
+    others = F.when(F.col("k") > 1, F.sequence(F.lit(2), F.col("k"))).otherwise(F.array().cast("array<int>"))
+    tried = met.withColumn("first", F.explode(begins))
+    tried = tried.withColumn("ends", F.transform(others, lambda r: F.array_min(F.transform(F.filter("near", lambda x: (x["rank"] == r) & (x["other"] >= F.col("first"))), lambda x: x["other"]))))
+    tried = tried.where(~F.exists("ends", lambda e: e.isNull())).withColumn("last", F.greatest(F.col("pos"), F.array_max("ends"))).where(F.col("last") - F.col("first") < span)
+    best = tried.groupBy("query_id", "doc_id", "row", "pos").agg(F.min(F.struct((F.col("last") - F.col("first")).alias("width"), "first", "last")).alias("best"))
+    return best.select("query_id", "doc_id", "best.first", "best.last")
 
 
 def contamination(docs: DataFrame, items: DataFrame, width: int = WINDOW) -> DataFrame:

@@ -117,6 +117,17 @@ def test_decontamination(spark):
     assert [(r.query_id, r.first, r.last) for r in near] == [(1, 0, 3)]
 
 
+def test_proximity_tries_every_span(spark):
+    """Three terms, one repeated: the nearest posting of each is not always the one that fits."""
+    spaced = ["x"] * 30
+    spaced[8] = spaced[13] = "beta"
+    spaced[10], spaced[14] = "alpha", "gamma"
+    rows = spark.createDataFrame([(1, " ".join(spaced)), (None, " ".join(spaced)), (2, "beta alpha x x x gamma"), (3, "beta beta beta")], "doc_id long, text string")
+    queries = spark.createDataFrame([(1, ["alpha", "beta", "gamma"]), (2, ["gamma"])], "query_id long, terms array<string>")
+    got = decontam.proximity_matches(rows, queries, 5).collect()
+    assert Counter((r.query_id, r.doc_id, r.first, r.last) for r in got) == Counter([(1, 1, 10, 14), (1, None, 10, 14), (2, 1, 14, 14), (2, None, 14, 14), (2, 2, 5, 5)])
+
+
 def test_language(spark):
     model = langid.train(["the house of the man is here"] * 5 + ["das haus und der mann ist hier"] * 5, ["en"] * 5 + ["de"] * 5)
     got, score = model.documents([None, "", "12 ..", "the man", "der mann"])
