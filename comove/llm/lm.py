@@ -12,9 +12,9 @@ and the base score is the same without context:
 Counts come from every training text and stay distributed.  Words with at least
 N / HEAD_WORDS occurrences, which are HEAD_WORDS at most, travel to the workers;
 the occurrences of all others are joined with the count table.  The attention
-model learns from a window of every training text: each round, tasks step
-through their own texts' windows from the same parameters, and the results are
-averaged by weight in two levels.
+model learns from every token of every training text: each round, tasks step
+through all windows of their own texts from the same parameters, and the results
+are averaged by weight in two levels.
 
 Cases: null text is empty and consists of the end token; with no training text
 all counts are 0; repeated rows each get their result.
@@ -181,11 +181,23 @@ def class_rows(sizes: np.ndarray, classes: np.ndarray) -> tuple[np.ndarray, np.n
     return flat, begin
 
 
+def examples(sizes: np.ndarray, classes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Inputs, targets and which of them count, over all windows of texts of so many
+    words.  Every token is a target that counts once."""
+    rows, begin = class_rows(sizes, classes)
+    text, start, skip = windows(sizes + 1)
+    where = (begin[text] + start)[:, None] + np.arange(WINDOW + 1)[None]
+    ok = (where[:, 1:] < (begin + sizes + 2)[text][:, None]) & (np.arange(WINDOW)[None] >= skip[:, None])
+    got = rows[np.minimum(where, len(rows) - 1)]
+    return got[:, :-1], got[:, 1:], ok
+
+
 def train(docs: DataFrame, held, path: str) -> np.ndarray:
     """Parameters after rounds of local steps and weighted averages.
 
-    Round r uses the texts whose hash leaves r modulo ROUNDS, a window of each at
-    a place fixed by its hash, so that every training text has a part.
+    Round r uses the texts whose hash leaves r modulo ROUNDS, and all their windows.
+    Windows are learned in pools of STEPS batches as they come; a task with less
+    than one pool repeats it up to STEPS steps.
     """
     spark = docs.sparkSession
     model = Attention(CLASSES)
@@ -196,34 +208,33 @@ def train(docs: DataFrame, held, path: str) -> np.ndarray:
 
         def run(batches: Iterator[pd.DataFrame], r: int = r, sent=sent) -> Iterator[pd.DataFrame]:
             own = reader(held, path)
-            ids, targets, valid = [], [], []
-            for pdf in batches:
-                for at in range(0, len(pdf), 512):
-                    part = pdf.iloc[at : at + 512]
-                    words, _, classes = own.read(list(part["text"]))
-                    sizes = np.array([len(w) for w in words])
-                    rows, begin = class_rows(sizes, classes)
-                    spot = (part["h"].to_numpy(np.int64) & 0x7FFFFFFF) % (np.maximum(sizes + 1 - WINDOW, 0) + 1)
-                    where = begin[:, None] + spot[:, None] + np.arange(WINDOW + 1)[None]
-                    ok = where[:, 1:] < (begin + sizes + 2)[:, None]
-                    got = rows[np.minimum(where, len(rows) - 1)]
-                    ids.append(got[:, :-1])
-                    targets.append(got[:, 1:])
-                    valid.append(ok)
-            if not ids:
-                return
-            x, y, ok = np.concatenate(ids), np.concatenate(targets), np.concatenate(valid)
             local = Attention(CLASSES, sent.value)
             adam = Adam(len(local.flat), rate=(4e-3, 3e-3, 2e-3)[r % 3])
-            rng = np.random.default_rng(zlib.crc32(x.tobytes()))
-            per = -(-len(x) // BATCH)
-            for _ in range(max(1, -(-STEPS // per))):
-                order = rng.permutation(len(x))
-                for at in range(0, len(x), BATCH):
-                    some = order[at : at + BATCH]
-                    _, g = local.gradient(x[some].astype(np.int64), y[some], ok[some])
-                    adam.step(local.flat, g)
-            yield pd.DataFrame({"slot": [TaskContext.get().partitionId()], "weight": [float(ok.sum())], "flat": [local.flat.tobytes()]})
+            pool, held_rows, pools, weight = [], 0, 0, 0.0
+
+            def learn(least: int) -> None:
+                x, y, ok = (np.concatenate(c) for c in zip(*pool))
+                rng = np.random.default_rng(zlib.crc32(x.tobytes()))
+                for _ in range(max(1, -(-least // -(-len(x) // BATCH)))):
+                    order = rng.permutation(len(x))
+                    for at in range(0, len(x), BATCH):
+                        some = order[at : at + BATCH]
+                        _, g = local.gradient(x[some].astype(np.int64), y[some], ok[some])
+                        adam.step(local.flat, g)
+
+            for pdf in batches:
+                for at in range(0, len(pdf), 64):
+                    words, _, classes = own.read(list(pdf["text"].iloc[at : at + 64]))
+                    pool.append(examples(np.array([len(w) for w in words]), classes))
+                    held_rows += len(pool[-1][0])
+                    weight += float(pool[-1][2].sum())
+                    if held_rows >= STEPS * BATCH:
+                        learn(1)
+                        pool, held_rows, pools = [], 0, pools + 1
+            if pool:
+                learn(1 if pools else STEPS)
+            if weight:
+                yield pd.DataFrame({"slot": [TaskContext.get().partitionId()], "weight": [weight], "flat": [local.flat.tobytes()]})
 
         def mean(pdf: pd.DataFrame) -> pd.DataFrame:
             total = sum(w * np.frombuffer(f, np.float32).astype(np.float64) for w, f in zip(pdf["weight"], pdf["flat"]))
@@ -232,7 +243,7 @@ def train(docs: DataFrame, held, path: str) -> np.ndarray:
 
         schema = "slot long, weight double, flat binary"
         spot = F.xxhash64("text")
-        own = docs.where(F.pmod(spot, F.lit(ROUNDS)) == r).select("text", F.shiftrightunsigned(spot, 8).alias("h"))
+        own = docs.where(F.pmod(spot, F.lit(ROUNDS)) == r).select("text")
         tree = own.mapInPandas(run, schema)
         for groups in (4096, 64):  # at most 64 vectors reach the driver
             tree = tree.groupBy((F.col("slot") % groups).alias("slot")).applyInPandas(mean, schema)

@@ -199,6 +199,15 @@ def test_attention_gradient_and_windows():
         assert seen == Counter(range(n))
 
 
+def test_lm_learns_every_token():
+    from comove.llm import lm
+
+    sizes = np.array([0, 1, WINDOW, 5 * WINDOW + 7])
+    classes = np.arange(1, sizes.sum() + 1).astype(np.int16)
+    x, y, ok = lm.examples(sizes, classes)
+    assert Counter(y[ok].tolist()) == Counter([*classes.tolist(), *[0] * len(sizes)])
+
+
 def test_lm_scores(spark):
     from pyspark.sql import functions as F
 
