@@ -37,9 +37,9 @@ from comove.llm.attention import WINDOW, Adam, Attention, windows
 from comove.llm.bpe import vocabulary_path
 from comove.llm.common import cut
 
-CLASSES = 64
+CLASSES = 256
 HEAD_WORDS = 200_000
-ROUNDS, BATCH, STEPS = 3, 32, 40
+ROUNDS, BATCH, STEPS = 3, 32, 120
 FLUSH = 400_000
 MEMO_WORDS = 400_000
 TOKENS_AT_ONCE = 60_000

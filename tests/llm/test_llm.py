@@ -206,6 +206,7 @@ def test_lm_learns_every_token():
     classes = np.arange(1, sizes.sum() + 1).astype(np.int16)
     x, y, ok = lm.examples(sizes, classes)
     assert Counter(y[ok].tolist()) == Counter([*classes.tolist(), *[0] * len(sizes)])
+    assert x.shape[1] == WINDOW == 64 and lm.CLASSES == 256
 
 
 def test_lm_scores(spark):
