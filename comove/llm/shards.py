@@ -12,8 +12,9 @@ s lies in shard s // SHARD at byte (s % SHARD) * stride, and a reader resumes at
 any slot by opening one shard.  Shards are rows (shard, records, body) in the
 shared folder, the body compressed; ``export`` writes them as flat files.
 
-Cases: null text is empty and consists of the end token; an empty table gives no
-shard; repeated rows are sequences of their own.
+Cases: null text is empty and consists of the end token; a null id keeps its
+sequences, whose records are marked and read back with a null id; an empty table
+gives no shard; repeated rows are sequences of their own.
 """
 
 from __future__ import annotations
@@ -35,7 +36,7 @@ from comove.llm.common import cut, parts
 
 LENGTH, SHARD = 512, 4096
 END = 50256
-RECORD = np.dtype([("doc_id", "<i8"), ("number", "<i4"), ("tokens", "<i4"), ("ids", "<u2", (LENGTH,))])
+RECORD = np.dtype([("doc_id", "<i8"), ("number", "<i4"), ("tokens", "<i4"), ("known", "<i4"), ("ids", "<u2", (LENGTH,))])
 STRIDE = RECORD.itemsize
 KEY, TURNS = 0x5EED, 6
 
@@ -83,7 +84,8 @@ class Encoder:
 
 
 def tokenised(docs: DataFrame, path: str) -> DataFrame:
-    """doc_id, task, start (sequences of this task before), sequences, body."""
+    """doc_id (0 if null), known (whether it is not), task, start (sequences of
+    this task before), sequences, body."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         encode, squeeze = Encoder(path), zstandard.ZstdCompressor(level=3)
@@ -94,13 +96,13 @@ def tokenised(docs: DataFrame, path: str) -> DataFrame:
                 ids = [encode(t) for t in part["text"]]
                 n = np.array([-(-len(i) // LENGTH) for i in ids], np.int64)
                 yield pd.DataFrame({
-                    "doc_id": part["doc_id"].to_numpy(), "task": task, "start": start + np.cumsum(n) - n, "sequences": n,
+                    "doc_id": part["doc_id"].to_numpy(), "known": part["known"].to_numpy(), "task": task, "start": start + np.cumsum(n) - n, "sequences": n,
                     "body": [squeeze.compress(i.tobytes()) for i in ids],
                 })
                 start += int(n.sum())
 
-    rows = docs.where("doc_id is not null").select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
-    return cut(rows.mapInPandas(run, "doc_id long, task int, start long, sequences long, body binary"), "tokenised")
+    rows = docs.select(F.coalesce("doc_id", F.lit(0)).cast("long").alias("doc_id"), F.col("doc_id").isNotNull().alias("known"), F.coalesce("text", F.lit("")).alias("text"))
+    return cut(rows.mapInPandas(run, "doc_id long, known boolean, task int, start long, sequences long, body binary"), "tokenised")
 
 
 def materialise(docs: DataFrame, key: int = KEY, path: str | None = None) -> DataFrame:
@@ -118,18 +120,19 @@ def materialise(docs: DataFrame, key: int = KEY, path: str | None = None) -> Dat
         squeeze, loosen = zstandard.ZstdCompressor(level=3), zstandard.ZstdDecompressor()
         for pdf in batches:
             for at in range(0, len(pdf), 500):
-                out: dict[str, list] = {"number": [], "doc_id": [], "seq_no": [], "body": []}
-                for doc_id, task, start, body in zip(*(pdf[c].iloc[at : at + 500] for c in ("doc_id", "task", "start", "body"))):
+                out: dict[str, list] = {"number": [], "doc_id": [], "known": [], "seq_no": [], "body": []}
+                for doc_id, known, task, start, body in zip(*(pdf[c].iloc[at : at + 500] for c in ("doc_id", "known", "task", "start", "body"))):
                     ids = np.frombuffer(loosen.decompress(body), "<u2")
                     for k in range(-(-len(ids) // LENGTH)):
                         out["number"].append(held.value[task] + start + k)
                         out["doc_id"].append(doc_id)
+                        out["known"].append(known)
                         out["seq_no"].append(k)
                         out["body"].append(squeeze.compress(ids[k * LENGTH : (k + 1) * LENGTH].tobytes()))
                 slot = permute(np.array(out.pop("number"), np.int64), total, key)
                 yield pd.DataFrame({"slot": slot, "shard": slot // SHARD} | out)
 
-    placed = rows.mapInPandas(place, "slot long, shard long, doc_id long, seq_no int, body binary")
+    placed = rows.mapInPandas(place, "slot long, shard long, doc_id long, known boolean, seq_no int, body binary")
     n = max(1, min(parts(spark), -(-total // SHARD)))
     placed = placed.repartitionByRange(n, "shard").sortWithinPartitions("slot")
 
@@ -141,7 +144,7 @@ def materialise(docs: DataFrame, key: int = KEY, path: str | None = None) -> Dat
             return pd.DataFrame({"shard": [shard], "records": [filled], "body": [squeeze.compress(block[:filled].tobytes())]})
 
         for pdf in batches:
-            for slot, doc_id, seq_no, body in zip(pdf["slot"], pdf["doc_id"], pdf["seq_no"], pdf["body"]):
+            for slot, doc_id, known, seq_no, body in zip(pdf["slot"], pdf["doc_id"], pdf["known"], pdf["seq_no"], pdf["body"]):
                 if slot // SHARD != shard:
                     if filled:
                         yield closed()
@@ -151,7 +154,7 @@ def materialise(docs: DataFrame, key: int = KEY, path: str | None = None) -> Dat
                     raise ValueError(f"slot {slot} follows {shard * SHARD + filled - 1}")
                 ids = np.frombuffer(loosen.decompress(body), "<u2")
                 one = block[filled]
-                one["doc_id"], one["number"], one["tokens"] = doc_id, seq_no, len(ids)
+                one["doc_id"], one["known"], one["number"], one["tokens"] = doc_id, known, seq_no, len(ids)
                 one["ids"][: len(ids)] = ids
                 filled += 1
         if filled:
@@ -171,7 +174,7 @@ def records(shards: DataFrame, first_slot: int = 0) -> DataFrame:
                 at = np.arange(max(0, first_slot - shard * SHARD), len(got))
                 some = got[at]
                 yield pd.DataFrame({
-                    "slot": shard * SHARD + at, "shard": shard, "offset": at * STRIDE, "doc_id": some["doc_id"], "seq_no": some["number"], "n_tokens": some["tokens"],
+                    "slot": shard * SHARD + at, "shard": shard, "offset": at * STRIDE, "doc_id": pd.arrays.IntegerArray(some["doc_id"].astype(np.int64), some["known"] == 0), "seq_no": some["number"], "n_tokens": some["tokens"],
                     "ids_crc32": [zlib.crc32(i[:n].tobytes()) for i, n in zip(some["ids"], some["tokens"])],
                 })
 
@@ -193,7 +196,7 @@ def export(shards: DataFrame, folder: str) -> None:
 
 
 def resume(folder: str, slot: int) -> Iterator[tuple[int, int, np.ndarray]]:
-    """(slot, doc_id, ids) in training order from a slot on, one seek and then in a row."""
+    """(slot, doc_id or None, ids) in training order from a slot on, one seek and then in a row."""
     while os.path.exists(name := f"{folder}/shard-{slot // SHARD:08d}.bin"):
         with open(name, "rb") as f:
             f.seek(slot % SHARD * STRIDE)
@@ -201,5 +204,5 @@ def resume(folder: str, slot: int) -> Iterator[tuple[int, int, np.ndarray]]:
         if not len(rows):
             return
         for r in rows:
-            yield slot, int(r["doc_id"]), r["ids"][: r["tokens"]]
+            yield slot, int(r["doc_id"]) if r["known"] else None, r["ids"][: r["tokens"]]
             slot += 1

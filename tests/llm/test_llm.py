@@ -173,6 +173,14 @@ def test_shards(spark, tmp_path):
     assert shards.records(shards.materialise(docs(spark).limit(0))).count() == 0
 
 
+def test_shards_keep_null_ids(spark, tmp_path):
+    rows = [(None, "a b c"), (None, None), (2**60 + 1, "d"), (0, "e")]
+    made = shards.materialise(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert Counter(r.doc_id for r in shards.records(made).collect()) == Counter(i for i, _ in rows)
+    shards.export(made, str(tmp_path))
+    assert Counter(i for _, i, _ in shards.resume(str(tmp_path), 0)) == Counter(i for i, _ in rows)
+
+
 def test_tool_calls(spark):
     calls = spark.createDataFrame([(1, "a", 0, "t", '{"x": 1.0}', ["b"]), (1, "b", 1, "t", "{bad", []), (2, "a", 0, "t", "{}", ["a"])], toolcalls.CALL)
     results = spark.createDataFrame([(1, "a", 5, "r"), (9, "z", 0, "o")], toolcalls.RESULT)
