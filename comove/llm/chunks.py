@@ -12,7 +12,10 @@ not by a loop over bytes.
 
 Cases: null text is empty and has an empty fingerprint; two empty fingerprints
 are alike (1), an empty and another one are not (0); repeated chunks count with
-all their bytes; equal texts have equal fingerprints.
+all their bytes; equal texts have equal fingerprints; null ids come after all
+others; rows that repeat an id, null or not, or are equal, each follow one another
+and keep a row; a single document is its own successor; an empty table gives no
+row; other columns play no part.
 """
 
 from __future__ import annotations
@@ -129,44 +132,50 @@ def edited(text: str, after: str) -> str:
     return text[: len(text) - cut] + after[:cut]
 
 
-def in_turn(docs: DataFrame, rows_each: int | None = None) -> DataFrame:
-    """doc_id, text, run, guest: documents dealt into runs of descending ids.
+def in_turn(docs: DataFrame) -> DataFrame:
+    """doc_id, text, spot (hash of the text), run: documents dealt into runs of
+    descending (doc_id, spot), null ids last.
 
-    Runs are ranges of ids at quantiles of all ids.  The first document of every
-    run also follows the last one of the run before as a guest, so that each
-    document's successor stands in its own run; the run of the smallest ids ends
-    with the largest id's document.
+    Runs are cut at quantiles of all ids.  An id that covers several quantiles, and
+    the null id by its share, is cut further at even places of the hash range.
     """
     spark = docs.sparkSession
-    docs = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
-    ids = docs.select("doc_id")
-    runs = max(1, parts(spark)) if rows_each is None else max(1, -(-ids.count() // rows_each))
-    at = ids.agg(F.percentile_approx("doc_id", [i / runs for i in range(1, runs)] or [0.5], 100_000)).first()[0] or []
-    bounds = sorted(set(at)) if runs > 1 else []
-    # a run's number is the count of bounds below the id
-    held = np.array(bounds, np.int64)
+    docs = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).withColumn("spot", F.xxhash64("text"))
+    runs = max(1, parts(spark))
+    got = docs.agg(F.percentile_approx("doc_id", [i / runs for i in range(1, runs)] or [0.5], 100_000).alias("at"), F.count(F.lit(1)).alias("n"), F.count("doc_id").alias("known")).first()
+    even = lambda r: np.array([-(1 << 63) + (k << 64) // r for k in range(1, r)], np.int64)  # noqa: E731  # cuts of the hash range into r parts
+    values, times = np.unique(np.array((got.at or []) if runs > 1 else [], np.int64), return_counts=True)
+    # runs of null ids come first, then those up to each value
+    nulls = even(max(1, round(runs * (got.n - got.known) / max(1, got.n))))
+    heavy = {int(v): even(int(r)) for v, r in zip(values, times) if r > 1}
+    first = (len(nulls) + 1) * (got.known < got.n) + np.concatenate([[0], np.cumsum(times)])
 
     @F.pandas_udf("int")
-    def run_of(ids: pd.Series) -> pd.Series:
-        known = ids.notna()
-        return pd.Series(np.where(known, np.searchsorted(held, ids.fillna(0).astype("int64")), 0).astype(np.int32))
+    def run_of(ids: pd.Series, known: pd.Series, spots: pd.Series) -> pd.Series:
+        ids, spots = ids.to_numpy(np.int64), spots.to_numpy(np.int64)
+        out = first[np.searchsorted(values, ids)]
+        for v, cuts in heavy.items():
+            own = ids == v
+            out[own] += np.searchsorted(cuts, spots[own], "right")
+        return pd.Series(np.where(known.to_numpy(bool), out, np.searchsorted(nulls, spots, "right")).astype(np.int32))
 
-    return docs.withColumn("run", run_of("doc_id"))
+    return docs.withColumn("run", run_of(F.coalesce("doc_id", F.lit(0)).cast("long"), F.col("doc_id").isNotNull(), "spot"))
 
 
 def successors(docs: DataFrame) -> DataFrame:
-    """The same rows dealt into runs (column run), with guests (column guest)."""
+    """The same rows with guests (column guest): the first row of every run also
+    follows the last one of the run before, so that each document's successor
+    stands in its own run; the run of the smallest ids ends with the first row of all."""
     dealt = in_turn(docs)
-    heads = dealt.groupBy("run").agg(F.max("doc_id").alias("doc_id"))
-    listed = sorted(heads.collect(), key=lambda r: r.run)  # one id a run, as many runs as partitions
+    heads = dealt.groupBy("run").agg(F.max(F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "spot")).alias("head"))
+    listed = sorted(heads.collect(), key=lambda r: r.run)  # one row a run, about as many runs as partitions
     if not listed:
         return dealt.withColumn("guest", F.lit(False))
-    spark = docs.sparkSession
     # the head of run i follows the last document of the next higher run; the highest head follows the smallest id
-    pairs = [(listed[i].doc_id, listed[(i + 1) % len(listed)].run) for i in range(len(listed))]
-    to = F.broadcast(spark.createDataFrame(pairs, "doc_id long, to_run int"))
-    first = dealt.join(to, "doc_id").groupBy("doc_id", "to_run").agg(F.max("text").alias("text"))
-    guests = first.select("doc_id", "text", F.col("to_run").alias("run"), F.lit(True).alias("guest"))
+    pairs = [(r.head.doc_id, r.head.spot, listed[(i + 1) % len(listed)].run) for i, r in enumerate(listed)]
+    to = F.broadcast(docs.sparkSession.createDataFrame(pairs, "head_id long, head_spot long, to_run int"))
+    first = dealt.join(to, F.col("doc_id").eqNullSafe(F.col("head_id")) & (F.col("spot") == F.col("head_spot"))).groupBy("to_run").agg(F.max(F.struct("text", "doc_id", "spot")).alias("s"))
+    guests = first.select("s.doc_id", "s.text", "s.spot", F.col("to_run").alias("run"), F.lit(True).alias("guest"))
     return dealt.withColumn("guest", F.lit(False)).unionByName(guests)
 
 
@@ -174,27 +183,29 @@ def fingerprint_documents(docs: DataFrame) -> DataFrame:
     """doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint,
     near_edited, near_next.
 
-    Order is by descending doc_id (rows that repeat one: descending text); null
-    ids stand last.
+    Order is by descending doc_id (rows that repeat one: by descending hash of the
+    text); null ids stand last.
     """
     kind = dict(docs.dtypes)["doc_id"]
     rows = successors(docs)
     n = parts(docs.sparkSession)
-    # guests stand behind the run's smallest id
-    rows = rows.repartition(n, "run").sortWithinPartitions("run", "guest", F.col("doc_id").desc_nulls_last(), F.col("text").desc())
+    # guests stand behind the run's last row
+    rows = rows.repartitionById(n, F.col("run") % n).sortWithinPartitions("run", "guest", F.col("doc_id").desc_nulls_last(), F.col("spot").desc(), F.col("text").desc())
+    sent = rows.select(F.coalesce("doc_id", F.lit(0).cast(kind)).alias("doc_id"), F.col("doc_id").isNotNull().alias("known"), "text", "run", "guest")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         kept: list[tuple] = []
 
         def told(rows: list[tuple]) -> pd.DataFrame:
             """All but the last row; a row's successor is the next one."""
-            prints = fingerprints([r[1] for r in rows])
-            own = [(i, rows[i], rows[i + 1]) for i in range(len(rows) - 1) if not rows[i][3] and rows[i][2] == rows[i + 1][2]]
-            changed = [edited(r[1], s[1]) for _, r, s in own]
+            prints = fingerprints([r[2] for r in rows])
+            own = [(i, rows[i], rows[i + 1]) for i in range(len(rows) - 1) if not rows[i][4] and rows[i][3] == rows[i + 1][3]]
+            changed = [edited(r[2], s[2]) for _, r, s in own]
             other = fingerprints(changed)
             return pd.DataFrame({
                 "doc_id": [r[0] for _, r, _ in own],
-                "n_chars": [len(r[1]) for _, r, _ in own],
+                "known": [r[1] for _, r, _ in own],
+                "n_chars": [len(r[2]) for _, r, _ in own],
                 "edited_sha256": [hashlib.sha256(t.encode()).hexdigest() for t in changed],
                 "fingerprint": [to_text(prints[i]) for i, _, _ in own],
                 "edited_fingerprint": [to_text(p) for p in other],
@@ -205,9 +216,10 @@ def fingerprint_documents(docs: DataFrame) -> DataFrame:
         for pdf in batches:
             for at in range(0, len(pdf), 500):
                 part = pdf.iloc[at : at + 500]
-                kept += zip(part["doc_id"].tolist(), part["text"], part["run"], part["guest"])
+                kept += zip(part["doc_id"].tolist(), part["known"].tolist(), part["text"], part["run"], part["guest"])
                 if len(kept) > 1:
                     yield told(kept)
                     kept = kept[-1:]
 
-    return rows.select("doc_id", "text", "run", "guest").mapInPandas(run, f"doc_id {kind}, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")
+    made = sent.mapInPandas(run, f"doc_id {kind}, known boolean, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")
+    return made.withColumn("doc_id", F.when(F.col("known"), F.col("doc_id"))).drop("known")
