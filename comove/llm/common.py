@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Callable, Hashable
+from typing import TypeVar
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -11,7 +13,9 @@ from pyspark.sql import functions as F
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 LOWER = "abcdefghijklmnopqrstuvwxyz"
 
+T = TypeVar("T")
 _fallback: list[str] = []
+_held: dict[Hashable, object] = {}
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -53,3 +57,12 @@ def parts(spark: SparkSession) -> int:
 def held_by_crc(doc_id: Column, modulus: int, remainder: int) -> Column:
     """Whether crc32 of the id's text leaves ``remainder``."""
     return F.crc32(doc_id.cast("string").cast("binary")) % modulus == remainder
+
+
+def held(key: Hashable, make: Callable[[], T]) -> T:
+    """What a worker process keeps from task to task.  It is one thing at a time: a
+    worker that goes on with another operator or model lets go of the one before."""
+    if key not in _held:
+        _held.clear()
+        _held[key] = make()
+    return _held[key]

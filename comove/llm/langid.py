@@ -12,7 +12,11 @@ Features are hashed over whole arrays of code points, with no loop over words;
 chains of like lengths run side by side.
 
 Cases: null text, no word or no letter: ``und`` with score 0; no labelled row to
-learn from: every document is ``und``; ties go to the first language in order.
+learn from, an empty table among them: every document is ``und``; ties go to the
+first language in order; rows map one to one, so repeated and null ids keep a row
+each; a very long text is one chain, whose features are computed block by block;
+extra columns pass through unchanged, and of those named like a result the result
+takes the place.
 """
 
 from __future__ import annotations
@@ -21,14 +25,21 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 
 #: Expected labelled documents per language that the model is fitted on.
 SAMPLE_PER_LANGUAGE = 800
+#: Pieces of so many code points that are taken of a fitted document, as expected.
+PIECE, PIECES = 4000, 4
 BUCKETS = 1 << 17
 SEGMENT, SEGMENTS, BATCH, STEPS = 30, 4, 48, 200
-CHARS_AT_ONCE, BLOCK = 2_500_000, 1 << 16
+#: Code points and rows that are judged together, and code points whose features are held at once.
+CHARS_AT_ONCE, ROWS_AT_ONCE, BLOCK = 1_000_000, 1000, 1 << 16
+#: Places of padded chains that run side by side.
+PADDED = 150_000
 
 _letters: list[np.ndarray] = []
 
@@ -101,13 +112,20 @@ def emissions(codes: np.ndarray, weights: np.ndarray) -> tuple[np.ndarray, np.nd
     return out, alpha
 
 
-def posteriors(psi: np.ndarray, lengths: np.ndarray, trans: np.ndarray) -> np.ndarray:
+def passes(psi: np.ndarray, lengths: np.ndarray, trans: np.ndarray, pairs: bool = False) -> tuple[np.ndarray, np.ndarray]:
     """Forward-backward over padded chains (chain, place, label), scaled at each
-    place.  ``psi``: exponentiated emissions, 1 where padded."""
+    place.  ``psi``: exponentiated emissions, 1 where padded.
+
+    Returns each place's posterior and, with ``pairs``, the expected number of
+    times each label follows another: over all chains and neighbouring places,
+    forward value before, transition, emission and backward value behind, divided by
+    their sum for that pair of places.
+    """
     b, t, k = psi.shape
     forward = np.empty((t, b, k))
     places = np.ascontiguousarray(psi.transpose(1, 0, 2), np.float64)
     ones = np.ones((k, 1))
+    expected = np.zeros((k, k))
     a = places[0]
     forward[0] = a
     for i in range(1, t):
@@ -118,14 +136,19 @@ def posteriors(psi: np.ndarray, lengths: np.ndarray, trans: np.ndarray) -> np.nd
     back = np.ones((b, k))
     turned, least = trans.T.copy(), int(lengths.min())
     for i in range(t - 2, -1, -1):
-        back = (places[i + 1] * back) @ turned
+        behind = places[i + 1] * back
+        if pairs:
+            own = forward[i][:, :, None] * trans[None] * behind[:, None, :]
+            own /= own.sum((1, 2), keepdims=True)
+            expected += own[lengths > i + 1].sum(0)
+        back = behind @ turned
         if i + 1 >= least:
             back[lengths <= i + 1] = 1.0
         if i % 4 == 0:
             back /= back @ ones
         forward[i] *= back
     forward /= forward @ ones
-    return forward.transpose(1, 0, 2).astype(np.float32)
+    return forward.transpose(1, 0, 2).astype(np.float32), expected
 
 
 class Model:
@@ -155,7 +178,7 @@ class Model:
         at = 0
         while at < len(order):
             group = [order[at]]
-            while at + len(group) < len(order) and (len(group) + 1) * sizes[order[at + len(group)]] <= 400_000 and len(group) < 2048:
+            while at + len(group) < len(order) and (len(group) + 1) * sizes[order[at + len(group)]] <= PADDED and len(group) < 2048:
                 group.append(order[at + len(group)])
             at += len(group)
             n, t = sizes[group], int(sizes[group[-1]])
@@ -163,7 +186,7 @@ class Model:
             for j, i in enumerate(group):
                 e = em_all[ends[i] - sizes[i] : ends[i]]
                 psi[j, : sizes[i]] = np.exp(np.maximum(e - e.max(1, keepdims=True), -30))
-            post = posteriors(psi, n, np.exp(self.trans).astype(np.float64))
+            post, _ = passes(psi, n, np.exp(self.trans).astype(np.float64))
             for j, i in enumerate(group):
                 out[i] = (post[j, : sizes[i]], alpha_all[ends[i] - sizes[i] : ends[i]])
         none = (np.zeros((0, len(self.labels)), np.float32), np.zeros(0, bool))
@@ -229,8 +252,8 @@ def train(texts: list[str], langs: list[str], seed: int = 7) -> Model:
         cols = np.concatenate([np.arange(n) for n in sizes])
         psi[rows, cols] = np.exp(np.maximum(e - e.max(1, keepdims=True), -30))
         a = np.exp(trans).astype(np.float64)
-        post = posteriors(psi, sizes, a)[rows, cols]
-        slope = -post
+        post, expected = passes(psi, sizes, a, pairs=True)
+        slope = -post[rows, cols]
         slope[np.arange(len(tag)), tag] += 1.0
         rate = 0.12 * (1 - step / STEPS) + 0.01
         f, w = (np.concatenate(x) for x in zip(*kinds))
@@ -238,46 +261,62 @@ def train(texts: list[str], langs: list[str], seed: int = 7) -> Model:
         g = np.stack([np.bincount(slot, slope[w, j], len(hit)) for j in range(k)], 1).astype(np.float32) - 1e-3 * weights[hit]
         seen_w[hit] += g * g
         weights[hit] += rate * g / np.sqrt(seen_w[hit])
-        # transitions: gold bigrams against those expected, taken as neighbours' posteriors joined by the matrix
+        # transitions: gold pairs of neighbours against the expected ones
         inner = np.flatnonzero(cols[1:] > 0)
-        joint = post[inner][:, :, None] * a[None] * post[inner + 1][:, None, :]
-        joint /= joint.sum((1, 2), keepdims=True)
-        want = np.zeros((k, k), np.float32)
+        want = np.zeros((k, k))
         np.add.at(want, (tag[inner], tag[inner + 1]), 1.0)
-        g = want - joint.sum(0)
+        g = (want - expected).astype(np.float32)
         seen_t += g * g
         trans += 0.3 * rate * g / np.sqrt(seen_t)
     return Model(labels, weights, trans)
 
 
 def fit(docs: DataFrame, train_on, per_language: int = SAMPLE_PER_LANGUAGE) -> Model:
-    """Fit on about ``per_language`` labelled documents a language, picked by hash.
+    """Fit on about ``per_language`` labelled documents a language, picked by hash, and
+    of each on about ``PIECES`` of its pieces of ``PIECE`` code points (all of them if
+    it has no more), picked by hash from the whole text.
 
     ``docs`` needs doc_id, text, lang; ``train_on`` says which rows may be used.
     """
-    usable = docs.where(train_on & F.col("lang").isNotNull() & F.col("text").isNotNull()).select("doc_id", "text", "lang")
-    counts = {r["lang"]: r["n"] for r in usable.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
+    usable = docs.where(train_on & F.col("lang").isNotNull() & F.col("text").isNotNull()).select(F.col("doc_id").cast("string").alias("doc_id"), "text", "lang")
+    counts = {r["lang"]: r["n"] for r in usable.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}  # a row a language
     if not counts:
         return Model([], np.zeros((1, 0), np.float32), np.zeros((0, 0), np.float32))
     share = F.create_map(*[F.lit(x) for lang, n in sorted(counts.items()) for x in (lang, int(min(1.0, per_language / n) * (1 << 30)))])
-    spot = F.pmod(F.xxhash64(F.col("doc_id").cast("string"), F.lit("language sample")), F.lit(1 << 30))
-    rows = usable.where(spot < share[F.col("lang")]).select(F.col("doc_id").cast("string").alias("doc_id"), "text", "lang").toPandas().sort_values(["doc_id", "lang", "text"])
+    # by id and text, as ids may be null or repeat; equal rows, which hash alike, are one
+    spot = F.pmod(F.xxhash64("doc_id", "text", F.lit("language sample")), F.lit(1 << 30))
+    picked = usable.where(spot < share[F.col("lang")]).withColumn("pieces", F.ceil(F.length("text") / PIECE))
+    number = F.filter(F.sequence(F.lit(0).cast("long"), F.col("pieces") - 1), lambda i: F.pmod(F.xxhash64("doc_id", i), F.col("pieces")) < PIECES)
+    rows = picked.where("pieces > 0").select("doc_id", "lang", "text", F.explode(number).alias("piece")).select("doc_id", "lang", "piece", F.substring("text", (F.col("piece") * PIECE + 1).cast("int"), F.lit(PIECE)).alias("text"))
+    rows = rows.distinct().toPandas().sort_values(["doc_id", "piece", "lang", "text"])
     return train(rows["text"].tolist(), rows["lang"].tolist())
 
 
-def predict(docs: DataFrame, model: Model, keep: list[str]) -> DataFrame:
-    """Columns ``keep`` with lang_pred and score, one row for each of ``docs``."""
-    spark = docs.sparkSession
-    held = spark.sparkContext.broadcast(model)
-    docs = docs.select(*keep, F.col("text").alias("__text"))
-    schema = ", ".join(f"`{c}` {t}" for c, t in docs.dtypes[:-1]) + ", lang_pred string, score double"
+def predict(docs: DataFrame, model: Model, keep: list[str], lang: str = "lang_pred", score: str = "score") -> DataFrame:
+    """Columns ``keep`` with the columns ``lang`` and ``score``, one row for each of
+    ``docs``; kept columns of these names are replaced."""
+    named = [c for c in keep if c not in (lang, score)]
+    found = judged(docs.select(*[F.col(f"`{c}`").alias(f"kept_{i}") for i, c in enumerate(named)], F.col("text").alias("judged_text")), model)
+    return found.select(*[F.col(f"kept_{i}").alias(c) for i, c in enumerate(named)], F.col("judged_lang").alias(lang), F.col("judged_score").alias(score))
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            langs, scores = held.value.documents(list(pdf["__text"]))
-            yield pdf[keep].assign(lang_pred=langs, score=scores)
 
-    return docs.mapInPandas(run, schema)
+def judged(rows: DataFrame, model: Model) -> DataFrame:
+    """``rows`` without judged_text, with judged_lang and judged_score.  Columns pass
+    through as Arrow arrays, so nulls and types stay as they are."""
+    held = rows.sparkSession.sparkContext.broadcast(model)
+    names = [c for c in rows.columns if c != "judged_text"]
+    schema = StructType([f for f in rows.schema.fields if f.name != "judged_text"] + [StructField("judged_lang", StringType()), StructField("judged_score", DoubleType())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = held.value
+        for batch in batches:
+            for at in range(0, batch.num_rows, ROWS_AT_ONCE):
+                part = batch.slice(at, ROWS_AT_ONCE)
+                langs, scores = own.documents(part.column("judged_text").to_pylist())
+                columns = [part.column(c) for c in names] + [pa.array(langs, pa.string()), pa.array(scores, pa.float64())]
+                yield pa.RecordBatch.from_arrays(columns, [*names, "judged_lang", "judged_score"])
+
+    return rows.mapInArrow(run, schema)
 
 
 def label_words(docs: DataFrame, model: Model) -> DataFrame:

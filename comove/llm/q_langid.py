@@ -19,5 +19,6 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     holds half of its words, goes."""
     model = langid.fit(docs, F.lit(True))
     names = docs.columns
-    found = langid.predict(docs, model, names)
-    return found.where("lang_pred <> 'und' and score >= 0.5").select(*names)
+    lang, score = (next(f"{c}_{i}" for i in range(len(names) + 1) if f"{c}_{i}" not in names) for c in ("judged", "share"))
+    found = langid.predict(docs, model, names, lang, score)
+    return found.where((F.col(lang) != "und") & (F.col(score) >= 0.5)).select(*names)
