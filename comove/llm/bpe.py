@@ -28,11 +28,14 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from comove.llm.common import held
+
 #: Lexicon: words kept, and expected documents read to find the frequent ones.
 LEXICON_WORDS = 200_000
 LEXICON_DOCS = 20_000
-#: Words that a worker remembers before it starts anew.
-MEMO_WORDS = 500_000
+#: Bytes of chunks, ids and their places that a worker remembers before it starts anew,
+#: and distinct words that a task counts before it sends them on.
+MEMO_BYTES, COUNTED_WORDS = 40 << 20, 200_000
 
 #: The byte-level pre-tokenizer's pattern; its white space is
 #: Unicode's White_Space, which differs from Python's at U+001C to U+001F.
@@ -297,6 +300,7 @@ class Codec:
         self.lexicon = Transducer(name)
         os.unlink(name)  # the mapping outlives the name, nothing stays behind
         self.memo: dict[str, bytes] = {}
+        self.memo_bytes = 0
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids of each text.  Chunks met before come from memory; the words of new
@@ -307,8 +311,9 @@ class Codec:
             new.update(chunks)
         memo = self.memo
         fresh = [c for c in new if c not in memo]
-        if len(memo) + len(fresh) > MEMO_WORDS:
+        if self.memo_bytes > MEMO_BYTES:
             memo.clear()
+            self.memo_bytes = 0
             fresh = list(new)
         self._learn(fresh)
         get = memo.__getitem__
@@ -329,23 +334,17 @@ class Codec:
         for w, ids in zip(listed, self.lexicon.lookup([w.encode() for w in listed])):
             known[w] = ids if ids is not None else np.array(self.merger.merge(w), "<u4").tobytes()
         for c, ws in zip(chunks, words):
-            self.memo[c] = known[ws[0]] if len(ws) == 1 else b"".join([known[w] for w in ws])
+            self.memo[c] = ids = known[ws[0]] if len(ws) == 1 else b"".join([known[w] for w in ws])
+            self.memo_bytes += 190 + len(c) + len(ids)  # objects and their place in the table
 
     def decode(self, ids: bytes) -> str:
         of = self.merger.bytes_of
         return b"".join(map(of.__getitem__, np.frombuffer(ids, "<u4").tolist())).decode("utf-8", "replace")
 
 
-_codecs: dict[tuple[str, int], Codec] = {}
-
-
-def codec(path: str, broadcast) -> Codec:
-    """One codec for each worker process, vocabulary and lexicon."""
-    key = (path, broadcast.id if hasattr(broadcast, "id") else id(broadcast))
-    if key not in _codecs:
-        _codecs.clear()
-        _codecs[key] = Codec(path, broadcast.value)
-    return _codecs[key]
+def codec(path: str, broadcast, print_of: str) -> Codec:
+    """One codec for each worker process, vocabulary and lexicon (by its digest)."""
+    return held(("codec", path, print_of), lambda: Codec(path, broadcast.value))
 
 
 def frequent_words(docs: DataFrame, path: str, words: int = LEXICON_WORDS, sample_docs: int = LEXICON_DOCS) -> DataFrame:
@@ -365,7 +364,7 @@ def frequent_words(docs: DataFrame, path: str, words: int = LEXICON_WORDS, sampl
         for pdf in batches:
             for t in pdf["text"]:
                 seen.update(merger.pieces(t))
-            if len(seen) > MEMO_WORDS:
+            if len(seen) > COUNTED_WORDS:
                 yield pd.DataFrame({"word": list(seen), "n": list(seen.values())})
                 seen.clear()
         yield pd.DataFrame({"word": list(seen), "n": list(seen.values())}, columns=["word", "n"]).astype({"word": object, "n": "int64"})
@@ -390,12 +389,13 @@ def encode_documents(docs: DataFrame, path: str | None = None, id_col: str = "do
     path = path or vocabulary_path()
     spark = docs.sparkSession
     docs = docs.select(F.col(id_col).alias("doc_id"), "text")
-    blob = spark.sparkContext.broadcast(compile_lexicon(spark, docs, path, **bounds))
+    lexicon = compile_lexicon(spark, docs, path, **bounds)
+    blob, print_of = spark.sparkContext.broadcast(lexicon), hashlib.sha256(lexicon).hexdigest()
     kind = dict(docs.dtypes)["doc_id"]
     schema = f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids binary, decoded string" * with_ids
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        own = codec(path, blob)
+        own = codec(path, blob, print_of)
         for pdf in batches:
             for at in range(0, len(pdf), 256):
                 part = pdf.iloc[at : at + 256]
