@@ -12,7 +12,10 @@ files where a common file system exists, and both forms are read alike.
 
 Cases: null html is an empty payload; null urls are written as an empty target;
 control characters in urls are percent-encoded; rows that repeat a page_id get a
-record each; of rows that repeat the response's page_id all are responses.
+record each; of rows that repeat the response's page_id all are responses; a null
+page_id is written as a record without a page number and read back as null, is the
+smallest of all ids, and among rows of equal payload is a response only if all are
+null; empty tables give no archive; other columns play no part.
 """
 
 from __future__ import annotations
@@ -24,6 +27,7 @@ import struct
 from collections.abc import Iterator
 
 import pandas as pd
+import pyarrow as pa
 import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
@@ -48,17 +52,21 @@ def safe(url: str | None) -> str:
     return "".join(c if c > " " and c != "\x7f" else "".join(f"%{b:02X}" for b in c.encode()) for c in url or "")
 
 
-def record(page_id: int, url: str | None, payload: bytes, digest: str, refers_to: int | None) -> bytes:
+def page_name(page_id: int | None) -> str:
+    return f"<urn:page:{'' if page_id is None else page_id}>"
+
+
+def record(page_id: int | None, url: str | None, payload: bytes, digest: str, refers_to: int | None) -> bytes:
     """One WARC/1.1 record; a revisit has the payload's digest and size only."""
     http = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: %d\r\n\r\n" % len(payload)
     block = http if refers_to is not None else http + payload
     kind = "response" if refers_to is None else "revisit"
     head = [
-        "WARC/1.1", f"WARC-Type: {kind}", f"WARC-Record-ID: <urn:page:{page_id}>", f"WARC-Date: {DATE}", f"WARC-Target-URI: {safe(url)}",
+        "WARC/1.1", f"WARC-Type: {kind}", f"WARC-Record-ID: {page_name(page_id)}", f"WARC-Date: {DATE}", f"WARC-Target-URI: {safe(url)}",
         f"WARC-Payload-Digest: sha1:{digest}", "Content-Type: application/http; msgtype=response",
     ]
     if refers_to is not None:
-        head += [f"WARC-Refers-To: <urn:page:{refers_to}>", "WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"]
+        head += [f"WARC-Refers-To: {page_name(refers_to)}", "WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"]
     head.append(f"Content-Length: {len(block)}")
     return "\r\n".join(head).encode() + b"\r\n\r\n" + block + b"\r\n\r\n"
 
@@ -70,7 +78,7 @@ def parse(raw: bytes) -> dict:
     block = rest[: int(fields["Content-Length"])]
     http, _, payload = block.partition(b"\r\n\r\n")
     size = int(http.rsplit(b"Content-Length: ", 1)[1])
-    number = lambda s: int(s.removeprefix("<urn:page:").removesuffix(">"))
+    number = lambda s: int(n) if (n := s.removeprefix("<urn:page:").removesuffix(">")) else None
     kind = fields["WARC-Type"]
     if kind == "response":
         digest = base32_sha1(payload)
@@ -139,34 +147,36 @@ def marked(pages: DataFrame, least: int = 0) -> DataFrame:
     body = F.col("html").cast("binary")
     prints = rows.where(F.octet_length("html") >= least).select("page_id", F.sha1(body).alias("digest"), F.octet_length("html").alias("bytes"))
     groups = prints.groupBy("digest", "bytes").agg(F.max("page_id").alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
-    again = prints.join(groups, ["digest", "bytes"]).where("page_id <> first").select(F.col("page_id").alias("again"), "digest", "first").distinct()
-    return rows.withColumn("digest", F.sha1(body)).join(again.withColumnRenamed("digest", "again_digest"), (F.col("page_id") == F.col("again")) & (F.col("digest") == F.col("again_digest")), "left").select("page_id", "url", "html", F.col("first").alias("refers_to"))
+    again = prints.join(groups, ["digest", "bytes"]).where("first is not null and not page_id <=> first").select(F.col("page_id").alias("again"), "digest", "first").distinct()
+    return rows.withColumn("digest", F.sha1(body)).join(again.withColumnRenamed("digest", "again_digest"), F.col("page_id").eqNullSafe(F.col("again")) & (F.col("digest") == F.col("again_digest")), "left").select("page_id", "url", "html", F.col("first").alias("refers_to"))
 
 
 def write(pages: DataFrame, least: int = 0, archive_bytes: int = ARCHIVE_BYTES) -> DataFrame:
     """Write every page; returns the table of archives (name, records, content)."""
     rows = marked(pages, least)
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         task, number = TaskContext.get().partitionId(), 0
         held: list[bytes] = []
         size = 0
 
-        def closed() -> pd.DataFrame:
-            return pd.DataFrame({"name": [f"pages-{task:06d}-{number:06d}.warc.zst"], "records": [len(held)], "content": [pack(held)]})
-
-        for pdf in batches:
-            for page_id, url, html, refers in zip(pdf["page_id"], pdf["url"], pdf["html"], pdf["refers_to"]):
-                payload = html.encode()
-                held.append(record(int(page_id), url, payload, base32_sha1(payload), None if pd.isna(refers) else int(refers)))
-                size += len(held[-1])
-                if size >= archive_bytes:
-                    yield closed()
-                    held, size, number = [], 0, number + 1
+        def closed() -> pa.RecordBatch:
+            return pa.RecordBatch.from_pydict({"name": [f"pages-{task:06d}-{number:06d}.warc.zst"], "records": [len(held)], "content": [pack(held)]}, pa.schema([("name", pa.string()), ("records", pa.int64()), ("content", pa.binary())]))
+
+        for batch in batches:
+            for at in range(0, batch.num_rows, 500):
+                part = batch.slice(at, 500).to_pydict()
+                for page_id, url, html, refers in zip(part["page_id"], part["url"], part["html"], part["refers_to"]):
+                    payload = html.encode()
+                    held.append(record(page_id, url, payload, base32_sha1(payload), refers))
+                    size += len(held[-1])
+                    if size >= archive_bytes:
+                        yield closed()
+                        held, size, number = [], 0, number + 1
         if held:
             yield closed()
 
-    return cut(rows.mapInPandas(run, "name string, records long, content binary"), "archives")
+    return cut(rows.mapInArrow(run, "name string, records long, content binary"), "archives")
 
 
 def read(archives: DataFrame, payloads: bool = False) -> DataFrame:
@@ -178,9 +188,8 @@ def read(archives: DataFrame, payloads: bool = False) -> DataFrame:
         for pdf in batches:
             for content in pdf["content"]:
                 got = [parse(r) for r in unpack(content)]
-                out = pd.DataFrame({c: [g[c] for g in got] for c in names if c != "refers_to"})
-                out["refers_to"] = pd.array([g["refers_to"] for g in got], "Int64")
-                yield out[names]
+                out = {c: [g[c] for g in got] for c in names}
+                yield pd.DataFrame({c: pd.array(v, "Int64") if c in ("page_id", "refers_to") else v for c, v in out.items()})
 
     return archives.select("content").mapInPandas(run, "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long" + ", url string, payload binary" * payloads)
 
