@@ -9,12 +9,15 @@ training order; no shuffle of the order itself is ever computed.
 
 A shard holds ``SHARD`` consecutive slots as records of one fixed stride, so slot
 s lies in shard s // SHARD at byte (s % SHARD) * stride, and a reader resumes at
-any slot by opening one shard.  Shards are rows (shard, records, body) in the
-shared folder, the body compressed; ``export`` writes them as flat files.
+any slot by opening one shard.  Executors share no file system but Spark's, so a
+shard is a row (shard, records, body) of a table in the shared folder whose body
+is the flat fixed-stride bytes; ``records`` reads the shards from a slot on and no
+others.  ``export`` writes the same bytes as files where a common folder exists.
 
 Cases: null text is empty and consists of the end token; a null id keeps its
 sequences, whose records are marked and read back with a null id; an empty table
-gives no shard; repeated rows are sequences of their own.
+gives no shard; repeated rows are sequences of their own; a very long text is as
+many sequences as it takes; other columns play no part.
 """
 
 from __future__ import annotations
@@ -26,6 +29,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
@@ -137,11 +141,11 @@ def materialise(docs: DataFrame, key: int = KEY, path: str | None = None) -> Dat
     placed = placed.repartitionByRange(n, "shard").sortWithinPartitions("slot")
 
     def write(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        squeeze, loosen = zstandard.ZstdCompressor(level=3), zstandard.ZstdDecompressor()
+        loosen = zstandard.ZstdDecompressor()
         block, filled, shard = np.zeros(SHARD, RECORD), 0, -1
 
         def closed() -> pd.DataFrame:
-            return pd.DataFrame({"shard": [shard], "records": [filled], "body": [squeeze.compress(block[:filled].tobytes())]})
+            return pd.DataFrame({"shard": [shard], "records": [filled], "body": [block[:filled].tobytes()]})
 
         for pdf in batches:
             for slot, doc_id, known, seq_no, body in zip(pdf["slot"], pdf["doc_id"], pdf["known"], pdf["seq_no"], pdf["body"]):
@@ -166,19 +170,19 @@ def materialise(docs: DataFrame, key: int = KEY, path: str | None = None) -> Dat
 def records(shards: DataFrame, first_slot: int = 0) -> DataFrame:
     """slot, shard, offset, doc_id, seq_no, n_tokens, ids_crc32 from a slot on."""
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        loosen = zstandard.ZstdDecompressor()
-        for pdf in batches:
-            for shard, body in zip(pdf["shard"], pdf["body"]):
-                got = np.frombuffer(loosen.decompress(body), RECORD)
-                at = np.arange(max(0, first_slot - shard * SHARD), len(got))
-                some = got[at]
-                yield pd.DataFrame({
-                    "slot": shard * SHARD + at, "shard": shard, "offset": at * STRIDE, "doc_id": pd.arrays.IntegerArray(some["doc_id"].astype(np.int64), some["known"] == 0), "seq_no": some["number"], "n_tokens": some["tokens"],
-                    "ids_crc32": [zlib.crc32(i[:n].tobytes()) for i, n in zip(some["ids"], some["tokens"])],
-                })
+    schema = pa.schema([("slot", pa.int64()), ("shard", pa.int64()), ("offset", pa.int64()), ("doc_id", pa.int64()), ("seq_no", pa.int32()), ("n_tokens", pa.int32()), ("ids_crc32", pa.int64())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for shard, body in zip(batch.column("shard").to_pylist(), batch.column("body")):
+                skip = max(0, first_slot - shard * SHARD)
+                some = np.frombuffer(body.as_buffer(), RECORD)[skip:]
+                at = np.arange(skip, skip + len(some))
+                crcs = [zlib.crc32(i[:n].tobytes()) for i, n in zip(some["ids"], some["tokens"])]
+                columns = [shard * SHARD + at, np.full(len(at), shard), at * STRIDE, pa.array(some["doc_id"].astype(np.int64), mask=some["known"] == 0), some["number"].astype(np.int32), some["tokens"].astype(np.int32), crcs]
+                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, schema)], schema=schema)
 
-    return shards.where(F.col("shard") >= first_slot // SHARD).select("shard", "body").mapInPandas(run, "slot long, shard long, offset long, doc_id long, seq_no int, n_tokens int, ids_crc32 long")
+    return shards.where(F.col("shard") >= first_slot // SHARD).select("shard", "body").mapInArrow(run, "slot long, shard long, offset long, doc_id long, seq_no int, n_tokens int, ids_crc32 long")
 
 
 def export(shards: DataFrame, folder: str) -> None:
@@ -189,7 +193,7 @@ def export(shards: DataFrame, folder: str) -> None:
         for r in rows:
             part = f"{folder}/.{r['shard']}.{TaskContext.get().taskAttemptId()}"
             with open(part, "wb") as f:
-                f.write(zstandard.ZstdDecompressor().decompress(r["body"]))
+                f.write(r["body"])
             os.replace(part, f"{folder}/shard-{r['shard']:08d}.bin")
 
     shards.foreachPartition(put)
