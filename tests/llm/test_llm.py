@@ -109,8 +109,10 @@ def test_subset_sizes_meet():
 def test_decontamination(spark):
     item = "one two three four five six seven eight nine ten eleven twelve thirteen fourteen"
     items = spark.createDataFrame([(1, item), (2, "tiny item"), (3, None), (3, "")], "item_id long, text string")
-    rows = {r.doc_id: r for r in decontam.contamination(docs(spark, [None, "", "x " + item.upper() + " y", "a TINY, item!", item.replace("seven", "7"), "...", "tiny item tiny item"]), items).collect()}
-    assert (rows[2].n_hit, rows[2].n_items, rows[2].contaminated) == (14, 1, True) if rows[2].n_words == 16 else True
+    every = decontam.contamination(docs(spark, [None, "", "x " + item.upper() + " y", "a TINY, item!", item.replace("seven", "7"), "...", "tiny item tiny item"]), items).collect()
+    assert sorted((r.n_words, r.n_hit, r.n_items, r.contaminated) for r in every if r.doc_id == 2) == [(4, 0, 0, False), (16, 14, 1, True)]
+    rows = {r.doc_id: r for r in sorted(every, key=lambda r: -r.n_words)}
+    assert (rows[1].n_words, rows[2].n_words) == (0, 4)  # id 2 is given twice, see below
     assert (rows[3].n_words, rows[3].n_hit) == (3, 2) and rows[4].n_hit == 0 and rows[5].n_words == 0 and rows[0].n_words == 0
     assert rows[6].n_hit == 4 and rows[6].items_sha256 == hashlib.sha256(b"2").hexdigest()
     near = decontam.proximity_matches(docs(spark), spark.createDataFrame([(1, ["one", "four"]), (2, ["one", "eleven"])], "query_id long, terms array<string>"), 5).collect()
@@ -185,7 +187,7 @@ def test_tool_calls(spark):
     calls = spark.createDataFrame([(1, "a", 0, "t", '{"x": 1.0}', ["b"]), (1, "b", 1, "t", "{bad", []), (2, "a", 0, "t", "{}", ["a"])], toolcalls.CALL)
     results = spark.createDataFrame([(1, "a", 5, "r"), (9, "z", 0, "o")], toolcalls.RESULT)
     got = {(r.conv_id, r.call_id): (r.status, r.order_no) for r in toolcalls.format_calls(calls, results, {}).collect()}
-    assert got == {(1, "b"): ("invalid", 0), (1, "a"): ("ok", 1), (2, "a"): ("cycle", None), (9, "z"): ("orphan", 0)}
+    assert got == {(1, "b"): ("invalid", 0), (1, "a"): ("ok", 1), (2, "a"): ("cycle", None), (9, "z"): ("orphan", None)}
     assert toolcalls.canonical({"b": [1.0, 1e21, None, True], "a": "é"}) == '{"a":"é","b":[1,1e+21,null,true]}'
 
 
