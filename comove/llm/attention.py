@@ -5,19 +5,21 @@ from __future__ import annotations
 import numpy as np
 
 WIDTH, HEADS, HIDDEN, WINDOW, OVERLAP = 32, 2, 64, 64, 16
+#: Rows of the input table.
+INPUTS = 4096
 
 
 class Attention:
     """One block: masked attention and a two-layer map, each added to its input.
 
-    Predicts each place's class from the classes before it.  Parameters are one
+    Predicts each place's class from the input rows up to it.  Parameters are one
     flat float32 vector, so that replicas can be averaged.
     """
 
-    def __init__(self, classes: int, flat: np.ndarray | None = None, seed: int = 3):
+    def __init__(self, classes: int, flat: np.ndarray | None = None, seed: int = 3, inputs: int = INPUTS):
         self.classes = classes
         d, h = WIDTH, HIDDEN
-        self.shapes = {"emb": (classes, d), "pos": (WINDOW, d), "q": (d, d), "k": (d, d), "v": (d, d), "o": (d, d), "w1": (d, h), "b1": (h,), "w2": (h, d), "u": (d, classes), "b": (classes,)}
+        self.shapes = {"emb": (inputs, d), "pos": (WINDOW, d), "q": (d, d), "k": (d, d), "v": (d, d), "o": (d, d), "w1": (d, h), "b1": (h,), "w2": (h, d), "u": (d, classes), "b": (classes,)}
         sizes = [int(np.prod(s)) for s in self.shapes.values()]
         self.flat = np.zeros(sum(sizes), np.float32) if flat is None else flat.astype(np.float32).copy()
         self.p: dict[str, np.ndarray] = {}
@@ -118,11 +120,11 @@ class Adam:
         flat -= self.rate * (self.m / (1 - 0.9**self.t)) / (np.sqrt(self.v / (1 - 0.98**self.t)) + 1e-8)
 
 
-def windows(sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def windows(sizes: np.ndarray, overlap: int = OVERLAP) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Windows over texts of these many tokens: text, first place, places that are
     only context.  Each token is scored in exactly one window."""
-    step = WINDOW - OVERLAP
+    step = WINDOW - overlap
     more = np.maximum(0, -(-(sizes - WINDOW) // step))
     text = np.repeat(np.arange(len(sizes)), more + 1)
     number = np.arange(len(text)) - np.repeat(np.cumsum(more + 1) - more - 1, more + 1)
-    return text, number * step, np.where(number > 0, OVERLAP, 0)
+    return text, number * step, np.where(number > 0, overlap, 0)

@@ -192,7 +192,7 @@ def test_tool_calls(spark):
 
 
 def test_attention_gradient_and_windows():
-    m = Attention(12)
+    m = Attention(12, inputs=12)
     rng = np.random.default_rng(0)
     x, y = rng.integers(0, 12, (2, 8)), rng.integers(0, 12, (2, 8))
     v = np.ones((2, 8), bool)
@@ -209,14 +209,64 @@ def test_attention_gradient_and_windows():
         assert seen == Counter(range(n))
 
 
-def test_lm_learns_every_token():
+def test_lm_learns_every_subword_id():
     from comove.llm import lm
 
     sizes = np.array([0, 1, WINDOW, 5 * WINDOW + 7])
-    classes = np.arange(1, sizes.sum() + 1).astype(np.int16)
-    x, y, ok = lm.examples(sizes, classes)
-    assert Counter(y[ok].tolist()) == Counter([*classes.tolist(), *[0] * len(sizes)])
-    assert x.shape[1] == WINDOW == 64 and lm.CLASSES == 256
+    flat, at = [], 1
+    for n in sizes:
+        flat += [lm.END, *range(at, at + n), lm.END]
+        at += n
+    for overlap in (0, None):
+        x, y, ok, text = lm.batches_of(np.array(flat), sizes, overlap)
+        assert Counter(y[ok].tolist()) == Counter([*range(1, at), *[lm.END] * len(sizes)])
+        assert Counter(text[np.nonzero(ok)[0]].tolist()) == Counter(dict(enumerate((sizes + 1).tolist())))
+        assert x.shape[1] == WINDOW == 64 and lm.CLASSES == 256
+
+
+def literal_log10(p, ids, targets):
+    """One place at a time, from the definition."""
+    d, heads = 32, 2
+    x = np.array([p["emb"][i] for i in ids], np.float64) + p["pos"][: len(ids)]
+    at = len(ids) - 1
+    told = np.zeros(d)
+    for h in range(heads):
+        own = slice(h * d // heads, (h + 1) * d // heads)
+        q = (x[at] @ p["q"])[own]
+        raw = [float(q @ (x[j] @ p["k"])[own]) / np.sqrt(d // heads) for j in range(at + 1)]
+        share = np.exp(np.array(raw) - max(raw))
+        share /= share.sum()
+        told[own] = sum(share[j] * (x[j] @ p["v"])[own] for j in range(at + 1))
+    y = x[at] + told @ p["o"]
+    z = y + np.maximum(y @ p["w1"] + p["b1"], 0) @ p["w2"]
+    logits = z @ p["u"] + p["b"]
+    return (logits - logits.max() - np.log(np.exp(logits - logits.max()).sum())) / np.log(10)
+
+
+def test_lm_score_equals_literal_attention(spark):
+    """Every id scored once, by a literal forward pass over its window; probabilities of
+    all ids of the vocabulary sum to one."""
+    from comove.llm import lm
+
+    texts = ["the cat sat on the mat and looked at the dog " * 9, "a dog", None, "unseen words of the house"]
+    frame = docs(spark, texts)
+    fitted = lm.fit(frame)
+    t, model, ids = fitted.tables, Attention(lm.CLASSES, fitted.flat), lm.Subwords(fitted.path)
+    got = [(r.doc_id, r.score) for r in lm.score_with(frame.withColumn("held_out", frame.doc_id < 0), fitted).collect()]
+    want = []
+    for i, text in [*enumerate(texts), (2, "a b c d")]:
+        flat = [lm.END, *(x for w in lm.tokens(text) for x in ids(w)), lm.END]
+        total = 0.0
+        for k in range(1, len(flat)):
+            window = 0 if k <= 64 else -(-(k - 64) // 48)  # the first window that holds the target
+            before = flat[window * 48 : k]
+            logs = literal_log10(model.p, [t.row_of[x] for x in before], None)
+            total += logs[t.class_of[flat[k]]] + t.log_id[flat[k]]
+        want.append((i, total))
+    for (i, a), (j, b) in zip(sorted(got), sorted(want)):
+        assert i == j and abs(a - b) < 1e-3 * abs(b) + 1e-4
+    logs = literal_log10(model.p, [0], None)
+    assert abs((10.0 ** (logs[t.class_of] + t.log_id)).sum() - 1) < 1e-6
 
 
 def test_lm_scores(spark):
