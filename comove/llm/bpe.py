@@ -28,7 +28,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from comove.llm.common import held
+from comove.llm.common import bounded_batches, held
 
 #: Lexicon: words kept, and expected documents read to find the frequent ones.
 LEXICON_WORDS = 200_000
@@ -388,6 +388,7 @@ def encode_documents(docs: DataFrame, path: str | None = None, id_col: str = "do
     """
     path = path or vocabulary_path()
     spark = docs.sparkSession
+    bounded_batches(spark)
     docs = docs.select(F.col(id_col).alias("doc_id"), "text")
     lexicon = compile_lexicon(spark, docs, path, **bounds)
     blob, print_of = spark.sparkContext.broadcast(lexicon), hashlib.sha256(lexicon).hexdigest()

@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from comove.llm.common import parts
+from comove.llm.common import bounded_batches, parts
 
 #: The hash sees this many bytes, so no chunk is shorter.
 SIGHT = 32
@@ -186,6 +186,7 @@ def fingerprint_documents(docs: DataFrame) -> DataFrame:
     Order is by descending doc_id (rows that repeat one: by descending hash of the
     text); null ids stand last.
     """
+    bounded_batches(docs.sparkSession)
     kind = dict(docs.dtypes)["doc_id"]
     rows = successors(docs)
     n = parts(docs.sparkSession)

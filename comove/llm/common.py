@@ -66,3 +66,16 @@ def held(key: Hashable, make: Callable[[], T]) -> T:
         _held.clear()
         _held[key] = make()
     return _held[key]
+
+
+#: Bytes of rows that go to a Python worker at once.
+BATCH_BYTES = 4 << 20
+
+
+def bounded_batches(spark: SparkSession) -> None:
+    """Lower the session's bound on the bytes of an Arrow batch, where it is higher: whole
+    texts are long, and both sides hold several copies of a batch."""
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    now = spark.conf.get(name, str(1 << 30)).lower()
+    if not now.rstrip("b").isdigit() or int(now.rstrip("b")) > BATCH_BYTES:
+        spark.conf.set(name, BATCH_BYTES)

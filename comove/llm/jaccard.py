@@ -32,6 +32,7 @@ from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
+from itertools import islice
 from math import comb
 
 import numpy as np
@@ -39,7 +40,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from comove.llm.common import cut
+from comove.llm.common import bounded_batches, cut
 from comove.llm.components import components
 
 #: Frequent elements: least count, and most that are kept in the broadcast table (16 bytes each).
@@ -185,8 +186,9 @@ def frequent_elements(docs: DataFrame, k: int, rule: Rule) -> tuple[np.ndarray,
     low = np.uint64(int((1.5 * (1 - rule.num / rule.den) + 0.05) * 2**64))
 
     def count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for part in (pdf.iloc[at : at + 2500] for pdf in batches for at in range(0, len(pdf), 2500)):
-            sets = shingle_sets(list(part["text"]), k)
+        texts = (t for pdf in batches for t in pdf["text"])
+        while part := list(islice(texts, 2500)):
+            sets = shingle_sets(part, k)
             ids, n = np.unique(np.concatenate(sets), return_counts=True) if sets else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
             often = (n >= 3) | (mix(ids) < low)
             yield pd.DataFrame({"element": np.append(ids[often].view(np.int64), 0), "n": np.append(n[often], len(ids)), "kind": np.append(np.zeros(int(often.sum()), np.int32), 1).astype(np.int32)})
@@ -402,6 +404,7 @@ def join_classes(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, cou
     ``docs``: doc_id (long), text, and row (a key) if equal ids and texts are not
     to count as one row.  A null id is no smallest id unless there is no other.
     """
+    bounded_batches(docs.sparkSession)
     rule = Rule(num, den)
     docs = docs.select(F.col("row") if "row" in docs.columns else F.xxhash64("doc_id", "text").alias("row"), "doc_id", "text")
     common, counts, scanned = frequent_elements(docs, k, rule)

@@ -25,10 +25,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import DoubleType, StringType, StructField, StructType
+
+from comove.llm.common import bounded_batches
 
 #: Expected labelled documents per language that the model is fitted on.
 SAMPLE_PER_LANGUAGE = 800
@@ -295,28 +295,21 @@ def fit(docs: DataFrame, train_on, per_language: int = SAMPLE_PER_LANGUAGE) -> M
 def predict(docs: DataFrame, model: Model, keep: list[str], lang: str = "lang_pred", score: str = "score") -> DataFrame:
     """Columns ``keep`` with the columns ``lang`` and ``score``, one row for each of
     ``docs``; kept columns of these names are replaced."""
-    named = [c for c in keep if c not in (lang, score)]
-    found = judged(docs.select(*[F.col(f"`{c}`").alias(f"kept_{i}") for i, c in enumerate(named)], F.col("text").alias("judged_text")), model)
-    return found.select(*[F.col(f"kept_{i}").alias(c) for i, c in enumerate(named)], F.col("judged_lang").alias(lang), F.col("judged_score").alias(score))
-
-
-def judged(rows: DataFrame, model: Model) -> DataFrame:
-    """``rows`` without judged_text, with judged_lang and judged_score.  Columns pass
-    through as Arrow arrays, so nulls and types stay as they are."""
-    held = rows.sparkSession.sparkContext.broadcast(model)
-    names = [c for c in rows.columns if c != "judged_text"]
-    schema = StructType([f for f in rows.schema.fields if f.name != "judged_text"] + [StructField("judged_lang", StringType()), StructField("judged_score", DoubleType())])
+    bounded_batches(docs.sparkSession)
+    held = docs.sparkSession.sparkContext.broadcast(model)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    # not deterministic for the planner: so that it runs once, and behind no filter of its result
+    @F.pandas_udf("lang string, score double")
+    def judge(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
         own = held.value
-        for batch in batches:
-            for at in range(0, batch.num_rows, ROWS_AT_ONCE):
-                part = batch.slice(at, ROWS_AT_ONCE)
-                langs, scores = own.documents(part.column("judged_text").to_pylist())
-                columns = [part.column(c) for c in names] + [pa.array(langs, pa.string()), pa.array(scores, pa.float64())]
-                yield pa.RecordBatch.from_arrays(columns, [*names, "judged_lang", "judged_score"])
-
-    return rows.mapInArrow(run, schema)
+        for texts in batches:
+            parts = [own.documents(texts.iloc[at : at + ROWS_AT_ONCE].tolist()) for at in range(0, len(texts), ROWS_AT_ONCE)]
+            yield pd.DataFrame({"lang": [x for langs, _ in parts for x in langs], "score": np.array([x for _, scores in parts for x in scores], float)})
+
+    named = [c for c in keep if c not in (lang, score)]
+    # only texts go to Python, and only results come back
+    found = docs.select(*[F.col(f"`{c}`").alias(f"kept_{i}") for i, c in enumerate(named)], judge.asNondeterministic()("text").alias("judged"))
+    return found.select(*[F.col(f"kept_{i}").alias(c) for i, c in enumerate(named)], F.col("judged.lang").alias(lang), F.col("judged.score").alias(score))
 
 
 def label_words(docs: DataFrame, model: Model) -> DataFrame:

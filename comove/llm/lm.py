@@ -40,7 +40,7 @@ from pyspark.sql import functions as F
 
 from comove.llm.attention import INPUTS, WINDOW, Adam, Attention, windows
 from comove.llm.bpe import vocabulary_path
-from comove.llm.common import cut, held
+from comove.llm.common import bounded_batches, cut, held
 
 #: Classes, and how many frequent ids are classes of their own (besides the end).
 CLASSES, OWN_CLASS = 256, 191
@@ -277,6 +277,7 @@ class Model:
 def fit(docs: DataFrame, path: str | None = None) -> Model:
     """Learn from every text of ``docs``."""
     path = path or vocabulary_path("byte_bpe_50k.tiktoken")
+    bounded_batches(docs.sparkSession)
     docs = docs.select(F.coalesce("text", F.lit("")).alias("text"))
     counts = cut(count_words(docs), "word-counts")
     texts = docs.count()

@@ -36,7 +36,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from comove.llm.bpe import vocabulary_path
-from comove.llm.common import cut, parts
+from comove.llm.common import bounded_batches, cut, parts
 
 LENGTH, SHARD = 512, 4096
 END = 50256
@@ -112,6 +112,7 @@ def tokenised(docs: DataFrame, path: str) -> DataFrame:
 def materialise(docs: DataFrame, key: int = KEY, path: str | None = None) -> DataFrame:
     """Write all shards; returns their table (shard, records, body)."""
     spark = docs.sparkSession
+    bounded_batches(spark)
     path = path or vocabulary_path("byte_bpe_50k.tiktoken")
     rows = tokenised(docs, path)
     # one row a task

@@ -38,7 +38,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from comove.llm.common import cut, parts
+from comove.llm.common import bounded_batches, cut, parts
 
 CALL = "conv_id long, call_id string, turn long, name string, arguments string, after array<string>"
 RESULT = "conv_id long, call_id string, turn long, content string"
@@ -302,6 +302,7 @@ def serialised(rows: DataFrame, schemas: dict[str, dict]) -> DataFrame:
 
 
 def format_calls(calls: DataFrame, results: DataFrame, schemas: dict[str, dict]) -> DataFrame:
+    bounded_batches(calls.sparkSession)
     return serialised(ordered(cut(linked(calls, results), "linked")), schemas)
 
 

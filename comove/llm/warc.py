@@ -33,7 +33,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from comove.llm.common import cut
+from comove.llm.common import bounded_batches, cut
 
 #: Frame number of an embedded dictionary, and the largest dictionary.
 DICTIONARY_FRAME = 0x184D2A5D
@@ -153,6 +153,7 @@ def marked(pages: DataFrame, least: int = 0) -> DataFrame:
 
 def write(pages: DataFrame, least: int = 0, archive_bytes: int = ARCHIVE_BYTES) -> DataFrame:
     """Write every page; returns the table of archives (name, records, content)."""
+    bounded_batches(pages.sparkSession)
     rows = marked(pages, least)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
