@@ -4,11 +4,16 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _fallback: list[str] = []
+#: Edges up to this many (about 50 MB) are joined to components in one task.
+ONE_TASK = 1_000_000
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -34,14 +39,34 @@ def members(obj: str = "obj") -> Column:
     return F.array_join(F.transform(F.array_sort(F.collect_set(obj)), lambda o: o.cast("string")), ",")
 
 
-def components(edges: DataFrame, by: list[str]) -> DataFrame:
+def joined(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+    """The smallest place connected to each of ``n`` places by the pairs (i, j)."""
+    low = np.arange(n)
+    while len(i):
+        a, b = low[i], low[j]
+        apart = a != b
+        if not apart.any():
+            break
+        i, j, a, b = i[apart], j[apart], a[apart], b[apart]
+        least = np.minimum(a, b)
+        np.minimum.at(low, a, least)
+        np.minimum.at(low, b, least)
+        while (low[low] != low).any():
+            low = low[low]
+    return low
+
+
+def components(edges: DataFrame, by: list[str], one_task: int | None = None) -> DataFrame:
     """``by`` columns, node, label: the smallest node connected to each node of
     ``edges`` (``by``, a, b; long), within equal ``by`` values.
 
-    Alternates two star operations until nothing changes; rounds grow with the
+    Few edges (``one_task`` at most) are joined as arrays in one task.  Otherwise two
+    star operations alternate until nothing changes; rounds grow with the
     logarithm of the longest chain.
     """
     now = cut(edges.where("a <> b").select(*by, F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
+    if now.count() <= (ONE_TASK if one_task is None else one_task):
+        return _components_at_once(now, by)
     mark = None
     while True:
         both = now.unionByName(now.select(*by, F.col("v").alias("u"), F.col("u").alias("v")))
@@ -49,9 +74,28 @@ def components(edges: DataFrame, by: list[str]) -> DataFrame:
         large = both.where("v > u").join(low, [*by, "u"]).select(*by, F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
         low = large.groupBy(*by, "u").agg(F.min("v").alias("m"))
         tied = large.join(low, [*by, "u"])
-        now = cut(tied.where("v <> m").select(*by, F.col("v").alias("u"), F.col("m").alias("v")).unionByName(low.select(*by, "u", F.col("m").alias("v"))).where("u <> v").distinct(), "edges")
+        small = tied.where("v <> m").select(*by, F.col("v").alias("u"), F.col("m").alias("v"))
+        now = cut(small.unionByName(low.select(*by, "u", F.col("m").alias("v"))).where("u <> v").distinct(), "edges")
         state = now.agg(F.count(F.lit(1)), F.sum(F.xxhash64(*by, "u", "v").cast("decimal(38,0)"))).first()
         if state == mark:
             break
         mark = state
-    return now.select(*by, F.col("u").alias("node"), F.col("v").alias("label")).unionByName(now.select(*by, F.col("v").alias("node"), F.col("v").alias("label")).distinct())
+    heads = now.select(*by, F.col("v").alias("node"), F.col("v").alias("label")).distinct()
+    return now.select(*by, F.col("u").alias("node"), F.col("v").alias("label")).unionByName(heads)
+
+
+def _components_at_once(edges: DataFrame, by: list[str]) -> DataFrame:
+    kinds = dict(edges.dtypes)
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        every = [pdf for pdf in batches if len(pdf)]
+        if not every:
+            return
+        rows = pd.concat(every, ignore_index=True)
+        ends = pd.concat([rows[[*by, c]].rename(columns={c: "node"}) for c in "uv"], ignore_index=True)
+        code = ends.groupby([*by, "node"], sort=True).ngroup().to_numpy()  # ascending by node within ``by``
+        nodes = ends.drop_duplicates().sort_values([*by, "node"], ignore_index=True)
+        low = joined(len(nodes), code[: len(rows)], code[len(rows) :])
+        yield nodes.assign(label=nodes["node"].to_numpy()[low])
+
+    return edges.coalesce(1).mapInPandas(run, ", ".join([*(f"{c} {kinds[c]}" for c in by), "node long", "label long"]))

@@ -1,13 +1,23 @@
 """Micro-groups ("buddies"): tight sets that are kept from snapshot to snapshot, and
-clustering by them.
+clustering and discovery by them.
 
 A buddy has members, their centroid and a radius.  At a new snapshot its centroid
 moves by the members' mean shift, members beyond the cap leave, farthest first,
 and buddies whose centre distance plus radii is at most twice the cap unite, the
 nearest first, from sizes, centres and radii alone.  Buddies decide only what
-clustering costs: a buddy with enough members within half of eps is one core
-unit, buddies farther apart than eps plus radii are skipped whole, and one near
-pair of objects unites two such units.
+clustering and intersection cost, never their result, so any partition of objects
+will do: an epoch's objects are dealt by where they first stand, in cells and
+parts of bounded size, and each part is tracked in a task of its own.
+
+Clustering by buddies is relational: a buddy with enough members within half of eps
+is one core unit, buddies farther apart than eps plus radii are skipped whole,
+and one near pair of objects unites two such units.
+
+Discovery by buddies runs on tokens: while a buddy stays unchanged and its members
+share their cluster, they are one token with a size; objects stand for themselves
+where their buddy changes.  Paths of tokens and of objects have the same keys, so
+an intersection adds sizes, and members are looked up in the one copy of the
+index when a companion is reported.
 """
 
 from __future__ import annotations
@@ -18,9 +28,14 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from comove.operators.density import find, grid_pairs
-from comove.operators.families import near_families
+from comove.operators import candidates as cand
+from comove.operators.base import components, cut
+from comove.operators.density import grid_pairs, pairs_grid
+
+#: Snapshots of an epoch, and most objects that are tracked in one task.
+EPOCH, GROUP = 64, 4096
 
 
 @dataclass
@@ -122,125 +137,70 @@ def merge(b: Buddies, cap: float, strict: bool = False) -> list[list[int]]:
 
 
 def step(b: Buddies, before: dict, at: dict, cap: float, snap: int, strict: bool = False, away: dict[int, int] | None = None, max_away: int = 0) -> Buddies:
-    """Buddies of the next snapshot.  With ``max_away``, a member beyond the cap, or
-    absent, waits for that many snapshots before it leaves; lemmas then read the
-    members that are present and near (``away`` holds the counters)."""
+    """Buddies of the next snapshot.
+
+    With ``max_away``, a member that is beyond the cap or absent stays in its buddy
+    until it has been away for more than that many snapshots in all since it joined;
+    ``away`` holds these totals.  Centre and radius are those of the members that
+    are present and near.
+    """
     moved = update_centers(b, before, at)
     groups: list[list[int]] = []
+    waiting: dict[int, list[int]] = {}  # absent or far members by the first near one
     for i, g in enumerate(b.members):
         here = [o for o in g if o in at]
         if not here:
             continue
         parts = split(here, moved[i] if len(here) == len(g) else np.mean([at[o] for o in here], axis=0), at, cap)
-        if max_away and away is not None:
-            kept = list(parts[0])
-            for p in parts[1:]:
-                away[p[0]] = away.get(p[0], 0) + 1
-                if away[p[0]] > max_away:
-                    away.pop(p[0])
-                    groups.append(p)
-                else:
-                    kept += p
-            for o in parts[0]:
-                away.pop(o, None)
-            groups.append(kept)
-        else:
-            groups += parts
-    known = {o for g in groups for o in g}
+        out = [p[0] for p in parts[1:]] + [o for o in g if o not in at]
+        groups.append(parts[0])
+        if not max_away or away is None:
+            groups += parts[1:]
+            continue
+        for o in out:
+            away[o] = away.get(o, 0) + 1
+            if away[o] <= max_away:
+                waiting.setdefault(parts[0][0], []).append(o)
+            else:
+                away.pop(o)
+                if o in at:
+                    groups.append([o])
+    held = {o for w in waiting.values() for o in w}
+    known = {o for g in groups for o in g} | held
     groups += [[o] for o in at if o not in known]
-    out = _describe(merge(_describe(groups, at), cap, strict), at)
+    if not waiting:
+        out = _describe(merge(_describe(groups, at), cap, strict), at)
+    else:
+        # buddies that wait for someone are kept as they are; the others may unite
+        kept = [g for g in groups if g[0] in waiting]
+        free = merge(_describe([g for g in groups if g[0] not in waiting], at), cap, strict) if len(kept) < len(groups) else []
+        out = _describe(free + kept, at)
+        first = {g[0]: k for k, g in enumerate(out.members)}
+        for g in kept:
+            k = first[min(g)]
+            out.members[k] = sorted(out.members[k] + waiting[g[0]])
     old = {tuple(g): s for g, s in zip(b.members, b.since)}
     out.since = [old.get(tuple(g), snap) for g in out.members]
     return out
 
 
-def dense(b: Buddies, eps: float, min_pts: int, rule: str = "tight") -> np.ndarray:
-    """Whether all members are core and connected: radius at most eps / 2 and at least
-    ``min_pts`` members (``paper``: more than one above that)."""
-    size = np.array([len(m) for m in b.members])
-    return (b.radius <= eps / 2) & (size >= min_pts if rule == "tight" else size > min_pts + 1)
+STATE = "snap int, obj long, x long, y long, bid long, size int, near boolean, radius double, cx double, cy double, since int, epoch int"
 
 
-def cluster(b: Buddies, at: dict, eps: float, min_pts: int, rule: str = "tight") -> tuple[dict[int, int], dict[str, int]]:
-    """Label of every clustered object, and what was tested: object pairs in all,
-    pairs looked at, buddy pairs in all, buddy pairs not skipped."""
-    n = len(b.members)
-    solid = dense(b, eps, min_pts, rule)
-    points = [np.array([at[o] for o in m], float) for m in b.members]
-    reach = eps + 2 * (float(b.radius.max()) if n else 0)
-    i, j = grid_pairs(b.center[:, 0], b.center[:, 1], max(reach, 1)) if n > 1 else (np.zeros(0, int), np.zeros(0, int))
-    if len(i):
-        d = np.sqrt(((b.center[i] - b.center[j]) ** 2).sum(1))
-        near = d - b.radius[i] - b.radius[j] <= eps + 1e-9
-        i, j = i[near], j[near]
-    total = sum(map(len, b.members))
-    cost = {"object_pairs": total * (total - 1) // 2, "tested": 0, "buddy_pairs": n * (n - 1) // 2, "near_buddy_pairs": len(i)}
-    order = [o for m in b.members for o in m]
-    begin = np.cumsum([0, *map(len, b.members)])
-    count = np.ones(total, np.int64)
-    pairs: list[tuple[int, int]] = []
-    solid_links: list[tuple[int, int]] = []
-    for k in range(n):
-        if not solid[k] and len(points[k]) > 1:
-            p, q = np.triu_indices(len(points[k]), 1)
-            cost["tested"] += len(p)
-            close = ((points[k][p] - points[k][q]) ** 2).sum(1) <= eps * eps
-            for x, y in zip((begin[k] + p[close]).tolist(), (begin[k] + q[close]).tolist()):
-                count[x] += 1
-                count[y] += 1
-                pairs.append((x, y))
-    for p, q in zip(i.tolist(), j.tolist()):
-        if solid[p] and solid[q]:  # the first near pair decides; rows are looked at one by one
-            for r in range(len(points[p])):
-                cost["tested"] += len(points[q])
-                if (((points[q] - points[p][r]) ** 2).sum(1) <= eps * eps).any():
-                    solid_links.append((begin[p], begin[q]))
-                    break
-            continue
-        cost["tested"] += len(points[p]) * len(points[q])
-        close = ((points[p][:, None] - points[q][None]) ** 2).sum(2) <= eps * eps
-        for x, y in zip(*(v.tolist() for v in np.nonzero(close))):
-            x, y = begin[p] + x, begin[q] + y
-            count[x] += 1
-            count[y] += 1
-            pairs.append((x, y))
-    core = (count >= min_pts) | np.repeat(solid, np.diff(begin))
-    parent = np.arange(total)
-
-    def unite(x: int, y: int) -> None:
-        x, y = find(parent, x), find(parent, y)
-        parent[max(x, y)] = min(x, y)
-
-    for k in np.flatnonzero(solid).tolist():
-        for x in range(begin[k] + 1, begin[k + 1]):
-            unite(begin[k], x)
-    for x, y in solid_links:
-        unite(x, y)
-    for x, y in pairs:
-        if core[x] and core[y]:
-            unite(x, y)
-    low: dict[int, int] = {}
-    for x in np.flatnonzero(core).tolist():
-        r = find(parent, x)
-        low[r] = min(low.get(r, order[x]), order[x])
-    label = {order[x]: low[find(parent, x)] for x in np.flatnonzero(core).tolist()}
-    for x, y in pairs:
-        for a, c in ((x, y), (y, x)):
-            if core[a] and not core[c]:
-                own = low[find(parent, a)]
-                label[order[c]] = min(label.get(order[c], own), own)
-    return label, cost
-
-
-STATE = "snap int, obj long, bid long, size int, radius double, cx double, cy double, since int, cid long, epoch int, family long, object_pairs long, tested long, buddy_pairs long, near_buddy_pairs long"
-
-
-def track(pos: DataFrame, eps: int, min_pts: int, cap: float | None = None, epoch: int | None = None, rule: str = "tight", strict: bool = False, max_away: int = 0) -> DataFrame:
-    """One row for each object and snapshot: its buddy, the buddy's state and the
-    object's cluster (null: noise), with the family's costs.
-
-    Families of an epoch run in parallel; each starts its buddies anew.
-    """
+def dealt(pos: DataFrame, cap: float, epoch: int = EPOCH, group: int = GROUP) -> DataFrame:
+    """pos with epoch, gx, gy, part: the task that tracks each object in an epoch."""
+    side = 16 * max(1.0, cap)
+    pos = pos.select("snap", "obj", "x", "y", F.floor(F.col("snap") / epoch).cast("int").alias("epoch"))
+    first = pos.groupBy("epoch", "obj").agg(F.min_by(F.struct("x", "y"), "snap").alias("p"))
+    first = first.select("epoch", "obj", F.floor(F.col("p.x") / side).alias("gx"), F.floor(F.col("p.y") / side).alias("gy"))
+    many = first.groupBy("epoch", "gx", "gy").agg(F.ceil(F.count(F.lit(1)) / group).alias("parts"))
+    first = first.join(many, ["epoch", "gx", "gy"]).withColumn("part", F.pmod(F.xxhash64("obj"), F.col("parts"))).drop("parts")
+    return pos.join(first, ["epoch", "obj"])
+
+
+def track(pos: DataFrame, eps: int, cap: float | None = None, epoch: int = EPOCH, strict: bool = False, max_away: int = 0, group: int = GROUP) -> DataFrame:
+    """One row for each object and snapshot: its buddy (the smallest member that is
+    present), the buddy's state, and whether the object is near its centre."""
     cap = eps / 2 if cap is None else cap
     if cap > eps / 2:
         raise ValueError("the cap must not pass eps / 2")
@@ -255,100 +215,186 @@ def track(pos: DataFrame, eps: int, min_pts: int, cap: float | None = None, epoc
                 b.since = [int(snap)] * len(b.members)
             else:
                 b = step(b, before, at, cap, int(snap), strict, away, max_away)
-            label, cost = cluster(b, at, eps, min_pts, rule)
             for k, g in enumerate(b.members):
-                for o in g:
-                    out.append((snap, o, g[0], len(g), b.radius[k], b.center[k, 0], b.center[k, 1], b.since[k], label.get(o), pdf["epoch"].iloc[0], pdf["family"].iloc[0], *cost.values()))
+                here = [o for o in g if o in at]
+                for o in here:
+                    x, y = at[o]
+                    near = (x - b.center[k, 0]) ** 2 + (y - b.center[k, 1]) ** 2 <= b.radius[k] ** 2 + 1e-9
+                    out.append((snap, o, int(x), int(y), here[0], len(here), near, b.radius[k], b.center[k, 0], b.center[k, 1], b.since[k], pdf["epoch"].iloc[0]))
             before = at
-        got = pd.DataFrame(out, columns=[c.split()[0] for c in STATE.split(", ")])
-        got["cid"] = got["cid"].astype("Int64")
-        return got
-
-    return near_families(pos, eps, epoch).groupBy("epoch", "family").applyInPandas(run, STATE)
-
-
-def clusters(tracked: DataFrame) -> DataFrame:
-    return tracked.where("cid is not null").select("snap", "obj", "cid")
+        return pd.DataFrame(out, columns=[c.split()[0] for c in STATE.split(", ")])
+
+    return dealt(pos, cap, epoch, group).groupBy("epoch", "gx", "gy", "part").applyInPandas(run, STATE)
+
+
+def units(tracked: DataFrame, eps: int, min_pts: int, rule: str = "tight") -> DataFrame:
+    """tracked with unit and solid.  A unit is a buddy's near members, or an object on
+    its own; it is solid if all its members are core and connected: radius at most
+    eps / 2 and at least ``min_pts`` members (``paper``: more than one above that)."""
+    own = tracked.withColumn("unit", F.when(F.col("near"), F.col("bid")).otherwise(F.col("obj")))
+    w = Window.partitionBy("snap", "bid")
+    near = F.sum(F.col("near").cast("int")).over(w)
+    enough = near >= min_pts if rule == "tight" else near > min_pts + 1
+    solid = F.col("near") & (F.col("radius") <= eps / 2) & enough
+    # units are named by their smallest member, which is the buddy's unless that one is a stray
+    least = F.min(F.when(F.col("near"), F.col("obj"))).over(w)
+    return own.withColumns({"solid": solid, "unit": F.when(F.col("near"), least).otherwise(F.col("obj"))})
+
+
+def unit_pairs(unit: DataFrame, eps: int) -> DataFrame:
+    """snap, p, q: pairs of units that may hold a pair within eps, and p = q for units
+    that are not solid; by cells of side eps + 2 * the largest radius."""
+    one = cut(unit.groupBy("snap", "unit").agg(
+        F.first(F.when(F.col("near"), F.col("cx")).otherwise(F.col("x"))).alias("cx"), F.first(F.when(F.col("near"), F.col("cy")).otherwise(F.col("y"))).alias("cy"),
+        F.first(F.when(F.col("near"), F.col("radius")).otherwise(F.lit(0.0))).alias("r"), F.first("solid").alias("solid"), F.count(F.lit(1)).alias("n")), "units")
+    side = int(eps + 2 * (one.agg(F.max("r")).first()[0] or 0.0)) + 1
+    met = pairs_grid(one.select("snap", F.col("unit").alias("obj"), F.col("cx").alias("x"), F.col("cy").alias("y")), side, test=False)
+    r = one.select("snap", "unit", "r")
+    met = met.join(r.withColumnsRenamed({"unit": "a", "r": "ra"}), ["snap", "a"]).join(r.withColumnsRenamed({"unit": "b", "r": "rb"}), ["snap", "b"])
+    met = met.where(F.sqrt("d2") - F.col("ra") - F.col("rb") <= eps + 1e-9).select("snap", F.col("a").alias("p"), F.col("b").alias("q"))
+    return met.unionByName(one.where("not solid and n > 1").select("snap", F.col("unit").alias("p"), F.col("unit").alias("q")))
+
+
+def tested_pairs(unit: DataFrame, near: DataFrame, eps: int, test: bool = True) -> DataFrame:
+    """snap, p, q, a, b: object pairs of units that may be near, within eps (or all)."""
+    side = lambda u, o, x, y, k: unit.select("snap", F.col("unit").alias(u), F.col("obj").alias(o), F.col("x").alias(x), F.col("y").alias(y), F.col("solid").alias(k))
+    met = near.join(side("p", "a", "ax", "ay", "sp"), ["snap", "p"]).join(side("q", "b", "bx", "by", "sq"), ["snap", "q"]).where("p <> q or a < b")
+    dx, dy = F.col("ax") - F.col("bx"), F.col("ay") - F.col("by")
+    return (met.where(dx * dx + dy * dy <= eps * eps) if test else met).select("snap", "p", "q", "a", "b", "sp", "sq")
+
+
+def cluster(unit: DataFrame, eps: int, min_pts: int) -> DataFrame:
+    """Clu, equal to the plain density clustering."""
+    close = cut(tested_pairs(unit, unit_pairs(unit, eps), eps), "close")
+    counts = close.where("not (sp and sq)").select("snap", F.explode(F.array("a", "b")).alias("obj")).groupBy("snap", "obj").agg((F.count(F.lit(1)) + 1).alias("n"))
+    loose = unit.where("not solid").select("snap", "obj", F.col("obj").alias("node")).join(counts, ["snap", "obj"], "left").where(F.coalesce("n", F.lit(1)) >= min_pts).drop("n")
+    core = cut(unit.where("solid").select("snap", "obj", F.col("unit").alias("node")).unionByName(loose), "core")
+    a, b = core.select("snap", F.col("obj").alias("a"), F.col("node").alias("na")), core.select("snap", F.col("obj").alias("b"), F.col("node").alias("nb"))
+    known = close.join(a, ["snap", "a"], "left").join(b, ["snap", "b"], "left")
+    links = known.where("na <> nb").select("snap", F.col("na").alias("a"), F.col("nb").alias("b"))
+    found = components(links, ["snap"])
+    labels = core.join(found, ["snap", "node"], "left").select("snap", "obj", F.coalesce("label", "node").alias("cid"))
+    edge = known.where("na is null and nb is not null").select("snap", F.col("a").alias("obj"), F.col("b").alias("by")).unionByName(known.where("nb is null and na is not null").select("snap", F.col("b").alias("obj"), F.col("a").alias("by")))
+    border = edge.join(labels.select("snap", F.col("obj").alias("by"), "cid"), ["snap", "by"]).groupBy("snap", "obj").agg(F.min("cid").alias("cid"))
+    return labels.unionByName(border)
+
+
+def clusters(tracked: DataFrame, eps: int, min_pts: int, rule: str = "tight") -> DataFrame:
+    return cluster(cut(units(tracked, eps, min_pts, rule), "units"), eps, min_pts)
 
 
 def stats(tracked: DataFrame) -> DataFrame:
     """snap, buddies, mean_size, unchanged (since an earlier snapshot)."""
-    b = tracked.groupBy("snap", "epoch", "bid").agg(F.first("size").alias("size"), F.first("since").alias("since"))
+    b = tracked.groupBy("snap", "bid").agg(F.first("size").alias("size"), F.first("since").alias("since"))
     return b.groupBy("snap").agg(F.count(F.lit(1)).alias("buddies"), F.round(F.avg("size"), 6).alias("mean_size"), F.sum((F.col("since") < F.col("snap")).cast("long")).alias("unchanged"))
 
 
-def costs(tracked: DataFrame) -> DataFrame:
-    """snap, all object pairs, tested, share pruned, buddy pairs (of families), near ones."""
-    names = ["object_pairs", "tested", "buddy_pairs", "near_buddy_pairs"]
-    each = tracked.groupBy("snap", "epoch", "family").agg(*[F.first(c).alias(c) for c in names], F.count(F.lit(1)).alias("n"))
-    out = each.groupBy("snap").agg(F.sum("n").alias("objects"), *[F.sum(c).alias(c) for c in names[1:]])
-    every = F.col("objects") * (F.col("objects") - 1) / 2
-    return out.select("snap", "objects", every.cast("long").alias("object_pairs"), "tested", F.round(1 - F.col("tested") / every, 6).alias("pruned"), "buddy_pairs", "near_buddy_pairs")
-
-
-def violations(tracked: DataFrame, pos: DataFrame, cap: float, slack: float = 1e-6) -> DataFrame:
-    """Broken invariants, by kind: an object in several buddies, a wrong centre, a
-    radius that is not the farthest member's distance."""
-    at = tracked.join(pos, ["snap", "obj"])
+def costs(tracked: DataFrame, eps: int, min_pts: int) -> DataFrame:
+    """snap, objects, object_pairs, tested (object pairs of units that are not skipped),
+    pruned share (null without pairs), unit_pairs, near_unit_pairs."""
+    unit = cut(units(tracked, eps, min_pts), "units")
+    near = cut(unit_pairs(unit, eps), "near-units")
+    sizes = unit.groupBy("snap", "unit").agg(F.count(F.lit(1)).alias("n"))
+    met = near.join(sizes.withColumnsRenamed({"unit": "p", "n": "m"}), ["snap", "p"]).join(sizes.withColumnsRenamed({"unit": "q", "n": "k"}), ["snap", "q"])
+    tested = met.groupBy("snap").agg(F.sum(F.when(F.col("p") == F.col("q"), F.col("m") * (F.col("m") - 1) / 2).otherwise(F.col("m") * F.col("k"))).cast("long").alias("tested"), F.sum((F.col("p") != F.col("q")).cast("long")).alias("near_unit_pairs"))
+    every = sizes.groupBy("snap").agg(F.sum("n").alias("objects"), F.count(F.lit(1)).alias("units"))
+    pairs = lambda c: (F.col(c) * (F.col(c) - 1) / 2).cast("long")
+    out = every.join(tested, "snap", "left").withColumns({"object_pairs": pairs("objects"), "unit_pairs": pairs("units"), "tested": F.coalesce("tested", F.lit(0)), "near_unit_pairs": F.coalesce("near_unit_pairs", F.lit(0))})
+    return out.select("snap", "objects", "object_pairs", "tested", F.round(1 - F.try_divide("tested", "object_pairs"), 6).alias("pruned"), "unit_pairs", "near_unit_pairs")
+
+
+def violations(tracked: DataFrame, cap: float, slack: float = 1e-6) -> DataFrame:
+    """Broken invariants, by kind: an object in several buddies, a centre that is not the
+    near members' mean, a radius that is not the farthest near member's distance, a
+    radius above twice the cap."""
     twice = tracked.groupBy("snap", "obj").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.lit("partition").alias("kind"), "snap", "obj")
-    b = at.groupBy("snap", "epoch", "bid").agg(F.avg("x").alias("mx"), F.avg("y").alias("my"), F.first("cx").alias("cx"), F.first("cy").alias("cy"), F.max(F.sqrt((F.col("x") - F.col("cx")) * (F.col("x") - F.col("cx")) + (F.col("y") - F.col("cy")) * (F.col("y") - F.col("cy")))).alias("far"), F.first("radius").alias("radius"))
-    centre = b.where((F.abs(F.col("mx") - F.col("cx")) > slack) | (F.abs(F.col("my") - F.col("cy")) > slack)).select(F.lit("centre").alias("kind"), "snap", F.col("bid").alias("obj"))
-    radius = b.where(F.abs(F.col("far") - F.col("radius")) > slack).select(F.lit("radius").alias("kind"), "snap", F.col("bid").alias("obj"))
-    return twice.unionByName(centre).unionByName(radius)
-
-
-def far_pairs(tracked: DataFrame, eps: int) -> DataFrame:
-    """snap, near, far: buddy pairs of a snapshot kept and skipped by centre distance,
-    through cells of side eps + 2 * the largest radius."""
-    b = tracked.groupBy("snap", "epoch", "bid").agg(F.first("cx").alias("cx"), F.first("cy").alias("cy"), F.first("radius").alias("radius"))
-    side = eps + 2 * (b.agg(F.max("radius")).first()[0] or 0.0) + 1e-9
-    cell = lambda c: F.floor(F.col(c) / side)
-    around = F.array(*[F.struct(F.lit(i).alias("i"), F.lit(j).alias("j")) for i in (-1, 0, 1) for j in (-1, 0, 1)])
-    a = b.withColumns({"gx": cell("cx"), "gy": cell("cy")})
-    o = b.select("snap", F.col("bid").alias("bid2"), F.col("cx").alias("cx2"), F.col("cy").alias("cy2"), F.col("radius").alias("radius2"), F.explode(around).alias("o")).withColumns({"gx": cell("cx2") + F.col("o.i"), "gy": cell("cy2") + F.col("o.j")})
-    d = F.sqrt((F.col("cx") - F.col("cx2")) * (F.col("cx") - F.col("cx2")) + (F.col("cy") - F.col("cy2")) * (F.col("cy") - F.col("cy2")))
-    near = a.join(o, ["snap", "gx", "gy"]).where((F.col("bid") < F.col("bid2")) & (d - F.col("radius") - F.col("radius2") <= eps)).groupBy("snap").agg(F.count(F.lit(1)).alias("near"))
-    every = b.groupBy("snap").agg((F.count(F.lit(1)) * (F.count(F.lit(1)) - 1) / 2).cast("long").alias("pairs"))
-    return every.join(near, "snap", "left").select("snap", F.coalesce("near", F.lit(0)).alias("near"), (F.col("pairs") - F.coalesce("near", F.lit(0))).alias("far"))
+    dx, dy = F.col("x") - F.col("cx"), F.col("y") - F.col("cy")
+    b = tracked.where("near").groupBy("snap", "bid").agg(F.avg("x").alias("mx"), F.avg("y").alias("my"), F.first("cx").alias("cx"), F.first("cy").alias("cy"), F.max(F.sqrt(dx * dx + dy * dy)).alias("far"), F.first("radius").alias("radius"))
+    wrong = {"centre": (F.abs(F.col("mx") - F.col("cx")) > slack) | (F.abs(F.col("my") - F.col("cy")) > slack), "radius": F.abs(F.col("far") - F.col("radius")) > slack, "cap": F.col("radius") > 2 * cap + slack}
+    for kind, broken in wrong.items():
+        twice = twice.unionByName(b.where(broken).select(F.lit(kind).alias("kind"), "snap", F.col("bid").alias("obj")))
+    return twice
 
 
 def index(tracked: DataFrame) -> DataFrame:
-    """snap, bid, since, objs: one copy of every buddy's members."""
-    return tracked.groupBy("snap", "bid", "since").agg(F.array_sort(F.collect_set("obj")).alias("objs"))
-
+    """tok, objs: one copy of the members of every buddy while it is unchanged."""
+    return tracked.groupBy(token("bid", "since", "epoch").alias("tok"), "snap").agg(F.array_sort(F.collect_set("obj")).alias("objs")).groupBy("tok").agg(F.max_by("objs", "snap").alias("objs"))
 
-def token(own: Column, bid: Column, obj: Column) -> Column:
-    return F.when(own, F.concat(F.lit("b"), bid.cast("string"))).otherwise(F.concat(F.lit("o"), obj.cast("string")))
 
+def token(bid: str, since: str, epoch: str) -> Column:
+    return F.concat(F.lit("b"), F.col(bid).cast("string"), F.lit("@"), F.col(since).cast("string"), F.lit("@"), F.col(epoch).cast("string"))
 
-def tokens(hist: DataFrame, tracked: DataFrame) -> DataFrame:
-    """start_snap, snap, path, tok, n: candidates by tokens.  A buddy that has not
-    changed since the candidate began and lies wholly in it is one token; the
-    members of others stand for themselves."""
-    b = tracked.select("snap", "obj", "bid", "size", "since")
-    rows = hist.join(b, ["snap", "obj"], "left")
-    whole = rows.groupBy("start_snap", "snap", "path", "bid", "since", "size").agg(F.count(F.lit(1)).alias("n"), F.collect_list("obj").alias("objs"))
-    own = F.col("bid").isNotNull() & (F.col("n") == F.col("size")) & (F.col("since") <= F.col("start_snap")) & (F.col("n") > 1)
-    listed = F.when(own, F.array(F.struct(F.concat(F.lit("b"), F.col("bid").cast("string")).alias("tok"), F.col("n").alias("n")))).otherwise(F.transform("objs", lambda o: F.struct(F.concat(F.lit("o"), o.cast("string")).alias("tok"), F.lit(1).cast("long").alias("n"))))
-    return whole.select("start_snap", "snap", "path", F.inline(listed))
 
+def token_rows(clu: DataFrame, tracked: DataFrame, min_size: int) -> tuple[DataFrame, DataFrame]:
+    """Two tables of what stands in clusters of enough size.
 
-def expand(toks: DataFrame, ix: DataFrame) -> DataFrame:
-    """Tokens of buddies replaced by their members: start_snap, snap, path, obj."""
-    rows = toks.withColumn("bid", F.when(F.col("tok").startswith("b"), F.substring("tok", 2, 30).cast("long")))
-    full = rows.join(ix.select("snap", "bid", "objs"), ["snap", "bid"], "left")
-    return full.select("start_snap", "snap", "path", F.explode(F.coalesce("objs", F.array(F.substring("tok", 2, 30).cast("long")))).alias("obj"))
-
-
-def intersect(toks: DataFrame, cluster_toks: DataFrame) -> DataFrame:
-    """start_snap, path, snap, cid, size: candidates of the snapshot before with
-    clusters, token by token (``cluster_toks``: snap, cid, tok)."""
-    before = toks.withColumn("snap", F.col("snap") + 1)
-    return before.join(cluster_toks, ["snap", "tok"]).groupBy("start_snap", "path", "snap", "cid").agg(F.sum("n").alias("size"))
-
-
-def token_space(hist: DataFrame, tracked: DataFrame) -> DataFrame:
-    """snap, tokens in the candidates, members in the one copy of the index."""
-    t = tokens(hist, tracked).groupBy("snap").agg(F.count(F.lit(1)).alias("tokens"))
+    Tokens (snap, cid, tok, n): buddies of several members, all of them in one cluster.
+    Objects (snap, cid, obj, tok): every object, with its token at that snapshot or,
+    where its buddy is broken, itself.
+    """
+    big = cand.sized(clu, min_size)
+    rows = big.join(tracked.select("snap", "obj", "size", token("bid", "since", "epoch").alias("tok")), ["snap", "obj"], "left")
+    whole = rows.groupBy("snap", "tok").agg(F.count(F.lit(1)).alias("n"), F.first("size").alias("size"), F.min("cid").alias("cid"), F.max("cid").alias("hi")).where("tok is not null and n = size and n > 1 and cid = hi").select("snap", "cid", "tok", "n")
+    whole = cut(whole, "tokens")
+    known = rows.join(whole.select("snap", "tok", F.lit(True).alias("whole")), ["snap", "tok"], "left")
+    return whole, known.select("snap", "cid", "obj", F.when(F.col("whole"), F.col("tok")).otherwise(F.concat(F.lit("o"), F.col("obj").cast("string"))).alias("tok"))
+
+
+def changing(objects: DataFrame) -> DataFrame:
+    """snap, cid, obj, change: the objects' rows in runs where their token changes, with
+    the number of changes so far; tokens stand for the runs without one."""
+    w = Window.partitionBy("obj").orderBy("snap")
+    run = objects.withColumn("island", F.col("snap") - F.row_number().over(w))
+    inside = Window.partitionBy("obj", "island").orderBy("snap")
+    # a token that was broken and is whole again is another run of tokens
+    run = run.withColumn("new", F.coalesce((F.lag("tok").over(inside) != F.col("tok")).cast("int"), F.lit(0)))
+    run = run.withColumns({"change": F.sum("new").over(inside.rowsBetween(Window.unboundedPreceding, 0)), "changes": F.sum("new").over(Window.partitionBy("obj", "island"))})
+    # an object on its own is its only token
+    return run.where((F.col("changes") > 0) | F.col("tok").startswith("o")).withColumn("change", F.when(F.col("tok").startswith("o"), -F.col("snap") - 1).otherwise(F.col("change").cast("int"))).select("snap", "cid", "obj", "change")
+
+
+def token_lives(clu: DataFrame, tracked: DataFrame, min_size: int, starts: DataFrame | None = None, min_dur: int | None = None) -> DataFrame:
+    """start_snap, snap, path, tok, n: candidates by tokens.  With ``min_dur`` only those
+    that are exactly as old.  A token is one entry as long as it lasts; an object
+    stands for itself from where its token changes."""
+    whole, objects = token_rows(clu, tracked, min_size)
+    moved = changing(objects)
+    if min_dur is None:
+        by_token = cand.lives(whole, starts, who="tok", keep=("n",))
+        ends = cand.lives(moved, starts, keep=("change",))
+    else:
+        last = (F.col("start_snap") + min_dur - 1).cast("int").alias("snap")
+        by_token = cand.spans(whole, min_dur, starts, "tok", ("n",)).select("start_snap", last, "path", "tok", "n")
+        ends = cand.spans(moved, min_dur, starts, keep=("change",)).select("start_snap", last, "path", "obj", "change")
+    at_end = moved.select("snap", "obj", F.col("change").alias("then"))
+    crossing = ends.join(at_end, ["snap", "obj"]).where("change <> then or change < 0")
+    alone = crossing.select("start_snap", "snap", "path", F.concat(F.lit("o"), F.col("obj").cast("string")).alias("tok"), F.lit(1).cast("long").alias("n"))
+    return by_token.select("start_snap", "snap", "path", "tok", "n").unionByName(alone)
+
+
+def intersect(rows: DataFrame, min_size: int) -> DataFrame:
+    """The rows of the candidates that hold enough objects, by the sizes of their tokens."""
+    keep = rows.groupBy("start_snap", "snap", "path").agg(F.sum("n").alias("held")).where(F.col("held") >= min_size).drop("held")
+    return rows.join(keep, ["start_snap", "snap", "path"], "left_semi")
+
+
+def expand(rows: DataFrame, ix: DataFrame) -> DataFrame:
+    """start_snap, snap, path, obj: tokens of buddies replaced by their members."""
+    objs = F.coalesce("objs", F.array(F.regexp_extract("tok", r"^o(-?\d+)$", 1).try_cast("long")))
+    return rows.join(ix, "tok", "left").select("start_snap", "snap", "path", F.explode(objs).alias("obj"))
+
+
+def discover(clu: DataFrame, tracked: DataFrame, min_size: int, min_dur: int, report: str = "first") -> DataFrame:
+    """Companions with closed insertion, intersected token by token."""
+    starts = cand.closed_starts(clu, min_size)
+    rows = token_lives(clu, tracked, min_size, starts, min_dur if report == "first" else None)
+    if report != "first":
+        rows = rows.where(F.col("snap") - F.col("start_snap") + 1 >= min_dur)
+    return cand.reported(expand(intersect(rows, min_size), index(tracked)), min_dur, "every" if report == "first" else report)
+
+
+def token_space(rows: DataFrame, tracked: DataFrame) -> DataFrame:
+    """snap, tokens in the candidates (``intersect``), members in the one copy of the index."""
+    t = rows.groupBy("snap").agg(F.count(F.lit(1)).alias("tokens"))
     m = tracked.groupBy("snap").agg(F.count(F.lit(1)).alias("index_members"))
     return m.join(t, "snap", "left").select("snap", F.coalesce("tokens", F.lit(0)).alias("tokens"), "index_members")

@@ -44,34 +44,57 @@ def closed_starts(clu: DataFrame, min_size: int) -> DataFrame:
     return seen.where("known < n or lo <> hi").select("snap", "cid")
 
 
+def places(clu: DataFrame, who: str = "obj") -> DataFrame:
+    """Adds ``island`` (a run of snapshots without a gap) and running sums ``p1``, ``p2``
+    of two hashes of (snap, cid), with the row's own ``h1``, ``h2``.
+
+    A path from s to t is told by the sums at t less those before s: 128 bits that
+    are equal for equal clusters at equal snapshots, whoever went there, at a cost
+    that does not grow with the path.  Sums are decimals, which hold 10**19 terms.
+    """
+    w = Window.partitionBy(who).orderBy("snap")
+    h = clu.withColumns({"h1": F.xxhash64("snap", "cid").cast("decimal(38,0)"), "h2": F.xxhash64(F.lit("path"), "cid", "snap").cast("decimal(38,0)"), "island": F.col("snap") - F.row_number().over(w)})
+    so_far = Window.partitionBy(who, "island").orderBy("snap").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    return h.withColumns({"p1": F.sum("h1").over(so_far), "p2": F.sum("h2").over(so_far)})
+
+
+def path_key(p1, p2):
+    return F.concat(p1.cast("string"), F.lit(","), p2.cast("string"))
+
+
 def windows(clu: DataFrame, min_size: int, min_dur: int, starts: DataFrame | None = None) -> DataFrame:
     """Companions as they first qualify: every run of exactly ``min_dur`` snapshots."""
-    w = Window.partitionBy("obj").orderBy("snap")
-    ahead = w.rowsBetween(Window.currentRow, min_dur - 1)
-    runs = sized(clu, min_size).select("snap", "obj", "cid", F.collect_list("cid").over(ahead).alias("path"), F.max("snap").over(ahead).alias("last"))
-    runs = runs.where((F.size("path") == min_dur) & (F.col("last") == F.col("snap") + min_dur - 1))
-    if starts is not None:
-        runs = runs.join(starts, ["snap", "cid"], "left_semi")
-    return runs.groupBy(F.col("snap").alias("start_snap"), "path").agg(F.count(F.lit(1)).cast("int").alias("size"), members().alias("members")).where(F.col("size") >= min_size).select(
+    runs = spans(sized(clu, min_size), min_dur, starts)
+    return runs.groupBy("start_snap", "path").agg(F.count(F.lit(1)).cast("int").alias("size"), members().alias("members")).where(F.col("size") >= min_size).select(
         "start_snap", (F.col("start_snap") + min_dur - 1).cast("int").alias("end_snap"), F.lit(min_dur).alias("duration"), "size", "members")
 
 
-def history(clu: DataFrame, min_size: int, starts: DataFrame | None = None, longest: int | None = None) -> DataFrame:
-    """start_snap, snap, path (128-bit hash of the clusters since start), obj: every
-    candidate at every snapshot, new clusters included.
+def spans(big: DataFrame, min_dur: int, starts: DataFrame | None = None, who: str = "obj", keep: tuple[str, ...] = ()) -> DataFrame:
+    """start_snap, path, ``who`` (and ``keep``) of every run of exactly ``min_dur`` snapshots."""
+    w = Window.partitionBy(who, "island").orderBy("snap")
+    last = lambda c: F.lead(c, min_dur - 1).over(w)
+    runs = places(big, who).withColumns({"t1": last("p1"), "t2": last("p2")}).where("t1 is not null")
+    if starts is not None:
+        runs = runs.join(starts, ["snap", "cid"], "left_semi")
+    return runs.select(F.col("snap").alias("start_snap"), path_key(F.col("t1") - F.col("p1") + F.col("h1"), F.col("t2") - F.col("p2") + F.col("h2")).alias("path"), who, *keep)
 
-    ``longest`` bounds a candidate's life; without it rows grow with the square of
-    run lengths, as the candidate set itself does.
-    """
-    big = sized(clu, min_size)
-    w = Window.partitionBy("obj").orderBy("snap")
-    run = big.withColumn("island", F.col("snap") - F.row_number().over(w))
-    ahead = Window.partitionBy("obj", "island").orderBy("snap").rowsBetween(Window.currentRow, (longest or 1 << 20) - 1)
-    paths = run.select("snap", "obj", "cid", F.collect_list("cid").over(ahead).alias("path"))
+
+def lives(big: DataFrame, starts: DataFrame | None = None, longest: int | None = None, who: str = "obj", keep: tuple[str, ...] = ()) -> DataFrame:
+    """start_snap, snap, path, ``who`` (and ``keep``, as of the start) of every run.
+    Rows grow with the square of run lengths, as the candidate set itself does;
+    ``longest`` bounds a candidate's life."""
+    ahead = Window.partitionBy(who, "island").orderBy("snap").rowsBetween(Window.currentRow, Window.unboundedFollowing if longest is None else longest - 1)
+    runs = places(big, who).withColumn("ends", F.collect_list(F.struct(F.col("snap").alias("t"), F.col("p1").alias("t1"), F.col("p2").alias("t2"))).over(ahead))
     if starts is not None:
-        paths = paths.join(starts, ["snap", "cid"], "left_semi")
-    ends = F.transform(F.sequence(F.lit(1), F.size("path")), lambda k: F.struct((k - 1).alias("ahead"), F.md5(F.array_join(F.slice(F.col("path"), 1, k), ",")).alias("path")))
-    rows = paths.select(F.col("snap").alias("start_snap"), "obj", F.inline(ends)).select("start_snap", (F.col("start_snap") + F.col("ahead")).cast("int").alias("snap"), "path", "obj")
+        runs = runs.join(starts, ["snap", "cid"], "left_semi")
+    rows = runs.select(F.col("snap").alias("start_snap"), who, *keep, "p1", "p2", "h1", "h2", F.inline("ends"))
+    return rows.select("start_snap", F.col("t").cast("int").alias("snap"), path_key(F.col("t1") - F.col("p1") + F.col("h1"), F.col("t2") - F.col("p2") + F.col("h2")).alias("path"), who, *keep)
+
+
+def history(clu: DataFrame, min_size: int, starts: DataFrame | None = None, longest: int | None = None) -> DataFrame:
+    """start_snap, snap, path, obj: every candidate at every snapshot, new clusters
+    included."""
+    rows = lives(sized(clu, min_size), starts, longest)
     keep = rows.groupBy("start_snap", "snap", "path").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= min_size).drop("n")
     return rows.join(keep, ["start_snap", "snap", "path"], "left_semi")
 

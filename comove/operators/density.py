@@ -8,19 +8,19 @@ cluster's label is its smallest core object.
 
 from __future__ import annotations
 
-from collections.abc import Iterator  # noqa: F401
 from math import isqrt
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from comove.operators.base import components
+from comove.operators.base import components, cut, joined
 
 CLU = "snap int, obj long, cid long"
-#: Snapshots up to this many objects are clustered in one task each.
-SNAPSHOT_ROWS = 2_000_000
+#: Snapshots up to this many objects and pairs to test are clustered in one task each.
+SNAPSHOT_ROWS, SNAPSHOT_PAIRS = 1_000_000, 20_000_000
 
 
 def clean(pos: DataFrame) -> DataFrame:
@@ -36,16 +36,38 @@ def neighbors_bruteforce(pos: DataFrame, eps: int) -> DataFrame:
     return a.join(b, "snap").select("snap", "a", "b", d2.alias("d2")).where(F.col("d2") <= eps * eps)
 
 
-def neighbors_grid(pos: DataFrame, eps: int) -> DataFrame:
-    """The same pairs, through cells of side eps: one side stands in its own cell, the
-    other in the nine around it, and only cells that meet are joined, by hash."""
+#: A cell and half of the cells around it, so that each pair of cells meets once.
+FORWARD = ((0, 0), (0, 1), (1, -1), (1, 0), (1, 1))
+
+
+def pairs_grid(pos: DataFrame, eps: int, test: bool = True) -> DataFrame:
+    """snap, a, b, d2 of all pairs a <> b within eps, each once.  Cells have side eps;
+    one side stands in its own cell, the other in its own and four more, and only
+    cells that meet are joined, by hash.  ``test=False``: what is met, untested."""
     side = F.lit(int(eps))
     cell = lambda c: F.floor(F.col(c) / side).cast("long")
     a = pos.select("snap", cell("x").alias("cx"), cell("y").alias("cy"), F.col("obj").alias("a"), F.col("x").alias("ax"), F.col("y").alias("ay"))
-    around = F.array(*[F.struct(F.lit(i).alias("i"), F.lit(j).alias("j")) for i in (-1, 0, 1) for j in (-1, 0, 1)])
-    b = pos.select("snap", "obj", "x", "y", F.explode(around).alias("o")).select("snap", (cell("x") + F.col("o.i")).alias("cx"), (cell("y") + F.col("o.j")).alias("cy"), F.col("obj").alias("b"), F.col("x").alias("bx"), F.col("y").alias("by"))
-    d2 = (F.col("ax") - F.col("bx")) * (F.col("ax") - F.col("bx")) + (F.col("ay") - F.col("by")) * (F.col("ay") - F.col("by"))
-    return a.join(b, ["snap", "cx", "cy"]).select("snap", "a", "b", d2.alias("d2")).where(F.col("d2") <= eps * eps)
+    around = F.array(*[F.struct(F.lit(i).alias("i"), F.lit(j).alias("j")) for i, j in FORWARD])
+    b = pos.select("snap", F.col("obj").alias("b"), F.col("x").alias("bx"), F.col("y").alias("by"), F.inline(around))
+    b = b.select("snap", (F.floor(F.col("bx") / side) + F.col("i")).cast("long").alias("cx"), (F.floor(F.col("by") / side) + F.col("j")).cast("long").alias("cy"), "b", "bx", "by", ((F.col("i") == 0) & (F.col("j") == 0)).alias("own"))
+    dx, dy = F.col("ax") - F.col("bx"), F.col("ay") - F.col("by")
+    met = a.join(b, ["snap", "cx", "cy"]).where(~F.col("own") | (F.col("a") < F.col("b"))).select("snap", "a", "b", (dx * dx + dy * dy).alias("d2"))
+    return met.where(F.col("d2") <= eps * eps) if test else met
+
+
+def neighbors_grid(pos: DataFrame, eps: int) -> DataFrame:
+    """snap, a, b, d2 of all ordered pairs within eps, self included."""
+    both = F.array(F.struct(F.col("a"), F.col("b")), F.struct(F.col("b").alias("a"), F.col("a").alias("b")))
+    own = pos.select("snap", F.col("obj").alias("a"), F.col("obj").alias("b"), F.lit(0).cast("long").alias("d2"))
+    return pairs_grid(pos, eps).select("snap", "d2", F.inline(both)).select("snap", "a", "b", "d2").unionByName(own)
+
+
+def core_counts(pos: DataFrame, eps: int, min_pts: int) -> DataFrame:
+    """snap, obj, n of the objects with enough neighbours, from pairs met once."""
+    met = pairs_grid(pos, eps).select("snap", F.explode(F.array("a", "b")).alias("obj")).groupBy("snap", "obj").agg((F.count(F.lit(1)) + 1).alias("n"))
+    if min_pts <= 1:
+        met = pos.select("snap", "obj").join(met, ["snap", "obj"], "left").select("snap", "obj", F.coalesce("n", F.lit(1)).alias("n"))
+    return met.where(F.col("n") >= min_pts)
 
 
 def core_objects(edges: DataFrame, min_pts: int) -> DataFrame:
@@ -74,29 +96,33 @@ def noise(pos: DataFrame, clu: DataFrame) -> DataFrame:
 def cluster_relational(pos: DataFrame, eps: int, min_pts: int, edges: DataFrame | None = None) -> DataFrame:
     """Clusters by joins and components only; a snapshot may be of any size.
 
-    Core objects of one small cell (diagonal at most eps) are connected anyway, so
-    cells stand for them: links run between objects and the smallest core object
-    of the other's cell, which shortens chains.
+    Objects at one place are one point with a weight, so a crowd at a place costs
+    no more than one object.  Core points of one small cell (diagonal at most eps)
+    are connected anyway, so cells stand for them: links run between points and the
+    smallest core point of the other's cell, which shortens chains.  ``edges``: the
+    object pairs to use instead (the brute-force variant).
     """
-    edges = neighbors_grid(pos, eps) if edges is None else edges
-    core = core_objects(edges, min_pts).select("snap", "obj")
+    if edges is not None:
+        points, at = pos.select("snap", "obj", "x", "y", F.lit(1).cast("long").alias("w")), None
+    else:
+        at = cut(pos.select("snap", "obj", "x", "y", F.min("obj").over(Window.partitionBy("snap", "x", "y")).alias("point")), "places")
+        points = at.groupBy("snap", F.col("point").alias("obj")).agg(F.first("x").alias("x"), F.first("y").alias("y"), F.count(F.lit(1)).alias("w"))
+        edges = neighbors_grid(points, eps)
+    weight = points.select("snap", F.col("obj").alias("b"), "w")
+    core = edges.join(weight, ["snap", "b"]).groupBy("snap", F.col("a").alias("obj")).agg(F.sum("w").alias("n")).where(F.col("n") >= min_pts).select("snap", "obj")
     direct = direct_edges(edges, core)
     side = max(1, isqrt(eps * eps // 2))
-    unit = pos.join(core, ["snap", "obj"], "left_semi").select("snap", "obj", F.floor(F.col("x") / side).alias("ux"), F.floor(F.col("y") / side).alias("uy"))
+    unit = points.join(core, ["snap", "obj"], "left_semi").select("snap", "obj", F.floor(F.col("x") / side).alias("ux"), F.floor(F.col("y") / side).alias("uy"))
     head = unit.groupBy("snap", "ux", "uy").agg(F.min("obj").alias("head"))
     own = unit.join(head, ["snap", "ux", "uy"]).select("snap", "obj", "head")
     a, b = own.select("snap", F.col("obj").alias("a"), F.col("head").alias("ha")), own.select("snap", F.col("obj").alias("b"), F.col("head").alias("hb"))
     links = direct.where("a < b").join(a, ["snap", "a"]).join(b, ["snap", "b"]).where("ha <> hb").select("snap", F.col("ha").alias("a"), F.col("hb").alias("b")).distinct()
     found = components(links, ["snap"])
     labels = own.join(found.select("snap", F.col("node").alias("head"), "label"), ["snap", "head"], "left").select("snap", F.col("obj").alias("node"), F.coalesce("label", "head").alias("label"))
-    return attach_border(direct, labels, core)
-
-
-def find(parent: np.ndarray, i: int) -> int:
-    while parent[i] != i:
-        parent[i] = parent[parent[i]]
-        i = parent[i]
-    return i
+    clu = attach_border(direct, labels, core)
+    if at is None:
+        return clu
+    return at.select("snap", "obj", F.col("point")).join(clu.withColumnRenamed("obj", "point"), ["snap", "point"]).select("snap", "obj", "cid")
 
 
 def grid_pairs(x: np.ndarray, y: np.ndarray, reach: float) -> tuple[np.ndarray, np.ndarray]:
@@ -134,12 +160,8 @@ def label_points(obj: np.ndarray, x: np.ndarray, y: np.ndarray, eps: float, min_
     near = (x[i] - x[j]) ** 2 + (y[i] - y[j]) ** 2 <= eps * eps
     i, j = i[near], j[near]
     core = np.bincount(i, minlength=n) + np.bincount(j, minlength=n) + 1 >= min_pts
-    parent = np.arange(n)
-    for a, b in zip(i[core[i] & core[j]].tolist(), j[core[i] & core[j]].tolist()):
-        a, b = find(parent, a), find(parent, b)
-        if a != b:
-            parent[max(a, b)] = min(a, b)
-    root = np.array([find(parent, k) for k in range(n)], np.int64) if n else parent
+    linked = core[i] & core[j]
+    root = joined(n, i[linked], j[linked])
     low = np.full(n, np.iinfo(np.int64).max)
     np.minimum.at(low, root[core], obj[core])
     label = np.where(core, low[root], np.iinfo(np.int64).max)
@@ -160,12 +182,18 @@ def cluster_grouped(pos: DataFrame, eps: int, min_pts: int, every_pair: bool = F
     return pos.groupBy("snap").applyInPandas(run, CLU)
 
 
+def fits_one_task(pos: DataFrame, eps: int) -> bool:
+    cells = pos.groupBy("snap", F.floor(F.col("x") / eps).alias("cx"), F.floor(F.col("y") / eps).alias("cy")).agg(F.count(F.lit(1)).cast("double").alias("n"))
+    most = cells.groupBy("snap").agg(F.sum("n").alias("rows"), F.sum(F.col("n") * F.col("n")).alias("pairs")).agg(F.max("rows").alias("rows"), F.max("pairs").alias("pairs")).first()
+    return (most.rows or 0) <= SNAPSHOT_ROWS and (most.pairs or 0) * 5 <= SNAPSHOT_PAIRS
+
+
 def cluster(pos: DataFrame, eps: int, min_pts: int, mode: str = "auto") -> DataFrame:
     """Clu(snap, obj, cid).  Modes: relational, grouped, bruteforce, or auto, which
-    takes grouped while the largest snapshot is small enough for one task."""
+    takes grouped while the largest snapshot is small enough for one task, by its
+    objects and by the pairs of its cells; the answer is the same."""
     if mode == "auto":
-        most = pos.groupBy("snap").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
-        mode = "grouped" if most <= SNAPSHOT_ROWS else "relational"
+        mode = "grouped" if fits_one_task(pos, eps) else "relational"
     if mode == "relational":
         return cluster_relational(pos, eps, min_pts)
     if mode == "bruteforce":
@@ -173,12 +201,36 @@ def cluster(pos: DataFrame, eps: int, min_pts: int, mode: str = "auto") -> DataF
     return cluster_grouped(pos, eps, min_pts)
 
 
-def cluster_vectors(rows: DataFrame, eps2: float, min_pts: int) -> DataFrame:
+#: Vectors near one pivot that form a block.
+BLOCK = 256
+
+
+def cluster_vectors(rows: DataFrame, eps2: float, min_pts: int, block: int = BLOCK) -> DataFrame:
     """vec_id, cid: the same clustering of d-dimensional vectors (vec_id, embedding),
-    by squared distance; a brute-force join, for tables of a bounded size."""
-    a, b = rows.select(F.lit(0).alias("snap"), F.col("vec_id").alias("a"), F.col("embedding").alias("p")), rows.select(F.lit(0).alias("snap"), F.col("vec_id").alias("b"), F.col("embedding").alias("q"))
-    d2 = F.aggregate(F.zip_with("p", "q", lambda u, v: (u.cast("double") - v.cast("double")) * (u.cast("double") - v.cast("double"))), F.lit(0.0), lambda s, v: s + v)
-    edges = a.join(b, "snap").where(d2 <= eps2).select("snap", "a", "b")
+    by squared distance.
+
+    About one vector in ``block`` is a pivot.  Every vector lies in the ring of its
+    nearest pivot at its distance from it; vectors within eps have distances to any
+    pivot that differ by eps at most, so a vector is sent to the pivots whose
+    distance is within 2 * eps of its smallest one, and met there in rings of width
+    eps.  Whatever can be near meets, and is tested exactly.
+    """
+    eps = float(eps2) ** 0.5
+    n = rows.count()
+    share = max(2, n // max(1, n // block)) if n else 2
+    pivots = rows.where(F.pmod(F.xxhash64("vec_id"), F.lit(share)) == 0).select(F.col("vec_id").alias("pivot"), F.col("embedding").alias("p"))
+    if not pivots.limit(1).count():
+        pivots = rows.orderBy("vec_id").limit(1).select(F.col("vec_id").alias("pivot"), F.col("embedding").alias("p"))
+    square = lambda u, v: F.aggregate(F.zip_with(u, v, lambda x, y: (x.cast("double") - y.cast("double")) * (x.cast("double") - y.cast("double"))), F.lit(0.0), lambda s, x: s + x)
+    # a stated set of pivots against all rows, in blocks of the rows
+    far = cut(rows.select("vec_id", "embedding").join(F.broadcast(pivots) if n <= 5_000_000 else pivots, F.lit(True)).select("vec_id", "pivot", F.sqrt(square("embedding", "p")).alias("d")), "pivots")
+    least = far.groupBy("vec_id").agg(F.min(F.struct("d", "pivot")).alias("m"))
+    own = least.select("vec_id", F.col("m.pivot").alias("pivot"), F.floor(F.col("m.d") / eps).alias("ring"))
+    reach = far.join(least.select("vec_id", F.col("m.d").alias("least")), "vec_id").where(F.col("d") - F.col("least") <= 2 * eps + 1e-9)
+    sent = reach.select("vec_id", "pivot", F.explode(F.sequence(F.floor((F.col("d") - eps) / eps) - 1, F.floor((F.col("d") + eps) / eps) + 1)).alias("ring"))
+    met = own.select("pivot", "ring", F.col("vec_id").alias("a")).join(sent.select("pivot", "ring", F.col("vec_id").alias("b")), ["pivot", "ring"]).select("a", "b")
+    tested = met.join(rows.select(F.col("vec_id").alias("a"), F.col("embedding").alias("u")), "a").join(rows.select(F.col("vec_id").alias("b"), F.col("embedding").alias("v")), "b")
+    edges = cut(tested.where(square("u", "v") <= eps2).select(F.lit(0).alias("snap"), "a", "b"), "near-vectors")
     core = core_objects(edges, min_pts).select("snap", "obj")
     direct = direct_edges(edges, core)
     links = direct.where("a < b").join(core.select("snap", F.col("obj").alias("b")), ["snap", "b"], "left_semi")

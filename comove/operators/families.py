@@ -1,7 +1,7 @@
 """Independent parts of a data set: objects that ever come near each other.
 
-Buddies, loose candidates and swarms only join objects that are within eps of one
-another, or in one cluster, at some snapshot.  Connected components of that
+Road buddies, loose candidates and swarms only join objects that are within eps of
+one another, or in one cluster, at some snapshot.  Connected components of that
 relation over an epoch are therefore processed apart, one task each, with the
 same answer; an epoch bounds how far components grow.
 """
@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from comove.operators.base import components
-from comove.operators.density import neighbors_grid
+from comove.operators.density import pairs_grid
 
 
 def with_epoch(df: DataFrame, epoch: int | None) -> DataFrame:
@@ -27,7 +27,7 @@ def _named(objects: DataFrame, links: DataFrame) -> DataFrame:
 def near_families(pos: DataFrame, reach: int, epoch: int | None = None) -> DataFrame:
     """pos with epoch and family: objects chained by distances up to ``reach``."""
     pos = with_epoch(pos, epoch)
-    links = with_epoch(neighbors_grid(pos, reach), epoch).where("a < b").select("epoch", "a", "b").distinct()
+    links = with_epoch(pairs_grid(pos, reach), epoch).select("epoch", "a", "b").distinct()
     return pos.join(_named(pos.select("epoch", "obj").distinct(), links), ["epoch", "obj"])
 
 

@@ -44,13 +44,13 @@ def is_companion(comp: DataFrame, clu: DataFrame, min_size: int, min_dur: int) -
 
 def redundancy(comp: DataFrame) -> DataFrame:
     """companions, redundant, share: results that a result with the same members' superset covers
-    for at least the same period."""
+    for at least the same period; the share of no results is null."""
     rows = long_members(comp).select("start_snap", "end_snap", "size", "members", "obj")
     other = rows.select(F.col("start_snap").alias("s2"), F.col("end_snap").alias("e2"), F.col("members").alias("m2"), "obj")
     wider = rows.join(other, "obj").where("s2 <= start_snap and e2 >= end_snap and (s2 < start_snap or e2 > end_snap or members <> m2)")
     held = wider.groupBy("start_snap", "end_snap", "members", "size", "s2", "e2", "m2").agg(F.count(F.lit(1)).alias("common")).where("common = size").select("start_snap", "end_snap", "members").distinct().withColumn("held", F.lit(1))
     return comp.join(held, ["start_snap", "end_snap", "members"], "left").agg(
-        F.count(F.lit(1)).alias("companions"), F.count("held").alias("redundant"), F.round(F.count("held") / F.count(F.lit(1)), 6).alias("share"))
+        F.count(F.lit(1)).alias("companions"), F.count("held").alias("redundant"), F.round(F.try_divide(F.count("held"), F.count(F.lit(1))), 6).alias("share"))
 
 
 def accuracy(found: DataFrame, truth: DataFrame, min_size: int = 1) -> DataFrame:
@@ -58,6 +58,7 @@ def accuracy(found: DataFrame, truth: DataFrame, min_size: int = 1) -> DataFrame
 
     ``found``: members strings, counted once each; ``truth``: (team, obj).  Rules:
     exact (equal sets), jaccard (at least one half), contain (all members in one team).
+    The precision of no results, and the recall of no teams, is null.
     """
     sets = found.select("members").distinct().withColumn("size", F.size(F.split("members", ","))).where(F.col("size") >= min_size)
     rows = long_members(sets)
@@ -72,8 +73,8 @@ def accuracy(found: DataFrame, truth: DataFrame, min_size: int = 1) -> DataFrame
     totals = sets.agg(F.count(F.lit(1)).alias("retrieved")).crossJoin(sizes.agg(F.count(F.lit(1)).alias("teams"))).crossJoin(hits)  # one row each
     return totals.select(
         "retrieved", "teams", *[c for name in rules for c in (f"correct_{name}", f"teams_{name}")],
-        *[F.round(F.col(f"correct_{name}") / F.col("retrieved"), 6).alias(f"precision_{name}") for name in rules],
-        *[F.round(F.col(f"teams_{name}") / F.col("teams"), 6).alias(f"recall_{name}") for name in rules],
+        *[F.round(F.try_divide(F.col(f"correct_{name}"), F.col("retrieved")), 6).alias(f"precision_{name}") for name in rules],
+        *[F.round(F.try_divide(F.col(f"teams_{name}"), F.col("teams")), 6).alias(f"recall_{name}") for name in rules],
     )
 
 
@@ -81,7 +82,7 @@ def pruned_fraction(tested: DataFrame, pos: DataFrame) -> DataFrame:
     """snap, pairs, tested, share pruned of all object pairs of a snapshot."""
     every = pos.groupBy("snap").agg((F.count(F.lit(1)) * (F.count(F.lit(1)) - 1) / 2).cast("long").alias("pairs"))
     done = tested.groupBy("snap").agg(F.sum("tested").alias("tested"))
-    return every.join(done, "snap", "left").select("snap", "pairs", F.coalesce("tested", F.lit(0)).alias("tested"), F.round(1 - F.coalesce("tested", F.lit(0)) / F.col("pairs"), 6).alias("pruned"))
+    return every.join(done, "snap", "left").select("snap", "pairs", F.coalesce("tested", F.lit(0)).alias("tested"), F.round(1 - F.try_divide(F.coalesce("tested", F.lit(0)), F.col("pairs")), 6).alias("pruned"))
 
 
 def longest_absence(presence: DataFrame) -> DataFrame:

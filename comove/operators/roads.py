@@ -15,9 +15,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from comove.operators.base import components, cut
-from comove.operators.buddies import Buddies, split
+from comove.operators.buddies import EPOCH, Buddies, split, start
 from comove.operators.candidates import sized
-from comove.operators.density import CLU, find, grid_pairs, neighbors_grid
+from comove.operators.density import CLU, grid_pairs, pairs_grid
 
 #: Most arcs of a road graph that is sent to every worker (about 100 MB); larger
 #: networks use the bounded table of node pairs.
@@ -76,40 +76,79 @@ def nearest_segment(points: DataFrame, nodes: DataFrame, edges: DataFrame, reach
     return best.select("snap", "obj", "m.edge", "m.off", "m.d2")
 
 
-def direct_pairs(pos: DataFrame, table: DataFrame, eps: int, prefilter: bool = True) -> DataFrame:
+def direct_pairs(pos: DataFrame, table: DataFrame, eps: int, prefilter: bool = True, directed: bool = False) -> DataFrame:
     """snap, a, b, d of object pairs (a < b) within eps by road.  ``prefilter``: only
-    pairs near in the plane are looked up; without it every pair of a snapshot is."""
+    pairs near in the plane are looked up; without it every pair of a snapshot is,
+    which is the baseline and grows with the square of a snapshot.  ``directed``: of
+    the two ways on a directed network the longer one counts."""
     if prefilter:
-        pairs = neighbors_grid(pos, eps).where("a < b").select("snap", "a", "b")
+        pairs = pairs_grid(pos, eps).select("snap", F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     else:
         pairs = pos.select("snap", F.col("obj").alias("a")).join(pos.select("snap", F.col("obj").alias("b")), "snap").where("a < b")
     at = pos.select("snap", "obj", "node")
     pairs = pairs.join(at.withColumnsRenamed({"obj": "a", "node": "na"}), ["snap", "a"]).join(at.withColumnsRenamed({"obj": "b", "node": "nb"}), ["snap", "b"])
     found = pairs.join(table.select(F.col("a").alias("na"), F.col("b").alias("nb"), "d"), ["na", "nb"])
+    if directed:
+        found = found.join(table.select(F.col("a").alias("nb"), F.col("b").alias("na"), F.col("d").alias("back")), ["na", "nb"]).withColumn("d", F.greatest("d", "back"))
     return found.where(F.col("d") <= eps).select("snap", "a", "b", "d")
 
 
-def cluster(pos: DataFrame, table: DataFrame, eps: int, min_size: int, prefilter: bool = True) -> DataFrame:
+def cluster(pos: DataFrame, table: DataFrame, eps: int, min_size: int, prefilter: bool = True, directed: bool = False) -> DataFrame:
     """Clu of road-connected clusters with at least ``min_size`` objects."""
-    found = components(direct_pairs(pos, table, eps, prefilter), ["snap"])
+    found = components(direct_pairs(pos, table, eps, prefilter, directed), ["snap"])
     clu = pos.select("snap", "obj").join(found.select("snap", F.col("node").alias("obj"), "label"), ["snap", "obj"], "left").select("snap", "obj", F.coalesce("label", "obj").alias("cid"))
     return sized(clu, min_size)
 
 
-class Graph:
-    """A road graph in memory; counts the nodes that searches settle."""
+def filtered_share(pos: DataFrame, table: DataFrame, eps: int) -> DataFrame:
+    """snap, pairs, tested, connected, pruned: object pairs, those that the plane's test
+    leaves to the roads, those within eps by road, and the share that needs no road."""
+    pairs = pos.groupBy("snap").agg((F.count(F.lit(1)) * (F.count(F.lit(1)) - 1) / 2).cast("long").alias("pairs"))
+    tested = pairs_grid(pos, eps).groupBy("snap").agg(F.count(F.lit(1)).alias("tested"))
+    near = direct_pairs(pos, table, eps).groupBy("snap").agg(F.count(F.lit(1)).alias("connected"))
+    out = pairs.join(tested, "snap", "left").join(near, "snap", "left").na.fill(0, ["tested", "connected"])
+    return out.withColumn("pruned", F.round(1 - F.try_divide("tested", "pairs"), 6))
+
 
-    def __init__(self, src: np.ndarray, dst: np.ndarray, length: np.ndarray, xy: dict[int, tuple[float, float]]):
-        self.out: dict[int, list[tuple[int, int]]] = {}
-        for a, b, n in zip(src.tolist(), dst.tolist(), length.tolist()):
-            self.out.setdefault(a, []).append((b, n))
-        self.xy, self.settled = xy, 0
+class Graph:
+    """A road graph as flat arrays; counts the nodes that searches settle."""
+
+    def __init__(self, src: np.ndarray, dst: np.ndarray, length: np.ndarray, node: np.ndarray, x: np.ndarray, y: np.ndarray):
+        order = np.argsort(node)
+        self.node, self.x, self.y = node[order], x[order].astype(float), y[order].astype(float)
+        a, b = np.searchsorted(self.node, src), np.searchsorted(self.node, dst)
+        by_src = np.argsort(a, kind="stable")
+        self.to, self.len = b[by_src].astype(np.int32), length[by_src].astype(np.int64)
+        self.first = np.searchsorted(a[by_src], np.arange(len(node) + 1))
+        self.tail = a[by_src].astype(np.int32)
+        # arcs by the cells that their boxes meet; the side is the longest box, so an arc meets four cells at most
+        xy = np.stack([self.x, self.y], 1)
+        lo, hi = np.minimum(xy[self.tail], xy[self.to]), np.maximum(xy[self.tail], xy[self.to])
+        self.side = max(1.0, float((hi - lo).max())) if len(a) else 1.0
+        cells, arcs = [], []
+        for corner in ((lo[:, 0], lo[:, 1]), (lo[:, 0], hi[:, 1]), (hi[:, 0], lo[:, 1]), (hi[:, 0], hi[:, 1])):
+            cells.append(self._cell(*(np.floor(c / self.side).astype(np.int64) for c in corner)))
+            arcs.append(np.arange(len(a)))
+        cell, arc = np.concatenate(cells), np.concatenate(arcs)
+        by_cell = np.argsort(cell, kind="stable")
+        self.cell, self.arc = cell[by_cell], arc[by_cell]
+        self.settled = 0
+
+    @staticmethod
+    def _cell(cx, cy):
+        return cx * (1 << 32) + cy
+
+    def places(self, nodes) -> np.ndarray:
+        """(n, 2) coordinates of nodes."""
+        i = np.searchsorted(self.node, np.asarray(nodes, np.int64))
+        return np.stack([self.x[i], self.y[i]], 1)
 
     def search(self, start: list[tuple[int, float]], cutoff: float, targets: set[int] | None = None) -> dict[int, float]:
         """Distances up to ``cutoff`` from a place given by (node, distance to it); ends
         early when all ``targets`` are settled."""
         done: dict[int, float] = {}
-        heap = [(d, n) for n, d in start]
+        found: dict[int, float] = {}
+        heap = [(d, int(np.searchsorted(self.node, n))) for n, d in start]
         heapq.heapify(heap)
         wanted = None if targets is None else set(targets)
         while heap:
@@ -119,23 +158,59 @@ class Graph:
             if d > cutoff:
                 break
             done[n] = d
+            name = int(self.node[n])
+            found[name] = d
             self.settled += 1
             if wanted is not None:
-                wanted.discard(n)
+                wanted.discard(name)
                 if not wanted:
                     break
-            for m, w in self.out.get(n, ()):
+            a, b = self.first[n], self.first[n + 1]
+            for m, w in zip(self.to[a:b].tolist(), self.len[a:b].tolist()):
                 if m not in done:
                     heapq.heappush(heap, (d + w, m))
-        return done
+        return found
+
+    def project(self, p: np.ndarray) -> tuple[list[tuple[int, float]], np.ndarray]:
+        """The place on the nearest road: (node, distance) starts, and its point.  Rings of
+        cells are looked at until nothing nearer can lie outside."""
+        cx, cy = (int(np.floor(v / self.side)) for v in p)
+        best, ring = None, 0
+        while len(self.arc):
+            cells = [(i, j) for i in range(cx - ring, cx + ring + 1) for j in range(cy - ring, cy + ring + 1) if max(abs(i - cx), abs(j - cy)) == ring]
+            keys = np.array([self._cell(i, j) for i, j in cells])
+            lo, hi = np.searchsorted(self.cell, keys, "left"), np.searchsorted(self.cell, keys, "right")
+            some = np.unique(np.concatenate([self.arc[i:j] for i, j in zip(lo, hi)])) if (hi > lo).any() else np.zeros(0, np.int64)
+            if len(some):
+                u, v = np.stack([self.x[self.tail[some]], self.y[self.tail[some]]], 1), np.stack([self.x[self.to[some]], self.y[self.to[some]]], 1)
+                square = ((v - u) ** 2).sum(1)
+                t = np.clip(np.where(square == 0, 0.0, ((p - u) * (v - u)).sum(1) / np.where(square == 0, 1, square)), 0, 1)
+                at = u + t[:, None] * (v - u)
+                d = ((at - p) ** 2).sum(1)
+                k = int(np.lexsort((some, d))[0])
+                if best is None or d[k] < best[0]:
+                    w = float(self.len[some[k]])
+                    best = (d[k], [(int(self.node[self.tail[some[k]]]), float(t[k] * w)), (int(self.node[self.to[some[k]]]), float((1 - t[k]) * w))], at[k])
+            if best is not None and best[0] <= (ring * self.side) ** 2:
+                return best[1], best[2]
+            ring += 1
+            if best is None and ring > 1 << 12:
+                break
+        k = int(((self.x - p[0]) ** 2 + (self.y - p[1]) ** 2).argmin())
+        return [(int(self.node[k]), 0.0)], np.array([self.x[k], self.y[k]])
+
+
+def fits(nodes: DataFrame, arcs: DataFrame) -> bool:
+    """Whether the graph is small enough to send to every worker."""
+    return arcs.count() <= BROADCAST_ARCS and nodes.count() <= BROADCAST_ARCS
 
 
 def graph(nodes: DataFrame, arcs: DataFrame) -> Graph:
-    """The whole graph; refused beyond a size that every worker can hold."""
-    if arcs.count() > BROADCAST_ARCS:
+    """The whole graph as arrays; only where it ``fits``."""
+    if not fits(nodes, arcs):
         raise ValueError("the road graph is too large to send to every worker; use bounded_distances")
     a, n = arcs.toPandas(), nodes.toPandas()
-    return Graph(a["src"].to_numpy(), a["dst"].to_numpy(), a["len"].to_numpy(), {int(i): (float(x), float(y)) for i, x, y in zip(n["node"], n["x"], n["y"])})
+    return Graph(*(a[c].to_numpy(np.int64) for c in ("src", "dst", "len")), *(n[c].to_numpy(np.int64) for c in ("node", "x", "y")))
 
 
 def label_roads(obj: np.ndarray, node: np.ndarray, g: Graph, eps: float, prefilter: bool) -> np.ndarray:
@@ -144,7 +219,7 @@ def label_roads(obj: np.ndarray, node: np.ndarray, g: Graph, eps: float, prefilt
     yet visited (all of the graph, or only those near in the plane, up to eps)."""
     n = len(obj)
     label = np.full(n, -1, np.int64)
-    xy = np.array([g.xy[int(k)] for k in node]).reshape(-1, 2)
+    xy = g.places(node)
     rest = set(range(n))
     for s in range(n):
         if s not in rest:
@@ -189,28 +264,13 @@ def nodes_accessed(searched: DataFrame) -> DataFrame:
     return searched.groupBy("snap", "task").agg(F.first("nodes").alias("nodes")).groupBy("snap").agg(F.sum("nodes").alias("nodes"))
 
 
-def _project(g: Graph, p: np.ndarray, near: list[int]) -> list[tuple[int, float]]:
-    """The place on an arc of the members' nodes that lies nearest to a point, as
-    (node, distance) starts."""
-    best = None
-    for a in sorted(set(near)):
-        for b, w in [(a, 0), *g.out.get(a, ())]:
-            u, v = np.array(g.xy[a]), np.array(g.xy[b])
-            square = float(((v - u) ** 2).sum())
-            t = 0.0 if square == 0 else min(1.0, max(0.0, float((p - u) @ (v - u)) / square))
-            d = float(((u + t * (v - u) - p) ** 2).sum())
-            if best is None or (d, a, b) < best[0]:
-                best = ((d, a, b), [(a, t * w), (b, (1 - t) * w)], u + t * (v - u))
-    return best[1:]
-
-
 def road_describe(groups: list[list[int]], at: dict[int, int], g: Graph, cap: float) -> tuple[Buddies, list]:
-    """Buddies by network distance from their projected centre (the plane first)."""
+    """Buddies by network distance from their centre's place on the nearest road."""
     groups = sorted(sorted(m) for m in groups)
     center, radius, starts = np.zeros((len(groups), 2)), np.zeros(len(groups)), []
     for k, m in enumerate(groups):
-        p = np.array([g.xy[at[o]] for o in m]).mean(0)
-        start, center[k] = _project(g, p, [at[o] for o in m]) if len(m) > 1 else ([(at[m[0]], 0.0)], p)
+        p = g.places([at[o] for o in m]).mean(0)
+        start, center[k] = g.project(p) if len(m) > 1 else ([(at[m[0]], 0.0)], p)
         starts.append(start)
         if len(m) > 1:
             d = g.search(start, 4 * cap, {at[o] for o in m})
@@ -218,21 +278,27 @@ def road_describe(groups: list[list[int]], at: dict[int, int], g: Graph, cap: fl
     return Buddies(groups, center, radius), starts
 
 
-def road_step(b: Buddies, at: dict[int, int], g: Graph, cap: float) -> tuple[Buddies, list]:
+def road_start(at: dict[int, int], g: Graph, cap: float) -> Buddies:
+    """Mutual nearest neighbours of the plane; the first step splits what roads part."""
+    objects = sorted(at)
+    return start(dict(zip(objects, map(tuple, g.places([at[o] for o in objects])))), cap)
+
+
+def road_step(b: Buddies, at: dict[int, int], g: Graph, cap: float, snap: int) -> tuple[Buddies, list]:
     """Split, then merge; both look at the plane before they search the roads."""
     groups = []
     for m in b.members:
         rest = [o for o in m if o in at]
         while len(rest) > 1:
-            xy = {o: g.xy[at[o]] for o in rest}
+            xy = dict(zip(rest, map(tuple, g.places([at[o] for o in rest]))))
             p = np.array(list(xy.values())).mean(0)
-            parts = split(rest, p, xy, cap)
+            begin, middle = g.project(p)
+            parts = split(rest, middle, xy, cap)
             if len(parts) > 1:
                 groups += parts[1:]
                 rest = parts[0]
                 continue
-            start, _ = _project(g, p, [at[o] for o in rest])
-            d = g.search(start, cap, {at[o] for o in rest})
+            d = g.search(begin, cap, {at[o] for o in rest})
             far = sorted((-d.get(at[o], float("inf")), o) for o in rest)
             if -far[0][0] <= cap:
                 break
@@ -258,7 +324,17 @@ def road_step(b: Buddies, at: dict[int, int], g: Graph, cap: float) -> tuple[Bud
             used |= {p, q}
             out.append(described.members[p] + described.members[q])
     out += [m for k, m in enumerate(described.members) if k not in used]
-    return road_describe(out, at, g, cap)
+    made, starts = road_describe(out, at, g, cap)
+    old = {tuple(m): s for m, s in zip(b.members, b.since)}
+    made.since = [old.get(tuple(m), snap) for m in made.members]
+    return made, starts
+
+
+def find(parent: np.ndarray, i: int) -> int:
+    while parent[i] != i:
+        parent[i] = parent[parent[i]]
+        i = parent[i]
+    return i
 
 
 def road_buddy_labels(b: Buddies, at: dict[int, int], g: Graph, eps: float) -> dict[int, int]:
@@ -274,6 +350,7 @@ def road_buddy_labels(b: Buddies, at: dict[int, int], g: Graph, eps: float) -> d
         x, y = find(parent, x), find(parent, y)
         parent[max(x, y)] = min(x, y)
 
+    xy = g.places([at[o] for o in order])
     reach: dict[int, dict[int, float]] = {}
 
     def within(a: int, c: int) -> bool:
@@ -298,8 +375,7 @@ def road_buddy_labels(b: Buddies, at: dict[int, int], g: Graph, eps: float) -> d
             for y in range(begin[q], begin[q + 1]):
                 if find(parent, x) == find(parent, y):
                     continue
-                u, v = g.xy[at[order[x]]], g.xy[at[order[y]]]
-                if (u[0] - v[0]) ** 2 + (u[1] - v[1]) ** 2 <= eps * eps and within(at[order[x]], at[order[y]]):
+                if ((xy[x] - xy[y]) ** 2).sum() <= eps * eps and within(at[order[x]], at[order[y]]):
                     unite(x, y)
     low: dict[int, int] = {}
     for x, o in enumerate(order):
@@ -308,9 +384,10 @@ def road_buddy_labels(b: Buddies, at: dict[int, int], g: Graph, eps: float) -> d
     return {o: low[find(parent, x)] for x, o in enumerate(order)}
 
 
-def cluster_buddies(pos: DataFrame, g: Graph, eps: int, min_size: int, cap: float | None = None) -> DataFrame:
-    """snap, obj, cid, nodes, bid, bsize: road clusters by road buddies.  Families of
-    objects that ever come within eps in the plane are processed apart."""
+def cluster_buddies(pos: DataFrame, g: Graph, eps: int, min_size: int, cap: float | None = None, epoch: int = EPOCH) -> DataFrame:
+    """snap, obj, cid, nodes, bid, size, since, epoch: road clusters by road buddies.
+    Families of objects that ever come within eps in the plane in an epoch are
+    processed apart."""
     from comove.operators.families import near_families
 
     cap = eps / 2 if cap is None else cap
@@ -321,14 +398,17 @@ def cluster_buddies(pos: DataFrame, g: Graph, eps: int, min_size: int, cap: floa
         for snap, rows in pdf.sort_values(["snap", "obj"]).groupby("snap"):
             own.settled = 0
             at = {int(o): int(n) for o, n in zip(rows["obj"], rows["node"])}
-            b = Buddies([[o] for o in sorted(at)], np.zeros((len(at), 2)), np.zeros(len(at))) if b is None else b
-            b, _ = road_step(b, at, own, cap)
+            if b is None:
+                b = road_start(at, own, cap)
+                b.since = [int(snap)] * len(b.members)
+            b, _ = road_step(b, at, own, cap, int(snap))
             label = road_buddy_labels(b, at, own, eps)
-            for m in b.members:
+            for m, since in zip(b.members, b.since):
                 for o in m:
-                    out.append((snap, o, label[o], own.settled, m[0], len(m), pdf["family"].iloc[0]))
-        return pd.DataFrame(out, columns=["snap", "obj", "cid", "nodes", "bid", "bsize", "task"])
+                    out.append((snap, o, label[o], own.settled, m[0], len(m), since, pdf["epoch"].iloc[0], pdf["family"].iloc[0]))
+        return pd.DataFrame(out, columns=["snap", "obj", "cid", "nodes", "bid", "size", "since", "epoch", "task"])
 
-    rows = near_families(pos.select("snap", "obj", "x", "y", "node"), eps).groupBy("epoch", "family").applyInPandas(run, CLU + ", nodes long, bid long, bsize int, task long")
+    schema = CLU + ", nodes long, bid long, size int, since int, epoch int, task long"
+    rows = near_families(pos.select("snap", "obj", "x", "y", "node"), eps, epoch).groupBy("epoch", "family").applyInPandas(run, schema)
     big = rows.groupBy("snap", "cid").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= min_size).select("snap", "cid", F.lit(True).alias("big"))
-    return rows.join(big, ["snap", "cid"], "left").select("snap", "obj", F.when(F.col("big"), F.col("cid")).alias("cid"), "nodes", "bid", "bsize", "task")
+    return rows.join(big, ["snap", "cid"], "left").select("snap", "obj", F.when(F.col("big"), F.col("cid")).alias("cid"), "nodes", "bid", "size", "since", "epoch", "task")

@@ -98,7 +98,7 @@ def _(spark, d):
 
 @query("part_drift_core_objects", sql.query(sql.part_drift(), sql.pairs(EPS), select=f"SELECT snap, a AS obj, count(*) AS n FROM near GROUP BY snap, a HAVING count(*) >= {MIN_PTS}"))
 def _(spark, d):
-    return density.core_objects(density.neighbors_grid(views.part_drift(spark, d), EPS), MIN_PTS)
+    return density.core_counts(views.part_drift(spark, d), EPS, MIN_PTS)
 
 
 @query("companions_basic", sql.query(*TEAM_CLU, sql.history(MIN_SIZE), sql.reported(MIN_DUR), select=COMP))

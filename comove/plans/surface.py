@@ -45,8 +45,9 @@ def _(spark, d):
 def _(spark, d):
     from comove.operators import buddies
 
-    own = buddies.clusters(cut(buddies.track(views.team_walk(spark, d), EPS, MIN_PTS), "buddies"))
-    return companions(spark, d, "closed").intersectAll(cand.discover(own, MIN_SIZE, MIN_DUR, "closed"))
+    t = cut(buddies.track(views.team_walk(spark, d), EPS), "buddies")
+    own = cut(buddies.clusters(t, EPS, MIN_PTS), "buddy-clusters")
+    return companions(spark, d, "closed").intersectAll(buddies.discover(own, t, MIN_SIZE, MIN_DUR))
 
 
 @query("companion_check", sql.query(*TEAM_CLU, BASIC, select="SELECT true AS ok, count(*) AS n FROM comp"))
@@ -58,7 +59,7 @@ def _(spark, d):
 @query("redundancy_basic", sql.query(*TEAM_CLU, BASIC, """
 rowsm AS (SELECT start_snap, end_snap, size, members, unnest(string_split(members, ',')) AS obj FROM comp),
 wide AS (SELECT a.start_snap, a.members, a.size, b.start_snap AS s2, b.members AS m2, count(*) AS common FROM rowsm a JOIN rowsm b ON a.obj = b.obj AND b.start_snap <= a.start_snap AND b.end_snap >= a.end_snap AND (b.start_snap < a.start_snap OR b.end_snap > a.end_snap OR b.members <> a.members) GROUP BY ALL),
-heldm AS (SELECT DISTINCT start_snap, members FROM wide WHERE common = size)""", select="SELECT (SELECT count(*) FROM comp) AS companions, (SELECT count(*) FROM heldm) AS redundant, round((SELECT count(*) FROM heldm) / (SELECT count(*) FROM comp), 6) AS share"))
+heldm AS (SELECT DISTINCT start_snap, members FROM wide WHERE common = size)""", select="SELECT (SELECT count(*) FROM comp) AS companions, (SELECT count(*) FROM heldm) AS redundant, round((SELECT count(*) FROM heldm) / nullif((SELECT count(*) FROM comp), 0), 6) AS share"))
 def _(spark, d):
     return measures.redundancy(cut(companions(spark, d), "companions"))
 
@@ -70,11 +71,15 @@ def _(spark, d):
     return measures.trace(cand.history(clu, MIN_SIZE), clu)
 
 
-@query("grid_pruned_fraction", sql.query(sql.team_walk(), sql.pairs(EPS), select="""SELECT p.snap, n * (n - 1) // 2 AS pairs, CAST(coalesce(t, 0) AS BIGINT) AS tested, round(1 - coalesce(t, 0) / (n * (n - 1) // 2), 6) AS pruned
-FROM (SELECT snap, count(*) AS n FROM pos GROUP BY snap) p LEFT JOIN (SELECT snap, count(*) AS t FROM near WHERE a < b GROUP BY snap) USING (snap)"""))
+@query("grid_pruned_fraction", sql.query(sql.team_walk(), f"""
+square AS (SELECT snap, obj, x // {EPS} AS cx, y // {EPS} AS cy FROM pos),
+met AS (SELECT a.snap, count(*) AS t FROM square a JOIN square b ON a.snap = b.snap AND a.obj < b.obj AND abs(a.cx - b.cx) <= 1 AND abs(a.cy - b.cy) <= 1 GROUP BY a.snap)""", select="""SELECT p.snap, n * (n - 1) // 2 AS pairs, CAST(coalesce(t, 0) AS BIGINT) AS tested,
+CASE WHEN n > 1 THEN round(1 - coalesce(t, 0) / (n * (n - 1) // 2), 6) END AS pruned
+FROM (SELECT snap, count(*) AS n FROM pos GROUP BY snap) p LEFT JOIN met USING (snap)"""))
 def _(spark, d):
+    """Pairs whose distance is computed, before the test of it."""
     pos = views.team_walk(spark, d)
-    near = density.neighbors_grid(pos, EPS).where("a < b").groupBy("snap").agg(F.count(F.lit(1)).alias("tested"))
+    near = density.pairs_grid(pos, EPS, test=False).groupBy("snap").agg(F.count(F.lit(1)).alias("tested"))
     return measures.pruned_fraction(near, pos)
 
 
@@ -106,16 +111,17 @@ def _(spark, d):
     return comp.withColumn("kind", kind).groupBy(F.floor(F.col("start_snap") / 52).cast("int").alias("year_no")).pivot("kind", ["small", "large"]).count().na.fill(0)
 
 
-@query("companion_overlap_interval_join", sql.query(*TEAM_CLU, CLOSED, select="SELECT a.start_snap AS start_a, b.start_snap AS start_b, a.members AS a, b.members AS b, least(a.end_snap, b.end_snap) - greatest(a.start_snap, b.start_snap) + 1 AS shared FROM comp a JOIN comp b ON a.start_snap <= b.end_snap AND b.start_snap <= a.end_snap AND a.members < b.members"))
+@query("companion_overlap_interval_join", sql.query(*TEAM_CLU, CLOSED, select="SELECT a.start_snap AS start_a, b.start_snap AS start_b, a.members AS a, b.members AS b, least(a.end_snap, b.end_snap) - greatest(a.start_snap, b.start_snap) + 1 AS shared FROM comp a JOIN comp b ON a.start_snap <= b.end_snap AND b.start_snap <= a.end_snap AND a.members < b.members AND len(list_intersect(string_split(a.members, ','), string_split(b.members, ','))) > 0"))
 def _(spark, d):
-    """Periods of one length overlap only in the same or neighbouring windows of it, so
-    windows are the join's key and the bounds a filter."""
-    comp = cut(companions(spark, d, "closed"), "companions")
+    """Companions that share a member and time.  Members are the join's key; periods of one
+    length overlap only in the same or neighbouring windows of it, which joins the key,
+    and the bounds are a filter."""
+    comp = measures.long_members(cut(companions(spark, d, "closed"), "companions"))
     own = F.floor(F.col("start_snap") / MIN_DUR)
-    a = comp.select(F.explode(F.array(own - 1, own, own + 1)).alias("w"), F.col("start_snap").alias("start_a"), F.col("end_snap").alias("end_a"), F.col("members").alias("a"))
-    b = comp.select(own.alias("w"), F.col("start_snap").alias("start_b"), F.col("end_snap").alias("end_b"), F.col("members").alias("b"))
-    met = a.join(b, "w").where("start_a <= end_b and start_b <= end_a and a < b")
-    return met.select("start_a", "start_b", "a", "b", (F.least("end_a", "end_b") - F.greatest("start_a", "start_b") + 1).alias("shared"))
+    a = comp.select("obj", F.explode(F.array(own - 1, own, own + 1)).alias("w"), F.col("start_snap").alias("start_a"), F.col("end_snap").alias("end_a"), F.col("members").alias("a"))
+    b = comp.select("obj", own.alias("w"), F.col("start_snap").alias("start_b"), F.col("end_snap").alias("end_b"), F.col("members").alias("b"))
+    met = a.join(b, ["obj", "w"]).where("start_a <= end_b and start_b <= end_a and a < b")
+    return met.select("start_a", "start_b", "a", "b", (F.least("end_a", "end_b") - F.greatest("start_a", "start_b") + 1).alias("shared")).distinct()
 
 
 @query("asof_positions", sql.query(sql.team_walk(fill="none"), select="""SELECT o.event_id, o.user_id AS obj, p.snap AS seen_snap, p.x, p.y FROM (SELECT event_id, user_id, CAST(datediff('day', DATE '2024-01-01', CAST(ts AS DATE)) AS INTEGER) AS snap FROM events WHERE event_type = 'error') o
@@ -158,11 +164,13 @@ def _(spark, d):
 
 
 @query("udf_jaccard", sql.query(*TEAM_CLU, CLOSED, select="""SELECT a.start_snap, a.members AS a, b.members AS b, round(len(list_intersect(string_split(a.members, ','), string_split(b.members, ','))) / len(list_distinct(list_concat(string_split(a.members, ','), string_split(b.members, ',')))), 6) AS likeness
-FROM comp a JOIN comp b ON b.start_snap = a.start_snap + 1"""))
+FROM comp a JOIN comp b ON b.start_snap = a.start_snap + 1 AND len(list_intersect(string_split(a.members, ','), string_split(b.members, ','))) > 0"""))
 def _(spark, d):
-    comp = cut(companions(spark, d, "closed"), "companions")
-    after = comp.select((F.col("start_snap") - 1).alias("start_snap"), F.col("members").alias("b"))
-    return comp.select("start_snap", F.col("members").alias("a")).join(after, "start_snap").select("start_snap", "a", "b", F.round(udfs.jaccard("a", "b"), 6).alias("likeness"))
+    """Companions and those that share a member with them and start a snapshot later."""
+    comp = measures.long_members(cut(companions(spark, d, "closed"), "companions"))
+    after = comp.select((F.col("start_snap") - 1).alias("start_snap"), "obj", F.col("members").alias("b"))
+    met = comp.select("start_snap", "obj", F.col("members").alias("a")).join(after, ["start_snap", "obj"]).select("start_snap", "a", "b").distinct()
+    return met.select("start_snap", "a", "b", F.round(udfs.jaccard("a", "b"), 6).alias("likeness"))
 
 
 @query("udaf_enclosing_radius", sql.query(*TEAM_CLU, select="SELECT snap, cid, round(max(sqrt((x - mx) ^ 2 + (y - my) ^ 2)), 6) AS radius FROM (SELECT snap, cid, x, y, avg(x) OVER (PARTITION BY snap, cid) AS mx, avg(y) OVER (PARTITION BY snap, cid) AS my FROM clu JOIN pos USING (snap, obj)) GROUP BY ALL"))

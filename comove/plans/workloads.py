@@ -14,6 +14,7 @@ from comove.operators import roads as road_ops
 from comove.operators.base import cut
 from comove.plans import oracles as sql
 from comove.plans.catalogue import query
+from comove.plans.buddy import found
 from comove.plans.planar import EPS, MIN_DUR, MIN_PTS, MIN_SIZE, SUPPLIER_CLU, TEAM_CLU, team_clusters
 from comove.sources import positions as views
 
@@ -99,8 +100,8 @@ for _method, _closed in (("basic", False), ("closed", True)):
 
 @query("precision_recall_buddy", sql.query(*TEAM_CLU, sql.windows(MIN_SIZE, MIN_DUR, True), ACCURACY, select=ACCURATE))
 def _(spark, d):
-    clu = buddies.clusters(cut(buddies.track(views.team_walk(spark, d), EPS, MIN_PTS), "buddies"))
-    return scored(spark, d, cand.discover(clu, MIN_SIZE, MIN_DUR, "closed"))
+    t, clu = found(spark, d)
+    return scored(spark, d, buddies.discover(clu, t, MIN_SIZE, MIN_DUR))
 
 
 @query("precision_recall_swarm")
