@@ -9,18 +9,18 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from comove.operators.base import components
+from comove.operators.base import components, cut
 from comove.operators.families import clustered_families
 
 
-def closed_sets(rows: list[tuple[int, int, int]], min_size: int, min_dur: int, most: int = 2_000_000) -> list[tuple[tuple[int, ...], tuple[int, ...]]]:
+def closed_sets(rows: list[tuple[int, int, int]], min_size: int, min_dur: int) -> list[tuple[tuple[int, ...], tuple[int, ...]]]:
     """Closed sets of objects, at least ``min_size``, that share a cluster in at least
     ``min_dur`` snapshots in any places, with those snapshots; from (snap, obj, cid).
 
     Every cluster is a transaction; a set's support is a bit mask.  The search
     extends a closed set by objects in order, closes it again, and goes on only if
-    closing added nothing smaller than the extension, so each set is met once.
-    ``most`` bounds the sets visited; more raise an error.
+    closing added nothing smaller than the extension, so each set is met once.  A
+    branch ends when what can still be added would not reach ``min_size``.
     """
     number: dict[tuple[int, int], int] = {}
     mask: dict[int, int] = defaultdict(int)
@@ -28,7 +28,7 @@ def closed_sets(rows: list[tuple[int, int, int]], min_size: int, min_dur: int, m
         mask[obj] |= 1 << number.setdefault((snap, cid), len(number))
     snap_of = [s for s, _ in number]
     objects = sorted(o for o in mask if mask[o].bit_count() >= min_dur)
-    out, visited = [], 0
+    out = []
     stack: list[tuple[int, int, frozenset[int]]] = [((1 << len(number)) - 1, -1, frozenset())]
     while stack:
         tids, last, own = stack.pop()
@@ -42,9 +42,8 @@ def closed_sets(rows: list[tuple[int, int, int]], min_size: int, min_dur: int, m
             closed = frozenset(p for p in objects if mask[p] & t == t)
             if any(p < o and p not in own for p in closed):
                 continue
-            visited += 1
-            if visited > most:
-                raise RuntimeError(f"more than {most} closed sets")
+            if len(closed) + sum(p > o and p not in closed and (mask[p] & t).bit_count() >= min_dur for p in objects) < min_size:
+                continue
             if len(closed) >= min_size:
                 out.append((tuple(sorted(closed)), tuple(sorted(snap_of[i] for i in range(len(number)) if t >> i & 1))))
             stack.append((t, k, closed))
@@ -130,12 +129,15 @@ def segment_clusters(pos: DataFrame, eps: float, min_lines: int) -> DataFrame:
     seg = sub_trajectories(pos).where("x1 <> x2 or y1 <> y2").withColumn("id", F.xxhash64("obj", "seg")).withColumn("size", F.sqrt((F.col("x2") - F.col("x1")) * (F.col("x2") - F.col("x1")) + (F.col("y2") - F.col("y1")) * (F.col("y2") - F.col("y1"))))
     # every distance is at least the gap of the boxes, so near segments share a cell of their widened boxes
     side = max(1.0, float(seg.agg(F.avg("size")).first()[0] or 1.0) + 2 * eps)
-    cells = lambda lo, hi: F.sequence(F.floor((F.least(lo, hi) - eps) / side), F.floor((F.greatest(lo, hi) + eps) / side))
-    boxed = seg.withColumn("cx", F.explode(cells("x1", "x2"))).withColumn("cy", F.explode(cells("y1", "y2")))
-    names = ["id", "obj", "size", "x1", "y1", "x2", "y2"]
+    first = lambda lo, hi: F.floor((F.least(lo, hi) - eps) / side)
+    last = lambda lo, hi: F.floor((F.greatest(lo, hi) + eps) / side)
+    seg = cut(seg.withColumns({"fx": first("x1", "x2"), "fy": first("y1", "y2")}), "segments")
+    boxed = seg.withColumn("cx", F.explode(F.sequence("fx", last("x1", "x2")))).withColumn("cy", F.explode(F.sequence("fy", last("y1", "y2"))))
+    names = ["id", "obj", "size", "x1", "y1", "x2", "y2", "fx", "fy"]
     a, b = (boxed.select("cx", "cy", *[F.col(n).alias(p + n) for n in names]) for p in "ab")
-    pairs = a.join(b, ["cx", "cy"]).where("aid <> bid and (asize > bsize or (asize = bsize and aid < bid))").drop("cx", "cy").distinct()
-    near = pairs.where(segment_distance("a", "b") <= eps).select(F.col("aid").alias("a"), F.col("bid").alias("b"))
+    # a pair is tested in one cell only, the first that both boxes meet
+    met = a.join(b, ["cx", "cy"]).where("(asize > bsize or (asize = bsize and aid < bid)) and cx = greatest(afx, bfx) and cy = greatest(afy, bfy)")
+    near = cut(met.where(segment_distance("a", "b") <= eps).select(F.col("aid").alias("a"), F.col("bid").alias("b")), "near-segments")
     both = near.unionByName(near.select(F.col("b").alias("a"), F.col("a").alias("b"))).withColumn("snap", F.lit(0))
     core = both.groupBy("a").agg((F.count(F.lit(1)) + 1).alias("n")).where(F.col("n") >= min_lines).select(F.col("a").alias("id"))
     inner = both.join(core.withColumnRenamed("id", "a"), "a").join(core.withColumnRenamed("id", "b"), "b").select("snap", "a", "b")

@@ -3,8 +3,13 @@
 A candidate follows the clusters that its present members are in.  Whoever is not
 there waits with an away counter, which a return resets, and leaves beyond
 ``max_away``.  With no absence allowed the result is the strict one.  Paths do
-not decide loose candidates, so they are kept as explicit state, apart for each
-family of objects that ever share a cluster.
+not decide loose candidates, so they are kept as explicit state.
+
+Plain candidates (``basic``) do not know of each other: every new cluster is followed
+on its own, over the snapshots until it qualifies, in a group of its members'
+rows.  With closure (``closed``) a new cluster is compared with all that live, and a
+candidate gives way to one of the same start that covers it; that state is kept
+apart for each family of objects that ever share a cluster.
 """
 
 from __future__ import annotations
@@ -16,8 +21,12 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from comove.operators.base import cut
+from comove.operators.candidates import sized
 from comove.operators.families import clustered_families
 
+COMP = "start_snap int, end_snap int, duration int, size int, members string"
+
 
 @dataclass(frozen=True)
 class Candidate:
@@ -47,13 +56,13 @@ def refine(c: Candidate, place: dict[int, int], min_size: int, max_away: int, an
 
 
 def undominated(candidates: list[Candidate]) -> list[Candidate]:
-    """Without candidates that another covers: all their members, none of them away
-    for longer, an earlier or equal start and no less time together."""
-    keep: list[tuple[Candidate, dict[int, int]]] = []
+    """Without candidates that another one of the same start covers: all their members,
+    none of them away for longer, and no less time together."""
+    keep: dict[int, list[tuple[Candidate, dict[int, int]]]] = defaultdict(list)
     for c in sorted(set(candidates), key=lambda c: (c.start, -len(c.away), -c.together, c.away)):
-        if not any(k.start <= c.start and k.together >= c.together and len(k.away) >= len(c.away) and all(o in m and m[o] <= n for o, n in c.away) and k.start == c.start for k, m in keep):
-            keep.append((c, dict(c.away)))
-    return [c for c, _ in keep]
+        if not any(k.together >= c.together and all(m.get(o, n + 1) <= n for o, n in c.away) for k, m in keep[c.start]):
+            keep[c.start].append((c, dict(c.away)))
+    return [c for own in keep.values() for c, _ in own]
 
 
 def simulate(snaps: list[int], places: dict[int, dict[int, int]], min_size: int, min_dur: int, max_away: int, method: str = "basic", clock: str = "elapsed", anchor: str = "all"):
@@ -66,7 +75,8 @@ def simulate(snaps: list[int], places: dict[int, dict[int, int]], min_size: int,
         groups = defaultdict(set)
         for o, c in place.items():
             groups[c].add(o)
-        now = undominated([n for c in state for n in refine(c, place, min_size, max_away, anchor)])
+        children = [n for c in state for n in refine(c, place, min_size, max_away, anchor)]
+        now = undominated(children) if method == "closed" else list(dict.fromkeys(children))
         old = [c.objects() for c in now]
         for g in groups.values():
             if len(g) >= min_size and (method == "basic" or not any(g <= o for o in old)):
@@ -81,8 +91,36 @@ def simulate(snaps: list[int], places: dict[int, dict[int, int]], min_size: int,
     return reports, sizes
 
 
+def follow(start: int, members: set[int], places: dict[int, dict[int, int]], min_size: int, min_dur: int, max_away: int, anchor: str) -> set[tuple[int, ...]]:
+    """Member sets of what one new cluster has become when it is ``min_dur`` snapshots old."""
+    state = [Candidate(start, tuple((o, 0) for o in sorted(members)), 1)]
+    for snap in range(start + 1, start + min_dur):
+        place = places.get(snap, {})
+        state = list(dict.fromkeys(n for c in state for n in refine(c, place, min_size, max_away, anchor)))
+    return {tuple(sorted(c.objects())) for c in state}
+
+
+def followed(clu: DataFrame, min_size: int, min_dur: int, max_away: int, anchor: str) -> DataFrame:
+    """Comp of plain candidates: a group for every new cluster, of its members' rows."""
+    begin = cut(sized(clu, min_size), "new-clusters")
+    ahead = begin.select(F.col("snap").alias("start"), F.col("cid").alias("head"), "obj", F.explode(F.sequence(F.col("snap"), F.col("snap") + (min_dur - 1))).alias("snap"))
+    rows = ahead.join(clu, ["snap", "obj"])
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        s = int(pdf["start"].iloc[0])
+        places = {int(t): dict(zip(g["obj"].tolist(), g["cid"].tolist())) for t, g in pdf.groupby("snap")}
+        found = sorted(follow(s, set(places[s]), places, min_size, min_dur, max_away, anchor))
+        return pd.DataFrame([(s, s + min_dur - 1, min_dur, len(m), ",".join(map(str, m))) for m in found], columns=["start_snap", "end_snap", "duration", "size", "members"])
+
+    last = clu.agg(F.max("snap")).first()[0]
+    live = rows.where(F.col("start") + (min_dur - 1) <= (last if last is not None else -1))
+    return live.groupBy("start", "head").applyInPandas(run, COMP).distinct()
+
+
 def discover(clu: DataFrame, min_size: int, min_dur: int, max_away: int, method: str = "basic", clock: str = "elapsed", anchor: str = "all") -> DataFrame:
     """Comp of loose companions as they first qualify."""
+    if method == "basic" and clock == "elapsed":
+        return followed(clu, min_size, min_dur, max_away, anchor)
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         places = {int(s): dict(zip(g["obj"].tolist(), g["cid"].tolist())) for s, g in pdf.groupby("snap")}
@@ -90,7 +128,7 @@ def discover(clu: DataFrame, min_size: int, min_dur: int, max_away: int, method:
         rows = {(s, e, d, len(m), ",".join(map(str, m))) for s, e, d, m in found}
         return pd.DataFrame(sorted(rows), columns=["start_snap", "end_snap", "duration", "size", "members"])
 
-    return clustered_families(clu).groupBy("family").applyInPandas(run, "start_snap int, end_snap int, duration int, size int, members string")
+    return clustered_families(clu).groupBy("family").applyInPandas(run, COMP)
 
 
 def space(clu: DataFrame, min_size: int, max_away: int, method: str = "basic", anchor: str = "all") -> DataFrame:

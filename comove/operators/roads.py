@@ -8,6 +8,7 @@ longer than the path, so pairs farther apart than eps in the plane need no path.
 from __future__ import annotations
 
 import heapq
+from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
@@ -24,9 +25,14 @@ from comove.operators.density import CLU, grid_pairs, pairs_grid
 BROADCAST_ARCS = 3_000_000
 
 
-def bounded_distances(sources: DataFrame, arcs: DataFrame, cutoff: int) -> DataFrame:
-    """a, b, d of all nodes b within ``cutoff`` of nodes a (column node), by frontier
-    joins; a round extends every open path by one arc and keeps the shortest."""
+def bounded_distances(sources: DataFrame, arcs: DataFrame, cutoff: int, broadcast_arcs: int | None = None) -> DataFrame:
+    """a, b, d of all nodes b within ``cutoff`` of nodes a (column node).
+
+    A graph of at most ``broadcast_arcs`` arcs is searched by the workers.  Beyond that,
+    frontier joins: a round extends every open path by one arc and keeps the
+    shortest."""
+    if arcs.count() <= (BROADCAST_ARCS if broadcast_arcs is None else broadcast_arcs):
+        return _searched_distances(sources, arcs, cutoff)
     best = cut(sources.select(F.col("node").alias("a"), F.col("node").alias("b"), F.lit(0).cast("long").alias("d")).distinct(), "distances")
     front = best
     arcs = arcs.select(F.col("src").alias("b"), F.col("dst").alias("to"), "len")
@@ -40,6 +46,24 @@ def bounded_distances(sources: DataFrame, arcs: DataFrame, cutoff: int) -> DataF
         best = cut(best.unionByName(front).groupBy("a", "b").agg(F.min("d").alias("d")), "distances")
 
 
+def _searched_distances(sources: DataFrame, arcs: DataFrame, cutoff: int) -> DataFrame:
+    a = arcs.select("src", "dst", "len").toPandas()  # their number is checked
+    src, dst = a["src"].to_numpy(np.int64), a["dst"].to_numpy(np.int64)
+    node = np.unique(np.concatenate([src, dst]))
+    held = sources.sparkSession.sparkContext.broadcast(Graph(src, dst, a["len"].to_numpy(np.int64), node, np.zeros(len(node)), np.zeros(len(node))))
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        g = held.value
+        known = set(g.node.tolist())
+        for pdf in batches:
+            for at in range(0, len(pdf), 500):
+                some = pdf["node"].iloc[at : at + 500].tolist()
+                found = [(n, g.search([(n, 0)], cutoff) if n in known else {n: 0}) for n in some]
+                yield pd.DataFrame({"a": [n for n, d in found for _ in d], "b": [b for _, d in found for b in d], "d": [int(v) for _, d in found for v in d.values()]})
+
+    return cut(sources.select("node").distinct().mapInPandas(run, "a long, b long, d long"), "distances")
+
+
 def netd(pairs: DataFrame, table: DataFrame) -> DataFrame:
     """Adds d to pairs of network positions (a_src, a_dst, a_len, a_off, b_...), from a
     table of node distances: the best of both ends, or along a shared segment."""

@@ -22,8 +22,27 @@ def sparse_clusters(spark, d):
     return cut(density.cluster(views.team_walk(spark, d, fill="none"), EPS, MIN_PTS), "sparse")
 
 
-for _away in (0, 1, 2):
-    query(f"companions_loose_{_away}", STRICT if _away == 0 else None)(lambda spark, d, a=_away: ops.discover(team_clusters(spark, d), MIN_SIZE, MIN_DUR, a, "basic"))
+AWAY = tuple(range(7))
+for _away in AWAY:
+    query(f"companions_loose_{_away}", STRICT if _away == 0 else None)(lambda spark, d, a=_away: ops.discover(cut(team_clusters(spark, d), "clusters"), MIN_SIZE, MIN_DUR, a, "basic"))
+
+
+def loose_clusters(spark, d, view, method: str, away: int):
+    """Clusters for a loose method: by density, or by buddies that wait for strays."""
+    from comove.operators import buddies, density
+
+    if method != "buddy":
+        return cut(density.cluster(view(spark, d), EPS, MIN_PTS), "clusters")
+    return cut(buddies.clusters(cut(buddies.track(view(spark, d), EPS, max_away=away), "loose-buddies"), EPS, MIN_PTS), "buddy-clusters")
+
+
+@query("companions_loose_buddy", "SELECT CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS more")
+def _(spark, d):
+    """How loose companions by loose buddies differ from those by density: not at all."""
+    own = cut(ops.discover(loose_clusters(spark, d, views.team_walk, "buddy", 2), MIN_SIZE, MIN_DUR, 2, "closed"), "loose-own")
+    plain = cut(ops.discover(loose_clusters(spark, d, views.team_walk, "closed", 2), MIN_SIZE, MIN_DUR, 2, "closed"), "loose-plain")
+    missing, more = plain.exceptAll(own).agg(F.count(F.lit(1)).alias("missing")), own.exceptAll(plain).agg(F.count(F.lit(1)).alias("more"))
+    return missing.crossJoin(more)  # one row each
 
 
 @query("companions_loose_closed")
@@ -61,10 +80,12 @@ def _(spark, d):
 
 @query("loose_space")
 def _(spark, d):
+    """Candidates and objects after each snapshot, by the absences allowed."""
     clu, out = cut(team_clusters(spark, d), "clusters"), None
-    for away in (0, 1, 2):
-        rows = ops.space(clu, MIN_SIZE, away, "closed", "majority").select(F.lit(away).alias("max_away"), "snap", "candidates", "objects")
-        out = rows if out is None else out.unionByName(rows)
+    for away in AWAY:
+        for method in ("basic", "closed"):
+            rows = ops.space(clu, MIN_SIZE, away, method, "majority").select(F.lit(away).alias("max_away"), F.lit(method).alias("method"), "snap", "candidates", "objects")
+            out = rows if out is None else out.unionByName(rows)
     return out
 
 

@@ -6,6 +6,7 @@ from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from comove.operators import baselines, buddies, density, measures
 from comove.operators import candidates as cand
@@ -13,12 +14,16 @@ from comove.operators import loose as loose_ops
 from comove.operators import roads as road_ops
 from comove.operators.base import cut
 from comove.plans import oracles as sql
+from comove.plans import road
 from comove.plans.catalogue import query
 from comove.plans.buddy import found
+from comove.plans.loose import loose_clusters
 from comove.plans.planar import EPS, MIN_DUR, MIN_PTS, MIN_SIZE, SUPPLIER_CLU, TEAM_CLU, team_clusters
 from comove.sources import positions as views
+from comove.sources import roads as road_src
 
-SIZES, DURATIONS, AWAY = (5, 8, 10, 15, 20), (3, 5, 8, 10, 12, 15), (0, 1, 2)
+SIZES, DURATIONS, AWAY = (5, 8, 10, 15, 20, 25, 30, 40), (3, 5, 8, 10, 12, 15), tuple(range(7))
+TEAM_SIZES, ROAD_SIZES, ROAD_DURATIONS = (4, 5, 8, 10, 12, 15), (5, 8, 10, 15, 20), (3, 5, 8, 11, 15)
 
 
 def stacked(rows: list[DataFrame]) -> DataFrame:
@@ -29,13 +34,13 @@ def _counted(comp: DataFrame, **labels) -> DataFrame:
     return comp.agg(F.count(F.lit(1)).alias("companions"), F.coalesce(F.sum("size"), F.lit(0)).cast("long").alias("objects")).select(*[F.lit(v).alias(k) for k, v in labels.items()], "companions", "objects")
 
 
-def _sweep_sql(name: str, values, make) -> str:
-    """One WITH query a value, stacked."""
+def _sweep_sql(name: str, values, ctes: tuple[str, ...], methods: tuple[str, ...], make) -> str:
+    """One WITH query a value and method, stacked; all methods but basic have closed starts."""
     parts = []
     for v in values:
-        for method, closed in (("basic", False), ("closed", True)):
-            size, dur = make(v)
-            parts.append(f"SELECT {v} AS {name}, '{method}' AS method, (SELECT count(*) FROM ({sql.query(*SUPPLIER_CLU, sql.windows(size, dur, closed), select='SELECT size FROM comp')})) AS companions, (SELECT CAST(coalesce(sum(size), 0) AS BIGINT) FROM ({sql.query(*SUPPLIER_CLU, sql.windows(size, dur, closed), select='SELECT size FROM comp')})) AS objects")
+        for method in methods:
+            own = sql.query(*ctes, sql.windows(*make(v), method != "basic"), select="SELECT size FROM comp")
+            parts.append(f"SELECT {v} AS {name}, '{method}' AS method, count(*) AS companions, CAST(coalesce(sum(size), 0) AS BIGINT) AS objects FROM ({own})")
     return " UNION ALL ".join(parts)
 
 
@@ -43,22 +48,39 @@ def supplier_clusters(spark, d) -> DataFrame:
     return cut(density.cluster(views.supplier_drift(spark, d), EPS, MIN_PTS), "supplier-clusters")
 
 
-@query("sweep_min_size", _sweep_sql("min_size", SIZES, lambda v: (v, MIN_DUR)))
+PLANAR = ("basic", "closed", "buddy")
+
+
+def planar(clu: DataFrame, t: DataFrame, method: str, min_size: int, min_dur: int) -> DataFrame:
+    if method == "buddy":
+        return buddies.discover(clu, t, min_size, min_dur)
+    return cand.discover(clu, min_size, min_dur, method)
+
+
+def supplier_sweep(spark, d, values, make, name: str) -> DataFrame:
+    t, clu = found(spark, d, view=views.supplier_drift)
+    return stacked([_counted(planar(clu, t, m, *make(v)), **{name: v, "method": m}) for v in values for m in PLANAR])
+
+
+@query("sweep_min_size", _sweep_sql("min_size", SIZES, SUPPLIER_CLU, PLANAR, lambda v: (v, MIN_DUR)))
 def _(spark, d):
-    clu = supplier_clusters(spark, d)
-    return stacked([_counted(cand.discover(clu, v, MIN_DUR, m), min_size=v, method=m) for v in SIZES for m in ("basic", "closed")])
+    return supplier_sweep(spark, d, SIZES, lambda v: (v, MIN_DUR), "min_size")
 
 
-@query("sweep_min_dur", _sweep_sql("min_dur", DURATIONS, lambda v: (MIN_SIZE, v)))
+@query("sweep_min_dur", _sweep_sql("min_dur", DURATIONS, SUPPLIER_CLU, PLANAR, lambda v: (MIN_SIZE, v)))
 def _(spark, d):
-    clu = supplier_clusters(spark, d)
-    return stacked([_counted(cand.discover(clu, MIN_SIZE, v, m), min_dur=v, method=m) for v in DURATIONS for m in ("basic", "closed")])
+    return supplier_sweep(spark, d, DURATIONS, lambda v: (MIN_SIZE, v), "min_dur")
 
 
 @query("sweep_max_away")
 def _(spark, d):
-    clu = cut(team_clusters(spark, d), "clusters")
-    return stacked([_counted(loose_ops.discover(clu, MIN_SIZE, MIN_DUR, v, m, anchor="majority"), max_away=v, method=m) for v in AWAY for m in ("basic", "closed")])
+    """Loose companions of suppliers by the absences allowed; buddies wait as long."""
+    plain = loose_clusters(spark, d, views.supplier_drift, "closed", 0)
+    out = []
+    for v in AWAY:
+        own = loose_clusters(spark, d, views.supplier_drift, "buddy", v)
+        out += [_counted(loose_ops.discover(own if m == "buddy" else plain, MIN_SIZE, MIN_DUR, v, "basic" if m == "basic" else "closed", anchor="majority"), max_away=v, method=m) for m in PLANAR]
+    return stacked(out)
 
 
 @query("sweep_buddy_radius")
@@ -66,9 +88,9 @@ def _(spark, d):
     """Buddies, their size, how many stay unchanged and what is pruned, by radius cap."""
     pos, out = cut(views.team_walk(spark, d), "positions"), []
     for part in (10, 5, 4, 3, 2):
-        t = cut(buddies.track(pos, EPS, MIN_PTS, cap=EPS / part), "buddies")
+        t = cut(buddies.track(pos, EPS, cap=EPS / part), "buddies")
         s = buddies.stats(t).agg(F.sum("buddies").alias("buddies"), F.round(F.avg("mean_size"), 6).alias("mean_size"), F.sum("unchanged").alias("unchanged"))
-        c = buddies.costs(t).agg(F.sum("tested").alias("tested"), F.round(F.avg("pruned"), 6).alias("pruned"))
+        c = buddies.costs(t, EPS, MIN_PTS).agg(F.sum("tested").alias("tested"), F.round(F.avg("pruned"), 6).alias("pruned"))
         out.append(s.crossJoin(c).select(F.lit(part).alias("cap_divisor"), "*"))  # one row each
     return stacked(out)
 
@@ -84,7 +106,7 @@ hits AS (SELECT
   count(DISTINCT CASE WHEN 2 * common >= size + team_size - common THEN members END) AS correct_jaccard, count(DISTINCT CASE WHEN 2 * common >= size + team_size - common THEN team END) AS teams_jaccard,
   count(DISTINCT CASE WHEN common = size THEN members END) AS correct_contain, count(DISTINCT CASE WHEN common = size THEN team END) AS teams_contain FROM met)"""
 ACCURATE = """SELECT retrieved, teams, correct_exact, teams_exact, correct_jaccard, teams_jaccard, correct_contain, teams_contain,
-round(correct_exact / retrieved, 6) AS precision_exact, round(correct_jaccard / retrieved, 6) AS precision_jaccard, round(correct_contain / retrieved, 6) AS precision_contain,
+round(correct_exact / nullif(retrieved, 0), 6) AS precision_exact, round(correct_jaccard / nullif(retrieved, 0), 6) AS precision_jaccard, round(correct_contain / nullif(retrieved, 0), 6) AS precision_contain,
 round(teams_exact / teams, 6) AS recall_exact, round(teams_jaccard / teams, 6) AS recall_jaccard, round(teams_contain / teams, 6) AS recall_contain
 FROM hits, (SELECT count(*) AS retrieved FROM sets), (SELECT count(*) AS teams FROM tsize)"""
 
@@ -104,6 +126,11 @@ def _(spark, d):
     return scored(spark, d, buddies.discover(clu, t, MIN_SIZE, MIN_DUR))
 
 
+def segment_members(spark, d) -> DataFrame:
+    seg = baselines.segment_clusters(views.team_walk(spark, d), 60.0, 3)
+    return cut(seg.groupBy("cluster").agg(F.array_join(F.transform(F.array_sort(F.collect_set("obj")), lambda o: o.cast("string")), ",").alias("members")), "segments")
+
+
 @query("precision_recall_swarm")
 def _(spark, d):
     return scored(spark, d, baselines.swarms(team_clusters(spark, d), MIN_SIZE, MIN_DUR))
@@ -111,59 +138,151 @@ def _(spark, d):
 
 @query("precision_recall_segments")
 def _(spark, d):
-    seg = cut(baselines.segment_clusters(views.team_walk(spark, d), 60.0, 3), "segments")
-    return scored(spark, d, seg.groupBy("cluster").agg(F.array_join(F.transform(F.array_sort(F.collect_set("obj")), lambda o: o.cast("string")), ",").alias("members")))
+    return scored(spark, d, segment_members(spark, d))
 
 
-@query("accuracy_by_min_size")
-def _(spark, d):
-    clu = cut(team_clusters(spark, d), "clusters")
-    return stacked([scored(spark, d, cand.discover(clu, v, MIN_DUR, m), min_size=v, method=m) for v in (4, 5, 8, 10, 12) for m in ("basic", "closed")])
+def _accuracy_sql(name: str, values, make) -> str:
+    parts = [f"SELECT {v} AS {name}, '{m}' AS method, * FROM ({sql.query(*TEAM_CLU, sql.windows(*make(v), m != 'basic'), ACCURACY, select=ACCURATE)})" for v in values for m in PLANAR]
+    return " UNION ALL ".join(parts)
 
 
-@query("accuracy_by_min_dur")
-def _(spark, d):
-    clu = cut(team_clusters(spark, d), "clusters")
-    return stacked([scored(spark, d, cand.discover(clu, MIN_SIZE, v, m), min_dur=v, method=m) for v in DURATIONS for m in ("basic", "closed")])
+def accuracy_sweep(spark, d, values, make, name: str) -> DataFrame:
+    t, clu = found(spark, d)
+    return stacked([scored(spark, d, planar(clu, t, m, *make(v)), **{name: v, "method": m}) for v in values for m in PLANAR])
+
+
+def baseline_accuracy(spark, d, values, make, name: str) -> DataFrame:
+    """The two baselines; sub-trajectory clusters have no thresholds of size or time."""
+    clu, seg = cut(team_clusters(spark, d), "clusters"), segment_members(spark, d)
+    out = [scored(spark, d, baselines.swarms(clu, *make(v)), **{name: v, "method": "swarm"}) for v in values]
+    return stacked(out + [scored(spark, d, seg, **{name: v, "method": "segments"}) for v in values])
+
+
+by_size, by_dur = (lambda v: (v, MIN_DUR)), (lambda v: (MIN_SIZE, v))
+query("accuracy_by_min_size", _accuracy_sql("min_size", TEAM_SIZES, by_size))(lambda spark, d: accuracy_sweep(spark, d, TEAM_SIZES, by_size, "min_size"))
+query("accuracy_by_min_dur", _accuracy_sql("min_dur", DURATIONS, by_dur))(lambda spark, d: accuracy_sweep(spark, d, DURATIONS, by_dur, "min_dur"))
+query("baseline_accuracy_by_min_size")(lambda spark, d: baseline_accuracy(spark, d, TEAM_SIZES, by_size, "min_size"))
+query("baseline_accuracy_by_min_dur")(lambda spark, d: baseline_accuracy(spark, d, DURATIONS, by_dur, "min_dur"))
 
 
 @query("accuracy_by_max_away")
 def _(spark, d):
-    clu = cut(team_clusters(spark, d), "clusters")
-    return stacked([scored(spark, d, loose_ops.discover(clu, MIN_SIZE, MIN_DUR, v, "closed", anchor="majority"), max_away=v) for v in AWAY])
+    """Precision and recall of the three methods on days with absences."""
+    sparse = lambda s, p: views.team_walk(s, p, fill="none")
+    out = []
+    for m in PLANAR:
+        plain = loose_clusters(spark, d, sparse, m, 0)
+        out += [scored(spark, d, loose_ops.discover(plain, MIN_SIZE, 5, v, "basic" if m == "basic" else "closed", anchor="majority"), max_away=v, method=m) for v in AWAY]
+    return stacked(out)
+
+
+VIEWS = {"fleet": lambda spark, d: road_src.fleet(spark, d).select("snap", "obj", "x", "y"), "team": views.team_walk, "supplier": views.supplier_drift, "part": views.part_drift}
+REACH = {"fleet": 150}
+
+
+def measured(spark, d, name: str) -> tuple[DataFrame, int]:
+    return cut(VIEWS[name](spark, d), f"view-{name}"), REACH.get(name, EPS)
+
+
+def stepped(spark, pos: DataFrame, eps: int) -> list[tuple[str, str, float, int]]:
+    """method, step, seconds, rows: every step is written, so that the next one reads it."""
+    out = []
+
+    def step(method: str, name: str, make) -> DataFrame:
+        held = []
+
+        def run() -> DataFrame:
+            held.append(cut(make(), f"step-{name}"))
+            return held[-1]
+
+        seconds, rows = measures.timed(run)
+        out.append((method, name, seconds, rows))
+        return held[-1]
+
+    clu = step("closed", "clustering", lambda: density.cluster(pos, eps, MIN_PTS))
+    step("closed", "intersection", lambda: cand.discover(clu, MIN_SIZE, MIN_DUR, "closed"))
+    step("basic", "intersection", lambda: cand.discover(clu, MIN_SIZE, MIN_DUR))
+    t = step("buddy", "maintenance", lambda: buddies.track(pos, eps))
+    own = step("buddy", "clustering", lambda: buddies.clusters(t, eps, MIN_PTS))
+    step("buddy", "intersection", lambda: buddies.discover(own, t, MIN_SIZE, MIN_DUR))
+    return out
+
+
+@query("step_times")
+def _(spark, d):
+    """view, method, step, seconds, share of the method's time, rows.  The basic method
+    has the clusters of the closed one."""
+    rows = [(v, *r) for v in VIEWS for r in stepped(spark, *measured(spark, d, v))]
+    out = spark.createDataFrame(rows, "view string, method string, step string, seconds double, rows long")  # six rows a view
+    every = F.sum("seconds").over(Window.partitionBy("view", "method"))
+    return out.withColumn("share", F.round(F.col("seconds") / every, 4))
 
 
 @query("compare_methods")
 def _(spark, d):
-    """Candidates and objects at their peak, and results, of each method on the team view."""
-    clu = cut(team_clusters(spark, d), "clusters")
-    t = cut(buddies.track(views.team_walk(spark, d), EPS, MIN_PTS), "buddies")
+    """view, method, seconds, companions, peak_space: the three methods on all views, the
+    baselines on the team view.  Space is the largest candidate set in objects; for
+    buddies tokens and the one copy of members; none for the baselines."""
     out = []
-    for m in ("basic", "closed"):
-        hist = cut(cand.history(clu, MIN_SIZE, cand.closed_starts(clu, MIN_SIZE) if m == "closed" else None), "history")
-        space = measures.peak_space(cand.candidate_space(hist))
-        out.append(space.crossJoin(_counted(cand.reported(hist, MIN_DUR))).select(F.lit(m).alias("method"), F.col("peak_objects").alias("peak_space"), "companions"))
-        if m == "closed":
-            tok = buddies.token_space(hist, t).agg(F.max(F.col("tokens") + F.col("index_members")).alias("peak_space"))
-            out.append(tok.crossJoin(_counted(cand.reported(hist, MIN_DUR))).select(F.lit("buddy").alias("method"), "peak_space", "companions"))
+    for v in VIEWS:
+        pos, eps = measured(spark, d, v)
+        steps = stepped(spark, pos, eps)
+        seconds = {m: sum(s for method, name, s, _ in steps if method == m or (m == "basic" and (method, name) == ("closed", "clustering"))) for m in PLANAR}
+        results = {m: next(r for method, name, _, r in steps if (method, name) == (m, "intersection")) for m in PLANAR}
+        clu = cut(density.cluster(pos, eps, MIN_PTS), "clusters")
+        t = cut(buddies.track(pos, eps), "buddies")
+        starts = cut(cand.closed_starts(clu, MIN_SIZE), "starts")
+        for m in PLANAR:
+            if m == "buddy":
+                rows = buddies.intersect(buddies.token_lives(clu, t, MIN_SIZE, starts), MIN_SIZE)
+                peak = buddies.token_space(rows, t).agg(F.max(F.col("tokens") + F.col("index_members"))).first()[0]
+            else:
+                peak = cand.candidate_space(cand.history(clu, MIN_SIZE, starts if m == "closed" else None)).agg(F.max("objects")).first()[0]
+            out.append((v, m, seconds[m], results[m], peak or 0))
+        if v == "team":
+            for m, make in (("swarm", lambda clu=clu: baselines.swarms(clu, MIN_SIZE, MIN_DUR)), ("segments", lambda: segment_members(spark, d))):
+                s, n = measures.timed(make)
+                out.append((v, m, s + (steps[0][2] if m == "swarm" else 0), n, None))
+    return spark.createDataFrame(out, "view string, method string, seconds double, companions long, peak_space long")
+
+
+def road_sweep(spark, d, values, make, name: str) -> DataFrame:
+    out = []
+    for m in road.METHODS:
+        clu, t = road.road_clusters(spark, d, m, 1)
+        clu = cut(clu, "road-clusters")
+        out += [_counted(road.road_companions(clu, t, m, *make(v)), **{name: v, "method": m}) for v in values]
     return stacked(out)
 
 
-@query("sweep_road_min_size")
+@query("sweep_road_min_size", _sweep_sql("min_size", ROAD_SIZES, (*road.ROAD, road.distances(road.EPS), road.clusters(1)), road.METHODS, lambda v: (v, 5)))
 def _(spark, d):
-    from comove.plans.road import EPS as REACH
-    from comove.plans.road import pairs_table
-
-    pos, table = pairs_table(spark, d)
-    links = cut(road_ops.cluster(pos, table, REACH, 1), "road-clusters")
-    return stacked([_counted(cand.discover(links, v, 5, m), min_size=v, method=m) for v in (5, 8, 10) for m in ("basic", "closed")])
+    return road_sweep(spark, d, ROAD_SIZES, lambda v: (v, 5), "min_size")
 
 
-@query("sweep_road_min_dur")
+@query("sweep_road_min_dur", _sweep_sql("min_dur", ROAD_DURATIONS, (*road.ROAD, road.distances(road.EPS), road.clusters(1)), road.METHODS, lambda v: (5, v)))
 def _(spark, d):
-    from comove.plans.road import EPS as REACH
-    from comove.plans.road import pairs_table
+    return road_sweep(spark, d, ROAD_DURATIONS, lambda v: (5, v), "min_dur")
 
-    pos, table = pairs_table(spark, d)
-    links = cut(road_ops.cluster(pos, table, REACH, 1), "road-clusters")
-    return stacked([_counted(cand.discover(links, 5, v, m), min_dur=v, method=m) for v in (3, 5, 10, 11) for m in ("basic", "closed")])
+
+@query("road_method_costs")
+def _(spark, d):
+    """method, seconds, companions, nodes: the road methods as searches over the graph.
+    Basic and closed share the exhaustive search; only their intersection differs."""
+    out, clusters = [], {}
+    for m in road.METHODS:
+        way = {"basic": "exhaustive", "closed": "exhaustive"}.get(m, m)
+        if way not in clusters:
+            held = []
+
+            def search(way=way, held=held) -> DataFrame:
+                held.append(road.searched(spark, d, way))
+                return held[-1]
+
+            seconds, _ = measures.timed(search)
+            clusters[way] = (held[-1], seconds, road_ops.nodes_accessed(held[-1]).agg(F.sum("nodes")).first()[0])
+        t, seconds, nodes = clusters[way]
+        clu = t.where("cid is not null").select("snap", "obj", "cid")
+        more, n = measures.timed(lambda clu=clu, t=t, m=m: road.road_companions(clu, t, m, road.MIN_SIZE, road.MIN_DUR))
+        out.append((m, seconds + more, n, nodes))
+    return spark.createDataFrame(out, "method string, seconds double, companions long, nodes long")
