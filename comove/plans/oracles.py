@@ -10,20 +10,20 @@ def event_days() -> str:
     return """
 evt AS (SELECT datediff('day', DATE '2024-01-01', CAST(ts AS DATE)) AS snap, user_id AS obj, ts, event_id, CAST(round(value * 100) AS BIGINT) AS cents,
   event_type AS kind, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events WHERE user_id IS NOT NULL AND ts IS NOT NULL),
-lastrow AS (SELECT snap, obj, cents, kind, k FROM (SELECT *, row_number() OVER (PARTITION BY obj, snap ORDER BY ts DESC, event_id DESC) AS r FROM evt WHERE snap BETWEEN 0 AND 29) WHERE r = 1)"""
+lastrow AS (SELECT snap, obj, cents, kind, k FROM (SELECT *, row_number() OVER (PARTITION BY obj, snap ORDER BY ts DESC, event_id DESC) AS r FROM evt) WHERE r = 1)"""
 
 
-def _carry(value: list[str], snaps: int) -> str:
+def _carry(value: list[str]) -> str:
     cols = ", ".join(f"last_value({c} IGNORE NULLS) OVER w AS {c}" for c in value)
     return f"""
 carry AS (SELECT obj, snap, seen IS NOT NULL AS seen, {cols} FROM (
-  SELECT s.obj, t.snap, l.seen, {", ".join("l." + c for c in value)} FROM ({SPINE}) s CROSS JOIN (SELECT unnest(range({snaps})) AS snap) t
+  SELECT s.obj, t.snap, l.seen, {", ".join("l." + c for c in value)} FROM ({SPINE}) s CROSS JOIN (SELECT unnest(range(min(snap), max(snap) + 1)) AS snap FROM lastrow) t
   LEFT JOIN (SELECT *, true AS seen FROM lastrow) l ON l.obj = s.obj AND l.snap = t.snap)
   WINDOW w AS (PARTITION BY obj ORDER BY snap ROWS UNBOUNDED PRECEDING))"""
 
 
 def team_walk(team_size: int = 10, fill: str = "carry") -> str:
-    carry = _carry(["cents", "kind"], 30) if fill == "carry" else "\ncarry AS (SELECT *, true AS seen FROM lastrow)"
+    carry = _carry(["cents", "kind"]) if fill == "carry" else "\ncarry AS (SELECT *, true AS seen FROM lastrow)"
     return event_days() + "," + carry + f""",
 tw AS (SELECT *, obj // {team_size} AS team, CASE WHEN (obj // {team_size}) % 2 = 1 AND snap % 7 = 3 THEN obj // {team_size} - 1 ELSE obj // {team_size} END AS tm FROM carry WHERE cents IS NOT NULL),
 pos AS (SELECT CAST(snap AS INTEGER) AS snap, obj,
@@ -35,11 +35,11 @@ def raw_plane() -> str:
     return event_days() + ",\npos AS (SELECT CAST(snap AS INTEGER) AS snap, obj, cents AS x, 500 * k AS y FROM lastrow WHERE cents IS NOT NULL AND k IS NOT NULL)"
 
 
-def drift(key: str, weekly: bool, snaps: int) -> str:
+def drift(key: str, weekly: bool) -> str:
     snap = "datediff('day', DATE '1995-01-02', CAST(l_shipdate AS DATE)) // 7" if weekly else "(year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1"
     return f"""
 li AS (SELECT {snap} AS snap, {key} AS obj, l_shipdate, l_orderkey, l_linenumber, l_orderkey * 7 + l_linenumber * 13 + {key} AS h, l_returnflag AS flag FROM lineitem),
-lastrow AS (SELECT snap, obj, h, flag FROM (SELECT *, row_number() OVER (PARTITION BY obj, snap ORDER BY l_shipdate DESC, l_orderkey DESC, l_linenumber DESC) AS r FROM li WHERE snap BETWEEN 0 AND {snaps - 1}) WHERE r = 1),""" + _carry(["h", "flag"], snaps) + f""",
+lastrow AS (SELECT snap, obj, h, flag FROM (SELECT *, row_number() OVER (PARTITION BY obj, snap ORDER BY l_shipdate DESC, l_orderkey DESC, l_linenumber DESC) AS r FROM li) WHERE r = 1),""" + _carry(["h", "flag"]) + f""",
 td AS (SELECT *, obj // 10 AS team, CASE WHEN (obj // 10) % 4 IN (2, 3) AND snap % 13 = 5 THEN obj // 10 - 2 ELSE obj // 10 END AS tm FROM carry WHERE h IS NOT NULL),
 pos AS (SELECT CAST(snap AS INTEGER) AS snap, obj,
   CAST(1000 + (tm % 2) * 100000 + snap * 50 + h % 41 - 20 + CASE WHEN seen AND flag = 'R' AND h % 11 = 0 THEN 400 ELSE 0 END AS BIGINT) AS x,
@@ -47,11 +47,11 @@ pos AS (SELECT CAST(snap AS INTEGER) AS snap, obj,
 
 
 def supplier_drift() -> str:
-    return drift("l_suppkey", True, 357)
+    return drift("l_suppkey", True)
 
 
 def part_drift() -> str:
-    return drift("l_partkey", False, 83)
+    return drift("l_partkey", False)
 
 
 def pairs(eps: int) -> str:

@@ -42,9 +42,9 @@ def _(spark, d):
     return views.team_walk(spark, d, fill="none")
 
 
-@query("snapshot_carry_forward", sql.query(sql.event_days(), sql._carry(["cents", "kind"], 30), select="SELECT obj, CAST(snap AS INTEGER) AS snap, seen, cents, kind FROM carry WHERE cents IS NOT NULL"))
+@query("snapshot_carry_forward", sql.query(sql.event_days(), sql._carry(["cents", "kind"]), select="SELECT obj, CAST(snap AS INTEGER) AS snap, seen, cents, kind FROM carry WHERE cents IS NOT NULL"))
 def _(spark, d):
-    return views.carried(views.event_days(spark, d), views.DAYS, ["cents", "kind"]).select("obj", F.col("snap").cast("int").alias("snap"), "seen", "cents", "kind")
+    return views.carried(views.event_days(spark, d), ["cents", "kind"]).select("obj", F.col("snap").cast("int").alias("snap"), "seen", "cents", "kind")
 
 
 NEAR = "SELECT snap, a, b, d2 FROM near"

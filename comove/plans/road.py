@@ -23,7 +23,7 @@ EDGES = """
 edge AS (SELECT p_partkey * 2 AS edge, p_partkey AS src, p_partkey + 1 AS dst, CAST(100 + p_size % 7 * 5 AS BIGINT) AS len, false AS oneway FROM part, w WHERE p_size % 3 <> 0 AND p_partkey % w < w - 1 AND p_partkey + 1 < n
   UNION ALL SELECT p_partkey * 2 + 1, p_partkey, p_partkey + w, CAST(100 + p_size % 5 * 5 AS BIGINT), false FROM part, w WHERE p_size % 3 <> 1 AND p_partkey + w < n),
 arc AS (SELECT src, dst, len FROM edge UNION ALL SELECT dst, src, len FROM edge)"""
-FLEET = sql.event_days() + "," + sql._carry(["cents", "kind"], 30) + """,
+FLEET = sql.event_days() + "," + sql._carry(["cents", "kind"]) + """,
 pos AS (SELECT CAST(snap AS INTEGER) AS snap, obj, (obj // 10 * 5 % (n // w)) * w + (snap + obj // 10 * 7 + cents % 2) % w AS node, (snap + obj // 10 * 7 + cents % 2) % w * 100 AS x, (obj // 10 * 5 % (n // w)) * 100 AS y,
   (snap + obj // 10 * 7 + cents % 2) % w * 100 + cents % 100 AS px, (obj // 10 * 5 % (n // w)) * 100 + cents // 100 % 21 AS py FROM carry, w WHERE cents IS NOT NULL)"""
 

@@ -236,3 +236,31 @@ def _(spark, d):
     stream = spark.readStream.schema(views.POS).option("maxFilesPerTrigger", 1).option("latestFirst", False).parquet(f"{root}/part=*")
     incremental.run_available(stream, target, "companions")
     return target.reports()
+
+
+@query("positions_within", sql.query(sql.team_walk(), select="SELECT snap, obj, x, y FROM pos WHERE x BETWEEN 1000 AND 2500 AND y BETWEEN 0 AND 4000 AND obj IN (0, 1, 2, 3, 21, 22) AND snap BETWEEN 3 AND 20"))
+def _(spark, d):
+    return logs.within(views.team_walk(spark, d), (1000, 0, 2500, 4000), [0, 1, 2, 3, 21, 22], (3, 20))
+
+
+@query("positions_without_noise", sql.query(*TEAM_CLU, select="SELECT snap, obj, x, y FROM pos SEMI JOIN clu USING (snap, obj)"))
+def _(spark, d):
+    return logs.without_noise(views.team_walk(spark, d), team_clusters(spark, d))
+
+
+@query("cluster_bounds", sql.query(*TEAM_CLU, select="SELECT CAST(snap AS INTEGER) AS snap, cid, min(x) AS x1, min(y) AS y1, max(x) AS x2, max(y) AS y2, count(*) AS objects FROM clu JOIN pos USING (snap, obj) GROUP BY ALL"))
+def _(spark, d):
+    return logs.bounds(views.team_walk(spark, d), team_clusters(spark, d))
+
+
+@query("binned_events", "SELECT event_id, CAST(datediff('day', DATE '2024-01-01', CAST(ts AS DATE)) AS INTEGER) AS snap FROM events WHERE ts IS NOT NULL")
+def _(spark, d):
+    return snapshots.binned(views.table(spark, d, "events").where("ts is not null"), "ts", "2024-01-01").select("event_id", "snap")
+
+
+@query("companion_time_spans", sql.query(*TEAM_CLU, CLOSED, select="SELECT members, CAST(sum(duration) AS BIGINT) AS days, CAST(CAST(min(DATE '2024-01-01' + CAST(start_snap AS INTEGER)) AS DATE) AS VARCHAR) AS first_day, CAST(CAST(max(DATE '2024-01-01' + CAST(end_snap AS INTEGER)) AS DATE) AS VARCHAR) AS last_day FROM comp GROUP BY members"))
+def _(spark, d):
+    """Days together and the first and last day, by interval sums over the snapshots."""
+    day = lambda c: F.date_add(F.lit("2024-01-01").cast("date"), F.col(c))
+    long = F.extract(F.lit("DAY"), F.sum(F.make_dt_interval(F.col("duration")))).cast("long")
+    return companions(spark, d, "closed").groupBy("members").agg(long.alias("days"), F.min(day("start_snap")).cast("string").alias("first_day"), F.max(day("end_snap")).cast("string").alias("last_day"))

@@ -27,6 +27,31 @@ def write(pos: DataFrame, path: str, kind: str = "parquet", bucket: int = 100) -
     out.csv(path, header=True) if kind == "csv" else out.format(kind).save(path)
 
 
+def within(pos: DataFrame, box: tuple[int, int, int, int] | None = None, ids: list[int] | None = None, snaps: tuple[int, int] | None = None, bucket: int = 100) -> DataFrame:
+    """Positions in a box (x1, y1, x2, y2), of some objects, in a period.  Plain
+    comparisons, which reach the Parquet scan; a table that ``write`` has partitioned
+    also drops the folders of other periods."""
+    if box is not None:
+        pos = pos.where(F.col("x").between(box[0], box[2]) & F.col("y").between(box[1], box[3]))
+    if ids is not None:
+        pos = pos.where(F.col("obj").isin(ids))
+    if snaps is not None:
+        pos = pos.where(F.col("snap").between(*snaps))
+        if "snap_bucket" in pos.columns:
+            pos = pos.where(F.col("snap_bucket").between(snaps[0] // bucket, snaps[1] // bucket))
+    return pos
+
+
+def without_noise(pos: DataFrame, clu: DataFrame) -> DataFrame:
+    """Positions of clustered objects."""
+    return pos.join(clu.select("snap", "obj"), ["snap", "obj"], "left_semi")
+
+
+def bounds(pos: DataFrame, clu: DataFrame) -> DataFrame:
+    """snap, cid, x1, y1, x2, y2, objects: the bounding box of every cluster."""
+    return pos.join(clu, ["snap", "obj"]).groupBy("snap", "cid").agg(F.min("x").alias("x1"), F.min("y").alias("y1"), F.max("x").alias("x2"), F.max("y").alias("y2"), F.count(F.lit(1)).alias("objects"))
+
+
 class ReplaySource(DataSource):
     """``spark.read`` / ``readStream`` format "positions": teams walking in a line, a
     snapshot for each partition or micro-batch.  Options: objects, snapshots, team."""

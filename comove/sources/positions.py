@@ -13,7 +13,6 @@ from pyspark.sql.types import IntegerType, LongType, StructField, StructType
 from pyspark.sql.window import Window
 
 POS = StructType([StructField("snap", IntegerType()), StructField("obj", LongType()), StructField("x", LongType()), StructField("y", LongType())])
-DAYS = 30
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -25,13 +24,15 @@ def last_per_bin(rows: DataFrame, key: list[str], order: list[str], value: list[
     return rows.groupBy(*key).agg(F.max_by(F.struct(*value), F.struct(*order)).alias("v")).select(*key, "v.*")
 
 
-def carried(rows: DataFrame, snaps: int, value: list[str], fill: str = "carry") -> DataFrame:
-    """Fill every object's absent snapshots from its latest row before (``carry``);
-    ``none`` leaves absences, which break or loosen runs.  Adds ``seen``."""
+def carried(rows: DataFrame, value: list[str], fill: str = "carry") -> DataFrame:
+    """Fill every object's absent snapshots, up to the last one of all objects, from its
+    latest row before (``carry``); ``none`` leaves absences, which break or loosen
+    runs.  Adds ``seen``."""
     seen = rows.withColumn("seen", F.lit(True))
     if fill == "none":
         return seen
-    spine = rows.select("obj").distinct().withColumn("snap", F.explode(F.sequence(F.lit(0), F.lit(snaps - 1))))
+    last = F.broadcast(rows.agg(F.max("snap").alias("last")))  # one row
+    spine = rows.groupBy("obj").agg(F.min("snap").alias("first")).crossJoin(last).select("obj", F.explode(F.sequence("first", "last")).alias("snap"))
     w = Window.partitionBy("obj").orderBy("snap").rowsBetween(Window.unboundedPreceding, 0)
     full = spine.join(seen, ["obj", "snap"], "left")
     return full.select("obj", "snap", F.coalesce("seen", F.lit(False)).alias("seen"), *[F.last(c, True).over(w).alias(c) for c in value]).where(f"{value[0]} is not null")
@@ -47,13 +48,13 @@ def event_days(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = events.select(
         F.datediff("ts", F.lit("2024-01-01")).alias("snap"), F.col("user_id").alias("obj"), "ts", "event_id",
         F.round(F.col("value") * 100).cast("long").alias("cents"), F.col("event_type").alias("kind"), F.get_json_object("props", "$.k").cast("long").alias("k"),
-    ).where(f"snap between 0 and {DAYS - 1}")
+    )
     return last_per_bin(rows, ["obj", "snap"], ["ts", "event_id"], ["cents", "kind", "k"])
 
 
 def team_walk(spark: SparkSession, sf_dir: str, team_size: int = 10, fill: str = "carry") -> DataFrame:
     """Planted teams on two routes that drift, meet in pairs weekly, and lose strays."""
-    rows = carried(event_days(spark, sf_dir), DAYS, ["cents", "kind"], fill)
+    rows = carried(event_days(spark, sf_dir), ["cents", "kind"], fill)
     team = _div(F.col("obj"), team_size)
     tm = F.when((team % 2 == 1) & (F.col("snap") % 7 == 3), team - 1).otherwise(team)
     stray = F.when(F.col("seen") & (F.col("kind") == "error") & (F.col("cents") % 5 == 0), 400).otherwise(0)
@@ -78,10 +79,9 @@ class Drift:
 
     key: str
     weekly: bool
-    snaps: int
 
 
-SUPPLIERS, PARTS = Drift("l_suppkey", True, 357), Drift("l_partkey", False, 83)
+SUPPLIERS, PARTS = Drift("l_suppkey", True), Drift("l_partkey", False)
 
 
 def drift(spark: SparkSession, sf_dir: str, kind: Drift) -> DataFrame:
@@ -92,8 +92,8 @@ def drift(spark: SparkSession, sf_dir: str, kind: Drift) -> DataFrame:
     rows = table(spark, sf_dir, "lineitem").select(
         snap.cast("int").alias("snap"), obj.alias("obj"), "l_shipdate", "l_orderkey", "l_linenumber",
         (F.col("l_orderkey") * 7 + F.col("l_linenumber") * 13 + obj).alias("h"), F.col("l_returnflag").alias("flag"),
-    ).where(f"snap between 0 and {kind.snaps - 1}")
-    rows = carried(last_per_bin(rows, ["obj", "snap"], ["l_shipdate", "l_orderkey", "l_linenumber"], ["h", "flag"]), kind.snaps, ["h", "flag"])
+    ).where("snap is not null and obj is not null")
+    rows = carried(last_per_bin(rows, ["obj", "snap"], ["l_shipdate", "l_orderkey", "l_linenumber"], ["h", "flag"]), ["h", "flag"])
     team = _div(F.col("obj"), 10)
     tm = F.when((team % 4).isin(2, 3) & (F.col("snap") % 13 == 5), team - 2).otherwise(team)
     stray = F.when(F.col("seen") & (F.col("flag") == "R") & (F.col("h") % 11 == 0), 400).otherwise(0)

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from comove.sources.positions import DAYS, carried, event_days, table
+from comove.sources.positions import carried, event_days, table
 
 
 def width(nodes: int) -> int:
@@ -53,7 +53,7 @@ def fleet(spark: SparkSession, sf_dir: str, team_size: int = 10) -> DataFrame:
     planar point (px, py) beside the road for map matching."""
     n = size(spark, sf_dir)
     w = width(n)
-    rows = carried(event_days(spark, sf_dir), DAYS, ["cents", "kind"])
+    rows = carried(event_days(spark, sf_dir), ["cents", "kind"])
     team = _div(F.col("obj"), team_size)
     row = team * 5 % (n // w)
     col = (F.col("snap") + team * 7 + F.col("cents") % 2) % w
