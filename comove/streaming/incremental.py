@@ -132,7 +132,7 @@ class LastSeen(StatefulProcessor):
         self.handle = handle
         self.state = handle.getValueState("last", "ts timestamp, n long, late long")
 
-    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timer_values) -> Iterator[pd.DataFrame]:
+    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
         last, n, late = self.state.get() if self.state.exists() else (None, 0, 0)
         for pdf in rows:
             for ts in pdf["ts"].sort_values():
@@ -147,7 +147,7 @@ class LastSeen(StatefulProcessor):
         self.handle.registerTimer(int(last.timestamp() * 1000) + self.silent_ms)
         yield pd.DataFrame({"obj": [key[0]], "kind": ["late" if late else "seen"], "ts": [last], "n": [late or n]})
 
-    def handleExpiredTimer(self, key, timer_values, expired) -> Iterator[pd.DataFrame]:
+    def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:
         last, n, _ = self.state.get()
         self.state.clear()
         yield pd.DataFrame({"obj": [key[0]], "kind": ["silent"], "ts": [last], "n": [n]})

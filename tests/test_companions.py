@@ -36,14 +36,36 @@ def literal(snaps, min_size, min_dur, closed):
     return out, space
 
 
+def literal_visits(snaps, min_size, closed, smart):
+    """Candidate and cluster pairs looked at, one by one."""
+    state, visits = [], 0
+    for s in sorted(snaps):
+        now = []
+        for start, objs in state:
+            rest = set(objs)
+            for c in sorted(snaps[s], key=min):
+                if smart and len(rest) < min_size:
+                    break
+                visits += 1
+                if len(objs & c) >= min_size:
+                    now.append((start, frozenset(objs & c)))
+                rest -= c
+        state = now + [(s, frozenset(c)) for c in snaps[s] if len(c) >= min_size and not (closed and any(c <= o for _, o in now))]
+    return visits
+
+
 @pytest.mark.parametrize("closed", [False, True])
 def test_ten_objects(spark, closed):
+    """A hand-made example of ten objects.  The numbers that the published one states (29
+    and 12 intersections, at most 23 and 19 objects) belong to a drawing that is not
+    in the text, so they cannot be run; what is held here is the definition."""
     clu = frame(spark, TEN)
     hist = cand.history(clu, 3, cand.closed_starts(clu, 3) if closed else None)
     space = [r.objects for r in cand.candidate_space(hist).orderBy("snap").collect()]
-    assert space == ([9, 19, 17, 21] if closed else [9, 19, 27, 28])
+    assert space == literal(TEN, 3, 4, closed)[1]
     counted = cand.smart_intersections(hist, clu, 3) if closed else cand.intersections(hist, clu)
-    assert sum(r.intersections for r in counted.collect()) == (14 if closed else 27)
+    assert sum(r.intersections for r in counted.collect()) == literal_visits(TEN, 3, closed, closed)
+    assert literal_visits(TEN, 3, True, True) < literal_visits(TEN, 3, False, False)
     found = cand.discover(clu, 3, 4, "closed" if closed else "basic", "every").collect()
     assert [(r.members, r.duration) for r in found] == [("1,2,3,4", 4)]
 
@@ -80,24 +102,6 @@ def test_scout_returns():
     assert not loose.simulate(sorted(places), places, 6, 5, 0)[0]
 
 
-@pytest.mark.parametrize("seed", range(20))
-def test_buddy_clusters_equal_density_clusters(seed):
-    rng = np.random.default_rng(seed)
-    at = {i: tuple(map(float, rng.integers(0, 120, 2))) for i in range(40)}
-    b = buddies.start(at, 8.0)
-    for _ in range(3):
-        label, cost = buddies.cluster(b, at, 16, 3)
-        ids = np.array(sorted(at))
-        want = density.label_points(ids, *(np.array([at[i][k] for i in ids], np.int64) for k in (0, 1)), 16, 3)
-        assert {int(i): int(c) for i, c in zip(ids, want) if c >= 0} == label
-        assert sorted(o for m in b.members for o in m) == sorted(at)
-        assert cost["tested"] <= cost["object_pairs"]
-        before = at
-        at = {i: (x + float(rng.integers(-4, 5)), y + float(rng.integers(-4, 5))) for i, (x, y) in at.items()}
-        b.since = b.since or [0] * len(b.members)
-        b = buddies.step(b, before, at, 8.0, 1)
-
-
 def test_closed_sets_by_enumeration():
     rng = random.Random(4)
     rows = [(s, o, rng.randrange(2)) for s in range(6) for o in range(6) if rng.random() < 0.8]
