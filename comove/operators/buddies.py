@@ -9,9 +9,10 @@ clustering and intersection cost, never their result, so any partition of object
 will do: an epoch's objects are dealt by where they first stand, in cells and
 parts of bounded size, and each part is tracked in a task of its own.
 
-Clustering by buddies is relational: a buddy with enough members within half of eps
-is one core unit, buddies farther apart than eps plus radii are skipped whole,
-and one near pair of objects unites two such units.
+Clustering by buddies: a buddy with enough members within half of eps is one core
+unit, buddies farther apart than eps plus radii are skipped whole, and one near
+pair of objects unites two such units; snapshots that fit are clustered in a task
+each, larger ones by joins.
 
 Discovery by buddies runs on tokens: while a buddy stays unchanged and its members
 share their cluster, they are one token with a size; objects stand for themselves
@@ -31,8 +32,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from comove.operators import candidates as cand
-from comove.operators.base import components, cut
-from comove.operators.density import grid_pairs, pairs_grid
+from comove.operators.base import components, cut, joined
+from comove.operators.density import CLU, fits_one_task, grid_pairs, pairs_grid
 
 #: Snapshots of an epoch, and most objects that are tracked in one task.
 EPOCH, GROUP = 64, 4096
@@ -263,8 +264,57 @@ def tested_pairs(unit: DataFrame, near: DataFrame, eps: int, test: bool = True)
     return (met.where(dx * dx + dy * dy <= eps * eps) if test else met).select("snap", "p", "q", "a", "b", "sp", "sq")
 
 
-def cluster(unit: DataFrame, eps: int, min_pts: int) -> DataFrame:
-    """Clu, equal to the plain density clustering."""
+def label_units(obj: np.ndarray, xy: np.ndarray, unit: np.ndarray, solid: np.ndarray, center: np.ndarray, radius: np.ndarray, eps: float, min_pts: int) -> np.ndarray:
+    """Cluster label of each object of one snapshot, -1 for noise.  Objects come sorted by
+    unit; object pairs are made only for units that may be near."""
+    n = len(obj)
+    begin = np.flatnonzero(np.diff(unit, prepend=unit[0] - 1)) if n else np.zeros(0, np.int64)
+    size = np.diff(np.append(begin, n))
+    c, r, whole = center[begin], radius[begin], solid[begin]
+    i, j = grid_pairs(c[:, 0], c[:, 1], eps + 2 * float(r.max(initial=0)) + 1e-9)
+    near = np.sqrt(((c[i] - c[j]) ** 2).sum(1)) - r[i] - r[j] <= eps + 1e-9
+    own = np.flatnonzero(~whole & (size > 1))
+    i, j = np.concatenate([i[near], own]), np.concatenate([j[near], own])
+    many = size[i] * size[j]
+    k = np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many)
+    wide = np.repeat(size[j], many)
+    a, b = np.repeat(begin[i], many) + k // wide, np.repeat(begin[j], many) + k % wide
+    close = (((xy[a] - xy[b]) ** 2).sum(1) <= eps * eps) & ((np.repeat(i != j, many)) | (a < b))
+    a, b = a[close], b[close]
+    core = solid | (np.bincount(a, minlength=n) + np.bincount(b, minlength=n) + 1 >= min_pts)
+    node = np.where(solid, np.repeat(begin, size), np.arange(n))
+    linked = core[a] & core[b]
+    root = joined(n, node[a[linked]], node[b[linked]])[node]
+    none = np.iinfo(np.int64).max
+    low = np.full(n, none)
+    np.minimum.at(low, root[core], obj[core])
+    label = np.where(core, low[root], none)
+    for p, q in ((a, b), (b, a)):
+        edge = core[p] & ~core[q]
+        np.minimum.at(label, q[edge], low[root[p[edge]]])
+    return np.where(label == none, -1, label)
+
+
+def cluster_grouped(unit: DataFrame, eps: int, min_pts: int) -> DataFrame:
+    """The same, one task for each snapshot."""
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values(["unit", "obj"])
+        pair = lambda x, y: pdf[[x, y]].to_numpy(float)
+        label = label_units(pdf["obj"].to_numpy(np.int64), pair("x", "y"), pdf["unit"].to_numpy(np.int64), pdf["solid"].to_numpy(bool), pair("cx", "cy"), pdf["radius"].to_numpy(float), eps, min_pts)
+        keep = label >= 0
+        return pd.DataFrame({"snap": pdf["snap"].to_numpy(np.int32)[keep], "obj": pdf["obj"].to_numpy(np.int64)[keep], "cid": label[keep]})
+
+    at = lambda c, alone: F.when(F.col("near"), F.col(c)).otherwise(alone).alias(c)
+    rows = unit.select("snap", "obj", "x", "y", "unit", "solid", at("cx", F.col("x")), at("cy", F.col("y")), at("radius", F.lit(0.0)))
+    return rows.groupBy("snap").applyInPandas(run, CLU)
+
+
+def cluster(unit: DataFrame, eps: int, min_pts: int, mode: str = "auto") -> DataFrame:
+    """Clu, equal to the plain density clustering.  Modes: grouped, relational, or auto,
+    which takes grouped while snapshots are small enough for one task."""
+    if mode == "grouped" or (mode == "auto" and fits_one_task(unit, eps)):
+        return cluster_grouped(unit, eps, min_pts)
     close = cut(tested_pairs(unit, unit_pairs(unit, eps), eps), "close")
     counts = close.where("not (sp and sq)").select("snap", F.explode(F.array("a", "b")).alias("obj")).groupBy("snap", "obj").agg((F.count(F.lit(1)) + 1).alias("n"))
     loose = unit.where("not solid").select("snap", "obj", F.col("obj").alias("node")).join(counts, ["snap", "obj"], "left").where(F.coalesce("n", F.lit(1)) >= min_pts).drop("n")
@@ -279,8 +329,8 @@ def cluster(unit: DataFrame, eps: int, min_pts: int) -> DataFrame:
     return labels.unionByName(border)
 
 
-def clusters(tracked: DataFrame, eps: int, min_pts: int, rule: str = "tight") -> DataFrame:
-    return cluster(cut(units(tracked, eps, min_pts, rule), "units"), eps, min_pts)
+def clusters(tracked: DataFrame, eps: int, min_pts: int, rule: str = "tight", mode: str = "auto") -> DataFrame:
+    return cluster(cut(units(tracked, eps, min_pts, rule), "units"), eps, min_pts, mode)
 
 
 def stats(tracked: DataFrame) -> DataFrame:

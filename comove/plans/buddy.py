@@ -31,7 +31,8 @@ def _(spark, d):
 
 @query("buddy_clusters_by_epoch", sql.query(*TEAM_CLU, select=CLUSTERS))
 def _(spark, d):
-    return buddies.clusters(tracked(spark, d, epoch=7, strict=True, group=4), EPS, MIN_PTS, "paper")
+    """Many small tasks and the relational form."""
+    return buddies.clusters(tracked(spark, d, epoch=7, strict=True, group=4), EPS, MIN_PTS, "paper", "relational")
 
 
 @query("buddy_clusters_loose", sql.query(*TEAM_CLU, select=CLUSTERS))

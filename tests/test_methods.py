@@ -55,7 +55,8 @@ def test_one_crowd_in_several_tasks_gives_the_same_clusters(spark):
     assert rows_of(density.cluster(pos, 16, 3, "bruteforce").select("snap", "obj", "cid")) == want
     for more, rule in (({}, "tight"), ({"group": 3, "epoch": 2, "strict": True}, "paper"), ({"max_away": 2, "cap": 5.0}, "tight")):
         t = cut(buddies.track(pos, 16, **more), "buddies")
-        assert rows_of(buddies.clusters(t, 16, 3, rule).select("snap", "obj", "cid")) == want
+        for mode in ("relational", "grouped"):
+            assert rows_of(buddies.clusters(t, 16, 3, rule, mode).select("snap", "obj", "cid")) == want
         assert buddies.violations(t, more.get("cap", 8.0)).count() == 0
         clu = cut(density.cluster(pos, 16, 3), "clusters")
         for report in ("first", "every"):
