@@ -11,7 +11,7 @@ A shard holds ``SHARD`` consecutive slots as records of one fixed stride, so slo
 s lies in shard s // SHARD at byte (s % SHARD) * stride, and a reader resumes at
 any slot by opening one shard.  Executors share no file system but Spark's, so a
 shard is a row (shard, records, body) of a table in the shared folder whose body
-is the flat fixed-stride bytes; ``records`` reads the shards from a slot on and no
+is the flat fixed-stride bytes (the table's pages are compressed); ``records`` reads the shards from a slot on and no
 others.  ``export`` writes the same bytes as files where a common folder exists.
 
 Cases: null text is empty and consists of the end token; a null id keeps its
@@ -165,7 +165,7 @@ def materialise(docs: DataFrame, key: int = KEY, path: str | None = None) -> Dat
         if filled:
             yield closed()
 
-    return cut(placed.mapInPandas(write, "shard long, records int, body binary"), "shards")
+    return cut(placed.mapInPandas(write, "shard long, records int, body binary"), "shards", "zstd")
 
 
 def records(shards: DataFrame, first_slot: int = 0) -> DataFrame:
