@@ -15,6 +15,7 @@ apart for each family of objects that ever share a cluster.
 from __future__ import annotations
 
 from collections import defaultdict
+from collections.abc import Sequence
 from dataclasses import dataclass
 
 import pandas as pd
@@ -25,7 +26,8 @@ from comove.operators.base import cut
 from comove.operators.candidates import sized
 from comove.operators.families import clustered_families
 
-COMP = "start_snap int, end_snap int, duration int, size int, members string"
+COLUMNS = ["max_away", "start_snap", "end_snap", "duration", "size", "members"]
+SWEEP = "max_away int, start_snap int, end_snap int, duration int, size int, members string"
 
 
 @dataclass(frozen=True)
@@ -100,8 +102,9 @@ def follow(start: int, members: set[int], places: dict[int, dict[int, int]], min
     return {tuple(sorted(c.objects())) for c in state}
 
 
-def followed(clu: DataFrame, min_size: int, min_dur: int, max_away: int, anchor: str) -> DataFrame:
-    """Comp of plain candidates: a group for every new cluster, of its members' rows."""
+def followed(clu: DataFrame, min_size: int, min_dur: int, aways: Sequence[int], anchor: str) -> DataFrame:
+    """max_away and Comp of plain candidates: a group for every new cluster, of its
+    members' rows."""
     begin = cut(sized(clu, min_size), "new-clusters")
     ahead = begin.select(F.col("snap").alias("start"), F.col("cid").alias("head"), "obj", F.explode(F.sequence(F.col("snap"), F.col("snap") + (min_dur - 1))).alias("snap"))
     rows = ahead.join(clu, ["snap", "obj"])
@@ -109,38 +112,45 @@ def followed(clu: DataFrame, min_size: int, min_dur: int, max_away: int, anchor:
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         s = int(pdf["start"].iloc[0])
         places = {int(t): dict(zip(g["obj"].tolist(), g["cid"].tolist())) for t, g in pdf.groupby("snap")}
-        found = sorted(follow(s, set(places[s]), places, min_size, min_dur, max_away, anchor))
-        return pd.DataFrame([(s, s + min_dur - 1, min_dur, len(m), ",".join(map(str, m))) for m in found], columns=["start_snap", "end_snap", "duration", "size", "members"])
+        found = [(v, m) for v in aways for m in sorted(follow(s, set(places[s]), places, min_size, min_dur, v, anchor))]
+        return pd.DataFrame([(v, s, s + min_dur - 1, min_dur, len(m), ",".join(map(str, m))) for v, m in found], columns=COLUMNS)
 
     last = clu.agg(F.max("snap")).first()[0]
     live = rows.where(F.col("start") + (min_dur - 1) <= (last if last is not None else -1))
-    return live.groupBy("start", "head").applyInPandas(run, COMP).distinct()
+    return live.groupBy("start", "head").applyInPandas(run, SWEEP).distinct()
 
 
 def discover(clu: DataFrame, min_size: int, min_dur: int, max_away: int, method: str = "basic", clock: str = "elapsed", anchor: str = "all") -> DataFrame:
     """Comp of loose companions as they first qualify."""
+    return sweep(clu, min_size, min_dur, (max_away,), method, clock, anchor).drop("max_away")
+
+
+def sweep(clu: DataFrame, min_size: int, min_dur: int, aways: Sequence[int], method: str = "basic", clock: str = "elapsed", anchor: str = "all") -> DataFrame:
+    """max_away and Comp for several bounds of absence, in one pass over the clusters."""
     if method == "basic" and clock == "elapsed":
-        return followed(clu, min_size, min_dur, max_away, anchor)
+        return followed(clu, min_size, min_dur, aways, anchor)
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         places = {int(s): dict(zip(g["obj"].tolist(), g["cid"].tolist())) for s, g in pdf.groupby("snap")}
-        found, _ = simulate(sorted(places), places, min_size, min_dur, max_away, method, clock, anchor)
-        rows = {(s, e, d, len(m), ",".join(map(str, m))) for s, e, d, m in found}
-        return pd.DataFrame(sorted(rows), columns=["start_snap", "end_snap", "duration", "size", "members"])
+        rows = set()
+        for v in aways:
+            found, _ = simulate(sorted(places), places, min_size, min_dur, v, method, clock, anchor)
+            rows |= {(v, s, e, d, len(m), ",".join(map(str, m))) for s, e, d, m in found}
+        return pd.DataFrame(sorted(rows), columns=COLUMNS)
 
-    return clustered_families(clu).groupBy("family").applyInPandas(run, COMP)
+    return clustered_families(clu).groupBy("family").applyInPandas(run, SWEEP)
 
 
-def space(clu: DataFrame, min_size: int, max_away: int, method: str = "basic", anchor: str = "all") -> DataFrame:
-    """snap, candidates, objects of the loose candidate set."""
+def space(clu: DataFrame, min_size: int, aways: Sequence[int], method: str = "basic", anchor: str = "all") -> DataFrame:
+    """max_away, snap, candidates, objects of the loose candidate set."""
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         places = {int(s): dict(zip(g["obj"].tolist(), g["cid"].tolist())) for s, g in pdf.groupby("snap")}
-        _, sizes = simulate(sorted(places), places, min_size, 1 << 30, max_away, method, "elapsed", anchor)
-        return pd.DataFrame(sizes, columns=["snap", "candidates", "objects"])
+        rows = [(v, *row) for v in aways for row in simulate(sorted(places), places, min_size, 1 << 30, v, method, "elapsed", anchor)[1]]
+        return pd.DataFrame(rows, columns=["max_away", "snap", "candidates", "objects"])
 
-    rows = clustered_families(clu).groupBy("family").applyInPandas(run, "snap int, candidates long, objects long")
-    return rows.groupBy("snap").agg(F.sum("candidates").alias("candidates"), F.sum("objects").alias("objects"))
+    rows = clustered_families(clu).groupBy("family").applyInPandas(run, "max_away int, snap int, candidates long, objects long")
+    return rows.groupBy("max_away", "snap").agg(F.sum("candidates").alias("candidates"), F.sum("objects").alias("objects"))
 
 
 def is_loose_companion(comp: DataFrame, clu: DataFrame, max_away: int) -> DataFrame:

@@ -81,12 +81,9 @@ def _(spark, d):
 @query("loose_space")
 def _(spark, d):
     """Candidates and objects after each snapshot, by the absences allowed."""
-    clu, out = cut(team_clusters(spark, d), "clusters"), None
-    for away in AWAY:
-        for method in ("basic", "closed"):
-            rows = ops.space(clu, MIN_SIZE, away, method, "majority").select(F.lit(away).alias("max_away"), F.lit(method).alias("method"), "snap", "candidates", "objects")
-            out = rows if out is None else out.unionByName(rows)
-    return out
+    clu = cut(team_clusters(spark, d), "clusters")
+    basic, closed = (ops.space(clu, MIN_SIZE, AWAY, m, "majority").withColumn("method", F.lit(m)) for m in ("basic", "closed"))
+    return basic.unionByName(closed)
 
 
 @query("swarms_closed")

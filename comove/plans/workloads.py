@@ -74,13 +74,19 @@ def _(spark, d):
 
 @query("sweep_max_away")
 def _(spark, d):
-    """Loose companions of suppliers by the absences allowed; buddies wait as long."""
-    plain = loose_clusters(spark, d, views.supplier_drift, "closed", 0)
+    """Loose companions of suppliers by the absences allowed; buddies wait for the longest."""
+    every = spark.createDataFrame([(v, m) for v in AWAY for m in PLANAR], "max_away int, method string")
+    found = loose_by_method(spark, d, views.supplier_drift, MIN_DUR).groupBy("max_away", "method").agg(F.count(F.lit(1)).alias("companions"), F.sum("size").cast("long").alias("objects"))
+    return every.join(found, ["max_away", "method"], "left").na.fill(0)
+
+
+def loose_by_method(spark, d, view, min_dur: int) -> DataFrame:
+    """max_away, method and Comp of the three loose methods."""
     out = []
-    for v in AWAY:
-        own = loose_clusters(spark, d, views.supplier_drift, "buddy", v)
-        out += [_counted(loose_ops.discover(own if m == "buddy" else plain, MIN_SIZE, MIN_DUR, v, "basic" if m == "basic" else "closed", anchor="majority"), max_away=v, method=m) for m in PLANAR]
-    return stacked(out)
+    for m in PLANAR:
+        clu = loose_clusters(spark, d, view, m, max(AWAY))
+        out.append(loose_ops.sweep(clu, MIN_SIZE, min_dur, AWAY, "basic" if m == "basic" else "closed", anchor="majority").withColumn("method", F.lit(m)))
+    return cut(stacked(out), "loose-sweep")
 
 
 @query("sweep_buddy_radius")
@@ -168,12 +174,8 @@ query("baseline_accuracy_by_min_dur")(lambda spark, d: baseline_accuracy(spark,
 @query("accuracy_by_max_away")
 def _(spark, d):
     """Precision and recall of the three methods on days with absences."""
-    sparse = lambda s, p: views.team_walk(s, p, fill="none")
-    out = []
-    for m in PLANAR:
-        plain = loose_clusters(spark, d, sparse, m, 0)
-        out += [scored(spark, d, loose_ops.discover(plain, MIN_SIZE, 5, v, "basic" if m == "basic" else "closed", anchor="majority"), max_away=v, method=m) for v in AWAY]
-    return stacked(out)
+    comp = loose_by_method(spark, d, lambda s, p: views.team_walk(s, p, fill="none"), 5)
+    return stacked([scored(spark, d, comp.where((F.col("max_away") == v) & (F.col("method") == m)), max_away=v, method=m) for v in AWAY for m in PLANAR])
 
 
 VIEWS = {"fleet": lambda spark, d: road_src.fleet(spark, d).select("snap", "obj", "x", "y"), "team": views.team_walk, "supplier": views.supplier_drift, "part": views.part_drift}
