@@ -285,3 +285,23 @@ def test_interpolation_and_asof(spark):
     pos = positions(spark, [(0, 1, 0, 0), (4, 1, 8, 2), (2, 2, 5, 5)])
     assert rows_of(snapshots.interpolated(pos).where("obj = 1")) == {(0, 1, 0, 0), (1, 1, 2, 0), (2, 1, 4, 1), (3, 1, 6, 1), (4, 1, 8, 2)}
     assert sorted(r.snap for r in snapshots.binned(spark.sql("select timestamp'2024-01-03 05:00:00' as t union all select timestamp'2024-01-01 00:00:00'"), "t", "2024-01-01").collect()) == [0, 2]
+
+
+def test_dense_crowds_are_clustered_without_their_pairs(monkeypatch):
+    """Labels equal the definition, and a crowd of 40,000 at different places, which has
+    100 million near pairs, never makes more than a few of them at once."""
+    rng = np.random.default_rng(5)
+    for k, (n, wide, eps, least) in enumerate([(0, 9, 5, 3), (1, 9, 5, 1), (60, 40, 5, 3), (200, 60, 7, 4), (300, 25, 3, 6), (150, 900, 40, 2), (90, 30, 1, 2)]):
+        x, y, obj = rng.integers(-wide, wide, n), rng.integers(0, wide, n), rng.permutation(n) + 10
+        near = (x[:, None] - x) ** 2 + (y[:, None] - y) ** 2 <= eps * eps
+        core = near.sum(1) >= least
+        want = np.where(core, obj, -1)
+        for _ in range(n):
+            want = np.array([min((want[j] for j in np.flatnonzero(near[i] & core)), default=-1) if core[i] else -1 for i in range(n)])
+        want = np.array([want[i] if core[i] else min((want[j] for j in np.flatnonzero(near[i] & core)), default=-1) for i in range(n)])
+        assert density.label_points(obj, x, y, eps, least).tolist() == want.tolist(), k
+    made = []
+    monkeypatch.setattr(density, "spread", lambda lo, hi, most, plain=density.spread: ((made.append(len(i)), (i, j))[1] for i, j in plain(lo, hi, most)))
+    x, y = rng.integers(0, 3000, (2, 40_000))
+    got = density.label_points(np.arange(40_000), np.append(x[1:], 9000), y, 2000, 3)
+    assert got[:-1].max() == 0 and got[-1] == -1 and sum(made) < 2_000_000
