@@ -305,3 +305,16 @@ def test_dense_crowds_are_clustered_without_their_pairs(monkeypatch):
     x, y = rng.integers(0, 3000, (2, 40_000))
     got = density.label_points(np.arange(40_000), np.append(x[1:], 9000), y, 2000, 3)
     assert got[:-1].max() == 0 and got[-1] == -1 and sum(made) < 2_000_000
+
+
+def test_bruteforce_in_blocks_tests_every_pair(spark):
+    """Blocks of a few objects, a repeated row, a row without a place, and one block give
+    the pairs of the definition, and far coordinates stay exact."""
+    far = 1 << 30
+    rows = [*walk(4, 30, 3), (0, 900, 5, 5), (0, 900, 5, 5), (1, 901, far, far), (1, 902, far + 3, far + 4), (1, 903, None, 7)]
+    want = sorted((s, a, b, (x - u) ** 2 + (y - v) ** 2) for s, a, x, y in rows for t, b, u, v in rows if s == t and x is not None and u is not None and (x - u) ** 2 + (y - v) ** 2 <= 256)
+    for block in (4, None):
+        assert sorted(tuple(r) for r in density.neighbors_bruteforce(positions(spark, rows), 16, block).collect()) == want
+    # only what is near leaves a task: no pair of a snapshot is joined by Spark
+    plan = density.neighbors_bruteforce(positions(spark, rows), 16)._jdf.queryExecution().optimizedPlan().toString()
+    assert "Join" not in plan.replace("Join Inner, (snap", "", 1)
