@@ -318,3 +318,20 @@ def test_bruteforce_in_blocks_tests_every_pair(spark):
     # only what is near leaves a task: no pair of a snapshot is joined by Spark
     plan = density.neighbors_bruteforce(positions(spark, rows), 16)._jdf.queryExecution().optimizedPlan().toString()
     assert "Join" not in plan.replace("Join Inner, (snap", "", 1)
+
+
+def test_roads_alone_decide_without_listing_all_pairs(spark):
+    """A crowd at one node, a chain, and objects without a node or off the graph: with
+    and without the plane's test the clusters are the definition's, and the rows that
+    are joined do not grow with the square of the snapshot."""
+    arcs = cut(spark.createDataFrame([(a, b, 100) for k in range(40) for a, b in ((k, k + 1), (k + 1, k)) if k != 20], "src long, dst long, len long"), "arcs")
+    rows = [(0, o, 5, 500, 0) for o in range(400)] + [(0, 1000 + k, k, 100 * k, 0) for k in (6, 7, 20, 21, 30)] + [(0, 2000, 90, 9000, 0), (0, 2001, None, 0, 0), (0, 2002, None, 0, 0)]
+    pos = cut(spark.createDataFrame(rows, "snap int, obj long, node long, x long, y long"), "pos")
+    table = roads.bounded_distances(pos.where("node is not null").select("node"), arcs, 150)
+    want = {(0, o, 0) for o in [*range(400), 1006, 1007]} | {(0, o, o) for o in (1020, 1021, 1030, 2000, 2001, 2002)}
+    for prefilter in (False, True):
+        assert rows_of(roads.cluster(pos, table, 150, 1, prefilter).select("snap", "obj", "cid")) == want
+    assert rows_of(roads.direct_pairs(pos.where("obj >= 1000"), table, 150, prefilter=False)) == {(0, 1006, 1007, 100)}
+    plan = roads.direct_pairs(pos, table, 150, prefilter=False)._jdf.queryExecution().optimizedPlan().toString()
+    joins = [line for line in plan.splitlines() if "Join" in line]
+    assert len(joins) == 2 and not any("(snap#" in line and "node" not in line and "nb" not in line for line in joins)
