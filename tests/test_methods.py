@@ -335,3 +335,16 @@ def test_roads_alone_decide_without_listing_all_pairs(spark):
     plan = roads.direct_pairs(pos, table, 150, prefilter=False)._jdf.queryExecution().optimizedPlan().toString()
     joins = [line for line in plan.splitlines() if "Join" in line]
     assert len(joins) == 2 and not any("(snap#" in line and "node" not in line and "nb" not in line for line in joins)
+
+
+def test_replay_follows_the_events(spark, tmp_path):
+    """Only who has an event on a day is replayed, by the day's last one; no event, no row."""
+    from comove.plans import registry
+
+    rows = [("2024-01-01 01:00:00", 1, 7, 0.41), ("2024-01-01 02:00:00", 2, 7, 0.5), ("2024-01-03 00:00:00", 3, 0, 20.0), ("2024-01-02 00:00:00", 4, 3, None)]
+    events = spark.createDataFrame(rows, "ts string, event_id long, user_id long, value double").selectExpr("event_id", "cast(ts as timestamp_ntz) ts", "user_id", "'view' event_type", "value", "'{}' props")
+    events.write.parquet(f"{tmp_path}/events.parquet")
+    got = registry.queries()["replayed_positions"](spark, str(tmp_path))
+    assert rows_of(got) == {(0, 7, 1000 + 10 + 50 % 41 - 20, 1300 + 1 - 20), (2, 0, 1100 + 2000 % 41 - 20, 1000 + 48 % 41 - 20)}
+    events.limit(0).write.parquet(f"{tmp_path}/none/events.parquet")
+    assert registry.queries()["replayed_positions"](spark, f"{tmp_path}/none").count() == 0
