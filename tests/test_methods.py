@@ -419,3 +419,25 @@ def test_loose_candidates_are_not_broadcast(spark):
     found = loose.followed(clu, 3, 3, (0, 1), "majority")
     assert "BroadcastHashJoin [snap" not in found._jdf.queryExecution().executedPlan().toString()
     assert rows_of(found) == {(v, s, s + 2, 3, 4, "0,1,2,3") for v in (0, 1) for s in range(4)}
+
+
+def test_parts_of_a_graph_answer_as_the_whole(spark):
+    """A graph that is not sent to every worker: searches and road buddies have the same rows;
+    the members of one family move so far apart that their part must grow."""
+    rng = np.random.default_rng(11)
+    wide = 40
+    nodes = [(n, n % wide * 100, n // wide * 100) for n in range(wide * 12)]
+    edges = [(n, n + 1, 100 + int(rng.integers(4)) * 5) for n, x, _ in nodes if x < (wide - 1) * 100 and rng.random() < 0.8]
+    edges += [(n, n + wide, 105) for n, _, y in nodes if y < 1100 and rng.random() < 0.7]
+    arc = spark.createDataFrame(edges + [(b, a, d) for a, b, d in edges], "src long, dst long, len long")
+    node = spark.createDataFrame(nodes, "node long, x long, y long")
+    places = [(s, 10 * t + o, (t * 5 % 12) * wide + (s * (1 + 2 * (o == 9 and t == 1)) + 6 * t + o % 2) % wide) for s in range(9) for t in range(6) for o in range(10)]
+    pos = spark.createDataFrame([(s, o, n, n % wide * 100, n // wide * 100) for s, o, n in places], "snap int, obj long, node long, x long, y long")
+    whole, parts = roads.network(node, arc), roads.network(node, arc, 0)
+    assert isinstance(whole, roads.Graph) and isinstance(parts, tuple)
+    for make in (lambda g: roads.cluster_searching(pos, g, 350, 3, True), lambda g: roads.cluster_buddies(pos, g, 350, 3)):
+        want, got = rows_of(make(whole)), rows_of(make(parts))
+        assert len(want) == len(places) and got == want
+    table = roads.bounded_distances(pos.select("node"), arc, 350)
+    want = rows_of(roads.cluster(pos, table, 350, 3).select("snap", "obj", "cid"))
+    assert rows_of(make(parts).where("cid is not null").select("snap", "obj", "cid")) == want
