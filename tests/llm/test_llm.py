@@ -175,6 +175,27 @@ def test_shards(spark, tmp_path):
     assert shards.records(shards.materialise(docs(spark).limit(0))).count() == 0
 
 
+def test_shards_are_placed_once_and_dealt_evenly(spark):
+    runs = spark.sparkContext.accumulator(0)
+
+    def place(batches):
+        for pdf in batches:
+            runs.add(len(pdf))
+            yield pdf
+
+    rows = spark.range(40 * 9).selectExpr("id AS slot", "id DIV 9 AS shard").repartition(3)
+    parts = shards.dealt(rows.mapInPandas(place, "slot long, shard long"), 4).rdd.mapPartitions(lambda p: [sorted({r.shard for r in p})]).collect()
+    assert runs.value == 40 * 9
+    assert sorted(s for p in parts for s in p) == list(range(40)) and [len(p) for p in parts] == [10] * 4
+
+
+def test_encoder_equals_the_plain_one():
+    encode = shards.Encoder(bpe.vocabulary_path("byte_bpe_50k.tiktoken"))
+    for t in [t or "" for t in TEXTS] + ["\0\0", " \r\n\t\u3000\x85 x", "<|endoftext|>", "\U0001F600é" * 50]:
+        ids = encode(t)
+        assert ids.dtype == np.dtype("<u2") and ids.tolist() == [*encode.encoding.encode_ordinary(t), shards.END]
+
+
 def test_shards_keep_null_ids(spark, tmp_path):
     rows = [(None, "a b c"), (None, None), (2**60 + 1, "d"), (0, "e")]
     made = shards.materialise(spark.createDataFrame(rows, "doc_id long, text string"))
