@@ -11,7 +11,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from comove.llm import bpe, chunks, decontam, jaccard, langid, lm, q_decontam, q_jaccard, q_langid, q_toolcalls, shards, toolcalls, urls, warc
+from comove.llm import bpe, chunks, common, decontam, jaccard, langid, lm, q_decontam, q_jaccard, q_langid, q_toolcalls, shards, toolcalls, urls, warc
 
 BIG = 2**60 + 1
 LONG = " ".join(f"w{i % 977}x{i % 31}" for i in range(30_000))
@@ -300,3 +300,24 @@ def test_crc_of_held_out_rows(spark):
 
     rows = spark.range(50).select(F.col("id").alias("doc_id"), held_by_crc(F.col("id"), 10, 0).alias("out")).collect()
     assert all(r.out == (zlib.crc32(str(r.doc_id).encode()) % 10 == 0) for r in rows)
+
+
+def test_lean_tasks_drop_what_a_worker_held(spark):
+    def hold(batches):
+        for pdf in batches:
+            common.held("codec", lambda: bytearray(10))
+            yield pdf
+
+    def look(batches):
+        for pdf in batches:
+            yield pdf.assign(id=len(common._held))
+
+    rows = spark.range(0, 4, 1, 1)
+    assert rows.mapInPandas(hold, "id long").count() == 4
+    assert {r.id for r in rows.mapInPandas(common.lean(look), "id long").collect()} == {0}
+
+
+def test_ids_without_decoded_texts(spark):
+    both, ids = (bpe.encode_documents(docs(spark), with_ids=True, with_decoded=d) for d in (None, False))
+    assert ids.columns == [c for c in both.columns if c != "decoded"]
+    assert sorted(map(str, ids.collect())) == sorted(map(str, both.drop("decoded").collect()))
