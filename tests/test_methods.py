@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from comove.operators import baselines, buddies, density, loose, measures, roads, snapshots
 from comove.operators import candidates as cand
 from comove.operators.base import components, cut, forest
+from comove.plans import catalogue, workloads
 from comove.sources import logs
 from comove.streaming import incremental
 
@@ -441,3 +442,17 @@ def test_parts_of_a_graph_answer_as_the_whole(spark):
     table = roads.bounded_distances(pos.select("node"), arc, 350)
     want = rows_of(roads.cluster(pos, table, 350, 3).select("snap", "obj", "cid"))
     assert rows_of(make(parts).where("cid is not null").select("snap", "obj", "cid")) == want
+
+
+def test_compare_methods_makes_clusters_and_buddies_once(spark, monkeypatch):
+    made = []
+
+    def counting(name, make):
+        return lambda *a, **k: made.append(name) or make(*a, **k)
+
+    monkeypatch.setattr(workloads, "VIEWS", {"supplier": workloads.VIEWS["supplier"]})
+    monkeypatch.setattr(workloads.density, "cluster", counting("clusters", workloads.density.cluster))
+    monkeypatch.setattr(workloads.buddies, "track", counting("buddies", workloads.buddies.track))
+    rows = {r.method: r for r in catalogue.QUERIES["compare_methods"](spark, "/root/testdata/sf0.001").collect()}
+    assert made == ["clusters", "buddies"]
+    assert rows["closed"].companions == rows["buddy"].companions and all(r.peak_space is not None for r in rows.values())
